@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from copartite.llm import quality_rules
+from copartite.llm import decontaminate, pieces, quality_rules
 
 QUERIES = {
     "op1_host_quality": quality_rules.op1_host_quality,
+    "op4_pieces": pieces.op4_pieces,
+    "op8_decontaminate": decontaminate.op8_decontaminate,
 }
 ORACLES = {
     "op1_host_quality": quality_rules.OP1_SQL,
+    "op8_decontaminate": decontaminate.OP8_SQL,
 }
