@@ -18,9 +18,11 @@ Repeated rows are encoded each; extra columns are dropped.
 from __future__ import annotations
 
 import hashlib
+import math
 import os
 import re
 import sys
+from array import array
 from collections import deque
 
 import numpy as np
@@ -31,7 +33,7 @@ from copartite.llm import words as W
 
 SPACE = "\u2581"
 UNKNOWN_PENALTY = 10.0
-REMEMBERED = 300_000
+REMEMBERED = 400_000
 
 
 def default_model() -> str:
@@ -46,9 +48,13 @@ class Vocabulary:
         self.pieces, self.bytes, self.decode = pieces, bytes_, decode
         self.longest = max(map(len, pieces), default=1)
         self.unknown = min((s for _, s in pieces.values()), default=0.0) - UNKNOWN_PENALTY
-        self.reach: dict[str, int] = {}
-        for p in pieces:
-            self.reach[p[:2]] = max(self.reach.get(p[:2], 0), len(p))
+        #: Children by character; the piece's score and id under 0.
+        self.trie: dict = {}
+        for p, (i, value) in pieces.items():
+            node = self.trie
+            for c in p:
+                node = node.setdefault(c, {})
+            node[0] = (value, i)
         many = [p for p in pieces if len(p) > 1]
         joined = {c for p in many for c in p} - {SPACE}
         spans = any(SPACE in p.lstrip(SPACE) for p in many)
@@ -135,25 +141,32 @@ class Vocabulary:
         n = len(segment)
         if n > 4 * self.longest:
             return list(self.stream([segment]))
-        pieces, reach = self.pieces, self.reach
-        score = [0.0] + [-np.inf] * n
-        back: list = [None] * (n + 1)
+        trie, unknown = self.trie, self.unknown
+        score, back, ids = [0.0] + [-math.inf] * n, [0] * (n + 1), [-1] * (n + 1)
         for s in range(n):
             here = score[s]
-            most = reach.get(segment[s : s + 2], 1)
-            for e in range(s + 1, min(n, s + most) + 1):
-                got = pieces.get(segment[s:e])
-                if got is not None:
-                    new = here + got[1]
+            node = trie.get(segment[s])
+            if node is None or 0 not in node:
+                if here + unknown > score[s + 1]:
+                    score[s + 1], back[s + 1], ids[s + 1] = here + unknown, s, -1
+            e = s
+            while node is not None:
+                e += 1
+                if 0 in node:
+                    new, i = node[0]
+                    new += here
                     if new > score[e]:
-                        score[e], back[e] = new, (s, got[0])
-            if segment[s] not in pieces and here + self.unknown > score[s + 1]:
-                score[s + 1], back[s + 1] = here + self.unknown, (s, None)
+                        score[e], back[e], ids[e] = new, s, i
+                if e == n:
+                    break
+                node = node.get(segment[e])
         out: list[int] = []
         while n:
-            s, i = back[n]
-            out += [i] if i is not None else [self.bytes[b] for b in reversed(segment[s].encode())]
-            n = s
+            if ids[n] >= 0:
+                out.append(ids[n])
+            else:
+                out += [self.bytes[b] for b in reversed(segment[n - 1].encode())]
+            n = back[n]
         return out[::-1]
 
 
@@ -166,7 +179,7 @@ class Coder:
 
         class Memory(dict):
             def __missing__(self, segment):
-                ids = np.array(outer.v.solve(segment), np.int32).tobytes()
+                ids = array("i", outer.v.solve(segment)).tobytes()
                 if len(self) < REMEMBERED and len(segment) <= 64:
                     self[segment] = ids
                 return ids
