@@ -21,7 +21,6 @@ import hashlib
 import math
 import os
 import re
-import sys
 from array import array
 from collections import deque
 
@@ -33,7 +32,7 @@ from copartite.llm import words as W
 
 SPACE = "\u2581"
 UNKNOWN_PENALTY = 10.0
-REMEMBERED = 400_000
+REMEMBERED = 200_000
 
 
 def default_model() -> str:
@@ -211,16 +210,6 @@ class Coder:
         return raw.decode("utf-8", "replace")[1:]
 
 
-def _coder(vocabulary) -> Coder:
-    """One for each Python worker, kept over tasks."""
-    kept = sys.__dict__.setdefault("_piece_coders", {})
-    key = getattr(vocabulary, "_jbroadcast", None) or getattr(vocabulary, "_path", id(vocabulary))
-    if key not in kept:
-        kept.clear()
-        kept[key] = Coder(vocabulary.value)
-    return kept[key]
-
-
 def _lists(arrays: list) -> pa.Array:
     offsets = np.cumsum([0, *(0 if a is None else len(a) for a in arrays)])
     flat = np.concatenate([np.zeros(0, np.int32), *(a for a in arrays if a is not None)])
@@ -233,7 +222,7 @@ def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str
     vocabulary = docs.sparkSession.sparkContext.broadcast(Vocabulary.load(model or default_model()))
 
     def run(batches):
-        coder = _coder(vocabulary)
+        coder = Coder(vocabulary.value)
         for batch in batches:
             for i, j in W.slices(batch.column(1)):
                 ids = [coder.encode(t) for t in batch.column(1).slice(i, j - i).to_pylist()]
@@ -248,7 +237,7 @@ def decode(encoded: DataFrame, key: str = "doc_id", ids: str = "ids", model: str
     vocabulary = encoded.sparkSession.sparkContext.broadcast(Vocabulary.load(model or default_model()))
 
     def run(batches):
-        coder = _coder(vocabulary)
+        coder = Coder(vocabulary.value)
         for batch in batches:
             for i in range(0, batch.num_rows, 500):
                 part = batch.slice(i, 500)
@@ -263,7 +252,7 @@ def encode_checked(docs: DataFrame, key: str = "doc_id", text: str = "text", mod
     vocabulary = docs.sparkSession.sparkContext.broadcast(Vocabulary.load(model or default_model()))
 
     def run(batches):
-        coder = _coder(vocabulary)
+        coder = Coder(vocabulary.value)
         for batch in batches:
             for i, j in W.slices(batch.column(1), 1 << 21):
                 texts = batch.column(1).slice(i, j - i).to_pylist()
