@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from copartite.llm import decontaminate, gam, pieces, quality_rules, toxicity
+from copartite.llm import decontaminate, gam, near_copies, pieces, quality_rules, toxicity
 
 QUERIES = {
     "op1_host_quality": quality_rules.op1_host_quality,
     "op4_pieces": pieces.op4_pieces,
+    "op5_near_copies": near_copies.op5_near_copies,
     "op7_toxicity": toxicity.op7_toxicity,
     "op8_decontaminate": decontaminate.op8_decontaminate,
     "op9_quality": gam.op9_quality,
