@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-from copartite.llm import decontaminate, gam, near_copies, pieces, quality_rules, toxicity
+from copartite.llm import decontaminate, gam, near_copies, pieces, quality_rules, repeats, toxicity
 
 QUERIES = {
     "op1_host_quality": quality_rules.op1_host_quality,
     "op4_pieces": pieces.op4_pieces,
     "op5_near_copies": near_copies.op5_near_copies,
+    "op6_repeats": repeats.op6_repeats,
     "op7_toxicity": toxicity.op7_toxicity,
     "op8_decontaminate": decontaminate.op8_decontaminate,
     "op9_quality": gam.op9_quality,
 }
 ORACLES = {
     "op1_host_quality": quality_rules.OP1_SQL,
+    "op6_repeats": repeats.OP6_SQL,
     "op8_decontaminate": decontaminate.OP8_SQL,
 }
