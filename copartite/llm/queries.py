@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from copartite.llm import decontaminate, gam, near_copies, pieces, quality_rules, repeats, toxicity
+from copartite.llm import decontaminate, gam, language_model, near_copies, pieces, quality_rules, repeats, toxicity
 
 QUERIES = {
     "op1_host_quality": quality_rules.op1_host_quality,
@@ -12,6 +12,7 @@ QUERIES = {
     "op7_toxicity": toxicity.op7_toxicity,
     "op8_decontaminate": decontaminate.op8_decontaminate,
     "op9_quality": gam.op9_quality,
+    "op10_language_model": language_model.op10_language_model,
 }
 ORACLES = {
     "op1_host_quality": quality_rules.OP1_SQL,
