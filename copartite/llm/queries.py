@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from copartite.llm import decontaminate, gam, language_model, near_copies, pieces, quality_rules, repeats, toxicity
+from copartite.llm import chat, decontaminate, gam, language_model, near_copies, pieces, quality_rules, repeats, shards, toxicity
 
 QUERIES = {
     "op1_host_quality": quality_rules.op1_host_quality,
+    "op2_shards": shards.op2_shards,
+    "op3_rotation": chat.op3_rotation,
     "op4_pieces": pieces.op4_pieces,
     "op5_near_copies": near_copies.op5_near_copies,
     "op6_repeats": repeats.op6_repeats,
@@ -16,6 +18,8 @@ QUERIES = {
 }
 ORACLES = {
     "op1_host_quality": quality_rules.OP1_SQL,
+    "op2_shards": shards.OP2_SQL,
+    "op3_rotation": chat.OP3_SQL,
     "op6_repeats": repeats.OP6_SQL,
     "op8_decontaminate": decontaminate.OP8_SQL,
 }
