@@ -17,7 +17,7 @@ import numpy as np
 import pyarrow as pa
 import zstandard
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame
 
 from copartite.llm import words as W
 from copartite.storage import materialise
@@ -52,8 +52,8 @@ def expand_sorted(packed: tuple[int, bytes]) -> np.ndarray:
     return np.cumsum(expand(packed))
 
 
-def pack(docs: DataFrame, key: str, text: str, chunk_bytes: int = CHUNK_BYTES) -> tuple[DataFrame, str]:
-    """The chunk table: each payload is an Arrow batch of key and text, compressed; and its path."""
+def pack(docs: DataFrame, chunk_bytes: int = CHUNK_BYTES) -> tuple[DataFrame, str]:
+    """The chunk table and its path: each payload is an Arrow batch, compressed. The second column is the text."""
 
     def run(batches):
         task = TaskContext.get().partitionId()
@@ -80,8 +80,7 @@ def pack(docs: DataFrame, key: str, text: str, chunk_bytes: int = CHUNK_BYTES) -
         if rows:
             yield flush()
 
-    own = docs.select(F.col(key).alias("key"), F.col(text).alias("text"))
-    return materialise(own.mapInArrow(run, SCHEMA), "chunks", "uncompressed")
+    return materialise(docs.mapInArrow(run, SCHEMA), "chunks", "uncompressed")
 
 
 def unpack(payload) -> pa.Table:

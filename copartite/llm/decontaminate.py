@@ -164,6 +164,28 @@ def find_items(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text:
     return state.select(F.col("key").alias(key), *[F.col("text").alias(text)] * with_text, "n_words", "hits", "items")
 
 
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, text: str = "text", n: int = 10, block_bytes: int = 8 << 20) -> DataFrame:
+    """docs without the rows that hold a window of an item."""
+    items = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("id"), F.col("text").alias("text")).where("text IS NOT NULL")
+    at = docs.columns.index(text)
+    for k, block in enumerate(_blocks(items, block_bytes)):
+        if k:
+            docs, _ = materialise(docs, "decontaminate")
+        index = docs.sparkSession.sparkContext.broadcast(Index(block, n, docs.select(F.col(text).alias("text"))))
+
+        def run(batches, index=index):
+            for batch in batches:
+                for i, j in W.slices(batch.column(at)):
+                    part = batch.slice(i, j - i)
+                    w = W.Words(part.column(at), W.ALNUM, lower=True)
+                    clean = np.ones(j - i, bool)
+                    clean[np.searchsorted(w.first, index.value.find(w)[1], "right") - 1] = False
+                    yield part.filter(pa.array(clean))
+
+        docs = docs.mapInArrow(run, docs.schema)
+    return docs
+
+
 def op8_decontaminate(spark, sf_dir):
     found = find_items(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"), with_text=False)
     return found.select(

@@ -202,7 +202,7 @@ def score(docs: DataFrame, training, key: str = "doc_id", text: str = "text", ch
     part = F.when(F.coalesce(training, F.lit(True)), F.when(F.pmod(F.xxhash64(F.coalesce(F.col(text), F.lit(""))), F.lit(held_out)) == 0, 2).otherwise(1)).otherwise(0)
     kind = docs.schema[key].dataType.simpleString()
     own = docs.select(F.struct(F.col(key).alias("key"), part.alias("part")).alias("key"), F.col(text).alias("text"))
-    store, _ = C.pack(own, "key", "text", chunk_bytes)
+    store, _ = C.pack(own, chunk_bytes)
 
     def chunk_of(table: pa.Table) -> tuple[_Chunk, pa.Array]:
         tag = table.column("key").combine_chunks()

@@ -187,5 +187,16 @@ def near_copy_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
     return out
 
 
+def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """docs with one document of each class, the one that names it; null keys stay."""
+    classes, _ = materialise(near_copy_classes(docs, key, text), "classes")
+    kept = docs.join(classes.where(F.col(key) != F.col("class_id")).select(key), key, "left_anti").select(docs.columns)
+    twice = classes.where(F.col(key) == F.col("class_id")).groupBy(key).count().where("count > 1").select(key)
+    if not twice.limit(1).count():
+        return kept
+    once = kept.join(twice, key, "left_semi").select(docs.columns).dropDuplicates([key])
+    return kept.join(twice, key, "left_anti").select(docs.columns).unionByName(once)
+
+
 def op5_near_copies(spark, sf_dir):
     return near_copy_classes(spark.read.parquet(f"{sf_dir}/documents.parquet"))

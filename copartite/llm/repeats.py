@@ -144,19 +144,20 @@ def _cut(text: str, raw: bytes, starts: np.ndarray, gone: np.ndarray) -> str:
     return b"".join([*out, raw[last:]]).decode()
 
 
-def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", window: int = WINDOW, with_text: bool = True, chunk_bytes: int = C.CHUNK_BYTES) -> DataFrame:
-    """key, text (what is left, if asked for), n_words, n_removed, spans (first word and length of
+def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", window: int = WINDOW, with_text: bool = True, carry: tuple[str, ...] = (), chunk_bytes: int = C.CHUNK_BYTES) -> DataFrame:
+    """key, carried columns, text (what is left, if asked for), n_words, n_removed, spans (first word and length of
     each removed run), kept_sha256 (of the kept words, joined by a space)."""
     spark = docs.sparkSession
     n = C.slices_of(spark)
-    store, store_path = C.pack(docs.where(F.col(key).isNotNull()).withColumn(key, F.col(key).cast("long")), key, text, chunk_bytes)
+    own = docs.where(F.col(key).isNotNull()).select(F.col(key).cast("long").alias("key"), F.col(text).alias("text"), *([F.struct(*[F.col(f"`{c}`") for c in carry]).alias("carried")] if carry else []))
+    store, _ = C.pack(own, chunk_bytes)
     first = C.by_chunk(store, lambda chunk, table, _: C._rows((chunk, s, p) for s, p in _Chunk(table, window, n).questions()), C.SCHEMA, alone=True)
-    anchors, anchors_path = materialise(C.answer(first, _shared), "anchors")
+    anchors, _ = materialise(C.answer(first, _shared), "anchors")
     release(spark)
     second = C.ask(store.unionByName(anchors), lambda table, answers: _Chunk(table, window, n).second_questions(answers))
-    earlier, earlier_path = materialise(C.answer(second, _earlier), "earlier")
+    earlier, _ = materialise(C.answer(second, _earlier), "earlier")
     release(spark)
-    names = ["key"] + ["text"] * with_text + ["n_words", "n_removed", "spans", "kept_sha256"]
+    names = ["key"] + ["carried"] * bool(carry) + ["text"] * with_text + ["n_words", "n_removed", "spans", "kept_sha256"]
 
     def finish(chunk: int, table: pa.Table, answers: dict[int, bytes]) -> pa.Table:
         c = _Chunk(table, window, n)
@@ -172,12 +173,13 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", win
                 left.append(None if t is None else _cut(t, raw, w.starts[a:b] - w.offsets[d], own))
         total = np.concatenate(([0], np.cumsum(gone)))
         removed = total[w.first[1:]] - total[w.first[:-1]]
-        columns = [table.column("key"), *[pa.array(left, pa.string())] * with_text, pa.array(w.counts, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.list_(pa.list_(pa.int32()))), pa.array(hashes, pa.string())]
+        columns = [table.column("key"), *([table.column("carried")] if carry else []), *[pa.array(left, pa.string())] * with_text, pa.array(w.counts, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.list_(pa.list_(pa.int32()))), pa.array(hashes, pa.string())]
         return pa.table(columns, names)
 
-    schema = "key long, " + "text string, " * with_text + "n_words long, n_removed long, spans array<array<int>>, kept_sha256 string"
+    schema = "key long, " + f"carried {own.schema['carried'].dataType.simpleString()}, " * bool(carry) if carry else "key long, "
+    schema += "text string, " * with_text + "n_words long, n_removed long, spans array<array<int>>, kept_sha256 string"
     out = C.by_chunk(store.unionByName(anchors).unionByName(earlier), finish, schema)
-    return out.select(F.col("key").cast(docs.schema[key].dataType).alias(key), *[F.col("text").alias(text)] * with_text, "n_words", "n_removed", "spans", "kept_sha256")
+    return out.select(F.col("key").cast(docs.schema[key].dataType).alias(key), *[F.col(f"carried.`{c}`").alias(c) for c in carry], *[F.col("text").alias(text)] * with_text, "n_words", "n_removed", "spans", "kept_sha256")
 
 
 def op6_repeats(spark, sf_dir):

@@ -99,7 +99,7 @@ class Lexicon:
         found = self.matches(folded)
         return len(found), sum(found.values()), len((text or "").split())
 
-    def score(self, hits: np.ndarray, weight: np.ndarray, words: np.ndarray) -> np.ndarray:
+    def score(self, hits, weight, words) -> np.ndarray:
         x = _features(hits, weight, words)
         return 1 / (1 + np.exp(-np.clip(x @ np.array(self.curve), -40, 40)))
 
@@ -238,6 +238,21 @@ def measure(docs: DataFrame, lexicon: Lexicon, *keep: str, text: str = "text") -
     return own.mapInArrow(run, (kinds + ", " if keep else "") + "hits long, weight double, words long, score double")
 
 
+def reject(docs: DataFrame, lexicon: Lexicon, threshold: float = 0.7, text: str = "text") -> DataFrame:
+    """docs without the rows that score the threshold or more."""
+    shipped = docs.sparkSession.sparkContext.broadcast(lexicon)
+    at = docs.columns.index(text)
+
+    def run(batches):
+        for batch in batches:
+            for i in range(0, batch.num_rows, 1000):
+                part = batch.slice(i, 1000)
+                made = [shipped.value.measure(t) for t in part.column(at).to_pylist()]
+                yield part.filter(pa.array(shipped.value.score(*zip(*made, strict=True)) < threshold))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def fit_on_labels(docs: DataFrame, labels: DataFrame, max_rows: int = 30_000) -> Lexicon:
     """Fit to about max_rows labelled rows (documented bound) outside the held-out fold."""
     return fit(labelled_rows(docs, labels, "toxic", fold_of("doc_id", 3) != 1, max_rows))
