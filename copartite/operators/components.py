@@ -1,4 +1,4 @@
-"""Connected components of a link table, by label propagation with shortcuts."""
+"""Connected components of a table of links, by label propagation with shortcuts."""
 
 from __future__ import annotations
 
