@@ -8,9 +8,11 @@ with the probability of their weighted Jaccard similarity. Equal bands of coordi
 candidates; every link is then verified on the whole texts.
 
 Equal texts are collapsed before and expanded after. In a bucket, members are compared with one
-leader, not with each other: the least id, then two members drawn by hash, and then, for those
-that no leader resembles, leaders from among themselves until none is left. So a bucket of any
-size gives links in proportion to its members. Links make classes by connected components.
+leader, the least id, not with each other, so a bucket of any size gives links in proportion to
+its members. Links make classes by connected components. Where a bucket then still holds several
+classes, the members outside its largest class meet all members of other classes: in blocks, by
+whole signatures, without a row a pair. The best few of these for each member and class are
+verified on the texts in turn, and classes are made anew.
 
 Defined results: a text of fewer than five words is one run; texts without words are near copies
 of equal texts only; a null text is alone. A class is named by its least key. Rows that repeat a
@@ -22,16 +24,20 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 
 from copartite.llm import words as W
-from copartite.llm.components import components
+from copartite.operators.components import components
 from copartite.storage import materialise, release
 
 SHINGLE = 5
 THRESHOLD = 0.8
 BANDS, ROWS = 25, 5
 FIRST_RANK = 2.0**-5
+#: Members compared at once with each member of other classes; pairs verified for a member and a class.
+BLOCK, TRIED = 64, 5
+#: Shared coordinates from which a pair is verified: at the threshold, four standard errors less.
+AGREEMENT = THRESHOLD - 4 * (THRESHOLD * (1 - THRESHOLD) / (BANDS * ROWS)) ** 0.5
 _EMPTY = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
@@ -113,11 +119,13 @@ def _sign(bands: int, rows: int):
             for i, j in W.slices(batch.column(1), 1 << 21):
                 part = batch.slice(i, j - i)
                 doc, run_, weight = weighted_runs(part.column(1))
-                keys = band_keys(signatures(doc, run_, weight, j - i, bands * rows), bands, rows)
+                sig = signatures(doc, run_, weight, j - i, bands * rows)
+                keys = band_keys(sig, bands, rows)
+                short = W.mix(sig.ravel()).reshape(sig.shape).astype(np.uint16)
                 empty = np.bincount(doc, minlength=j - i) == 0
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(j - i + 1) * bands, pa.int32()), pa.array(keys.ravel()), mask=pa.array(empty))
                 digests = [xxhash.xxh3_128_digest(t) if t is not None else None for t in part.column(1).cast(pa.large_binary()).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(digests, pa.binary()), lists], ["key", "digest", "bands"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(digests, pa.binary()), lists, pa.array([x.tobytes() for x in short], pa.binary())], ["key", "digest", "bands", "sig"])
 
     return run
 
@@ -145,45 +153,68 @@ def _similar(batches):
             yield pa.RecordBatch.from_arrays([part.column(0).filter(keep), part.column(1).filter(keep)], ["a", "b"])
 
 
+def _close(batches):
+    """(a, b, class of b, agreement) of rows (b, its class, its signature, number and members of a block): the
+    best TRIED for each member and class, of pairs of different classes that agree enough."""
+    for batch in batches:
+        best: dict[tuple[int, int], list[tuple[float, int]]] = {}
+        blocks: dict[int, tuple] = {}
+        for b, cb, sb, number, block in zip(*(batch.column(i) for i in range(5)), strict=True):
+            cb = cb.as_py()
+            own = blocks.get(number.as_py())
+            if own is None:
+                sigs = np.frombuffer(b"".join(block["sigs"].as_py()), np.uint16).reshape(len(block["ids"]), -1)
+                own = blocks[number.as_py()] = (np.array(block["ids"].as_py()), np.array(block["classes"].as_py()), sigs)
+            share = (own[2] == np.frombuffer(sb.as_py(), np.uint16)).mean(1)
+            for at in np.flatnonzero((share >= AGREEMENT) & (own[1] != cb)):
+                kept = best.setdefault((int(own[0][at]), cb), [])
+                kept.append((float(share[at]), b.as_py()))
+                if len(kept) > 4 * TRIED:
+                    kept.sort(reverse=True)
+                    del kept[TRIED:]
+        rows = [(x, y, c, e) for (x, c), kept in best.items() for e, y in sorted(kept, reverse=True)[:TRIED]]
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.float64()))], ["a", "b", "class_b", "agreement"])
+
+
+def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose texts (key, text) are similar."""
+    joined = pairs.join(texts.select(F.col("key").alias("a"), F.col("text").alias("ta")), "a").join(texts.select(F.col("key").alias("b"), F.col("text").alias("tb")), "b")
+    return joined.select("a", "b", "ta", "tb").mapInArrow(_similar, "a long, b long")
+
+
 def near_copy_classes(docs: DataFrame, key: str = "doc_id", text: str = "text", bands: int = BANDS, rows: int = ROWS) -> DataFrame:
-    """key, class_id (the least key of the class), one row a document."""
+    """key, class_id (the least key of the class), one row a document; keys are integers."""
     spark = docs.sparkSession
-    kind = docs.schema[key].dataType.simpleString()
-    own = docs.select(F.col(key).alias("key"), F.col(text).alias("text")).where("key IS NOT NULL")
-    signed, _ = materialise(own.mapInArrow(_sign(bands, rows), f"key {kind}, digest binary, bands array<bigint>"), "signed")
-    texts = signed.where("digest IS NOT NULL").groupBy("digest").agg(F.min("key").alias("id"), F.first("bands").alias("bands"))
-    texts, _ = materialise(texts, "texts")
+    own = docs.select(F.col(key).cast("long").alias("key"), F.col(text).alias("text")).where("key IS NOT NULL")
+    signed, _ = materialise(own.mapInArrow(_sign(bands, rows), "key long, digest binary, bands array<bigint>, sig binary"), "signed")
+    first = signed.where("digest IS NOT NULL").groupBy("digest").agg(F.min("key").alias("id"))
+    texts, texts_path = materialise(signed.join(first.withColumnRenamed("digest", "_d"), (F.col("digest") == F.col("_d")) & (F.col("key") == F.col("id"))).select("digest", "id", "bands", "sig").dropDuplicates(["digest"]), "texts")
     buckets = texts.where("bands IS NOT NULL").select("id", F.explode("bands").alias("bucket"))
     least = buckets.groupBy("bucket").agg(F.min("id").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1").select("bucket", "leader")
     members, members_path = materialise(buckets.join(least, "bucket").select("id", "bucket", "leader"), "members")
-    involved, involved_path = materialise(own.join(members.select(F.col("id").alias("key")).distinct(), "key").groupBy("key").agg(F.min("text").alias("text")), "involved")
-    links, paths = [], [members_path, involved_path]
-    waiting, turn = members, 0  # members and the leader each meets this turn
-    while True:
-        pairs = waiting.where("id <> leader").select(F.col("id").alias("a"), F.col("leader").alias("b")).distinct()
-        with_texts = pairs.join(involved.select(F.col("key").alias("a"), F.col("text").alias("ta")), "a").join(involved.select(F.col("key").alias("b"), F.col("text").alias("tb")), "b")
-        found, path = materialise(with_texts.select("a", "b", "ta", "tb").mapInArrow(_similar, f"a {kind}, b {kind}"), "links")
-        links.append(found)
-        paths.append(path)
-        drawn = turn in (1, 2)  # a leader by draw waits on; one by rank is done
-        failed = (waiting if drawn else waiting.where("id <> leader")).join(found.select(F.col("a").alias("id"), F.col("b").alias("leader")), ["id", "leader"], "left_anti").select("id", "bucket")
-        turn += 1
-        if turn in (1, 2):
-            pool = members.select("id", "bucket").join(failed.select("bucket").distinct(), "bucket", "left_semi")
-            leaders = pool.groupBy("bucket").agg(F.min_by("id", F.xxhash64("id", F.lit(turn))).alias("leader"))
-        else:
-            leaders = failed.groupBy("bucket").agg(F.min("id").alias("leader"))
-        waiting, path = materialise(failed.join(leaders, "bucket").select("id", "bucket", "leader"), "waiting")
-        paths.append(path)
-        if not waiting.limit(1).count():
-            break
-    every = links[0]
-    for more in links[1:]:
-        every = every.unionByName(more)
-    classes = components(every)
+    involved, involved_path = materialise(own.join(members.select(F.col("id").alias("key")).distinct(), "key").dropDuplicates(["key"]), "involved")
+    pairs = members.where("id <> leader").select(F.col("id").alias("a"), F.col("leader").alias("b")).distinct()
+    links, links_path = materialise(_verified(pairs, involved), "links")
+    release(spark)
+    classes = components(links)
+    placed, placed_path = materialise(members.select("id", "bucket").join(classes.withColumnRenamed("node", "id"), "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("class")), "placed")
+    by_class = placed.groupBy("bucket", "class").agg(F.count(F.lit(1)).alias("n"))
+    mixed = by_class.groupBy("bucket").agg(F.max(F.struct("n", "class")).alias("main"), F.sum("n").alias("all"), F.count(F.lit(1)).alias("classes")).where("classes > 1")
+    mixed = mixed.select("bucket", F.col("main.class").alias("main"), F.ceil((F.col("all") - F.col("main.n")) / BLOCK).alias("blocks"))
+    sigs = texts.select("id", "sig")
+    mixed_members, mixed_path = materialise(placed.join(mixed, "bucket").join(sigs, "id").select("bucket", "id", "class", "main", "blocks", "sig"), "mixed")
+    outside = mixed_members.where("class <> main").groupBy("bucket", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block"))
+    blocks = outside.agg(F.collect_list(F.struct("id", "class", "sig")).alias("m")).select("bucket", F.xxhash64("bucket", "block").alias("number"), F.struct(F.col("m.id").alias("ids"), F.col("m.class").alias("classes"), F.col("m.sig").alias("sigs")).alias("block"))
+    close = mixed_members.select("bucket", "id", "class", "sig").join(blocks, "bucket").select("id", "class", "sig", "number", "block").mapInArrow(_close, "a long, b long, class_b long, agreement double")
+    best = close.groupBy("a", "b", "class_b").agg(F.max("agreement").alias("agreement"))
+    best = best.withColumn("rank", F.row_number().over(Window.partitionBy("a", "class_b").orderBy(F.desc("agreement"), "b"))).where(F.col("rank") <= TRIED)
+    more, more_path = materialise(_verified(best.select("a", "b"), involved), "links")
+    if more.limit(1).count():
+        classes = components(links.unionByName(more))
     named = texts.select("digest", "id").join(classes, F.col("id") == F.col("node"), "left").select("digest", F.coalesce("component", "id").alias("class"))
-    out = signed.select("key", "digest").join(named, "digest", "left").select(F.col("key").alias(key), F.coalesce("class", "key").alias("class_id"))
-    release(spark, *paths)
+    named, _ = materialise(named, "named")
+    out = signed.select("key", "digest").join(named, "digest", "left").select(F.col("key").cast(docs.schema[key].dataType).alias(key), F.coalesce("class", "key").cast(docs.schema[key].dataType).alias("class_id"))
+    release(spark, texts_path, members_path, involved_path, links_path, placed_path, mixed_path, more_path)
     return out
 
 
