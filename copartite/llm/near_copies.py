@@ -35,7 +35,7 @@ THRESHOLD = 0.8
 BANDS, ROWS = 25, 5
 FIRST_RANK = 2.0**-5
 #: Members compared at once with each member of other classes; pairs verified for a member and a class.
-BLOCK, TRIED = 64, 5
+BLOCK, TRIED = 64, 20
 #: Shared coordinates from which a pair is verified: at the threshold, four standard errors less.
 AGREEMENT = THRESHOLD - 4 * (THRESHOLD * (1 - THRESHOLD) / (BANDS * ROWS)) ** 0.5
 _EMPTY = np.uint64(0xFFFFFFFFFFFFFFFF)
