@@ -120,12 +120,17 @@ def mds(dist: DataFrame, dims: int = 3) -> DataFrame:
     return dist.sparkSession.createDataFrame(rows, "id string, dim int, value double")
 
 
+def _correlation(a, b):
+    """Pearson's correlation; null where one side does not vary."""
+    return F.try_divide(F.covar_pop(a, b), F.stddev_pop(a) * F.stddev_pop(b))
+
+
 def item_correlation(forms: DataFrame, dist: DataFrame) -> DataFrame:
     """item, correlation of the item's own site distances with the aggregate ones."""
     a = forms.select("item", F.col("site").alias("a"), F.col("form").alias("fa"))
     b = forms.select("item", F.col("site").alias("b"), F.col("form").alias("fb"))
     own = a.join(b, "item").where("a < b").select("item", "a", "b", F.levenshtein("fa", "fb").cast("double").alias("d"))
-    return own.join(dist.select("a", "b", "dist"), ["a", "b"]).groupBy("item").agg(F.corr("d", "dist").alias("correlation"))
+    return own.join(dist.select("a", "b", "dist"), ["a", "b"]).groupBy("item").agg(_correlation("d", "dist").alias("correlation"))
 
 
 def item_mds_correlation(forms: DataFrame, scaled: DataFrame) -> DataFrame:
@@ -134,7 +139,7 @@ def item_mds_correlation(forms: DataFrame, scaled: DataFrame) -> DataFrame:
     b = forms.select("item", F.col("site").alias("b"), F.col("form").alias("fb"))
     own = a.join(b, "item").where("a < b").select("item", "a", "b", F.levenshtein("fa", "fb").cast("double").alias("d"))
     left, right = scaled.select(F.col("id").alias("a"), "dim", F.col("value").alias("va")), scaled.select(F.col("id").alias("b"), "dim", F.col("value").alias("vb"))
-    return own.join(left, "a").join(right, ["b", "dim"]).groupBy("item", "dim").agg(F.corr("d", F.abs(F.col("va") - F.col("vb"))).alias("correlation"))
+    return own.join(left, "a").join(right, ["b", "dim"]).groupBy("item", "dim").agg(_correlation("d", F.abs(F.col("va") - F.col("vb"))).alias("correlation"))
 
 
 def posthoc_association(edges: DataFrame, labels: DataFrame) -> DataFrame:

@@ -38,9 +38,8 @@ def degrees(edges: DataFrame) -> DataFrame:
 def normalise(edges: DataFrame, scheme: str = "degree", rounds: int = 50) -> DataFrame:
     """edges with wn.
 
-    degree: w over the root of both degrees. none: w itself. row_column: w over row mean and column
-    mean, one pass. bistochastic: row and column scalings repeated until all sums agree. log:
-    double-centred logarithms of w + 1 over the present cells.
+    degree: w over the root of both degrees. none: w itself. bistochastic: row and column scalings
+    repeated until all sums agree. log: double-centred logarithms of w + 1 over the present cells.
     """
     if scheme == "none":
         return edges.withColumn("wn", F.col("w"))
