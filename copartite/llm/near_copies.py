@@ -10,9 +10,9 @@ candidates; every link is then verified on the whole texts.
 Equal texts are collapsed before and expanded after. In a bucket, members are compared with one
 leader, the least id, not with each other, so a bucket of any size gives links in proportion to
 its members. Links make classes by connected components. Where a bucket then still holds several
-classes, the members outside its largest class meet all members of other classes: in blocks, by
-whole signatures, without a row a pair. The best few of these for each member and class are
-verified on the texts in turn, and classes are made anew.
+classes, the members outside its largest class meet all members of other classes: in blocks of
+bounded size, by their whole sets, without a row a pair; a pair that links two classes is passed
+on, verified on the texts like the rest, and the classes are made anew.
 
 Defined results: a text of fewer than five words is one run; texts without words are near copies
 of equal texts only; a null text is alone. A class is named by its least key. Rows that repeat a
@@ -24,7 +24,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window, functions as F
+from pyspark.sql import DataFrame, functions as F
 
 from copartite.llm import words as W
 from copartite.operators.components import components
@@ -34,10 +34,8 @@ SHINGLE = 5
 THRESHOLD = 0.8
 BANDS, ROWS = 25, 5
 FIRST_RANK = 2.0**-5
-#: Members compared at once with each member of other classes; pairs verified for a member and a class.
-BLOCK, TRIED = 64, 20
-#: Shared coordinates from which a pair is verified: at the threshold, four standard errors less.
-AGREEMENT = THRESHOLD - 4 * (THRESHOLD * (1 - THRESHOLD) / (BANDS * ROWS)) ** 0.5
+#: Elements of the members that are compared at once with each member of other classes.
+BLOCK = 1 << 14
 _EMPTY = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
@@ -121,11 +119,10 @@ def _sign(bands: int, rows: int):
                 doc, run_, weight = weighted_runs(part.column(1))
                 sig = signatures(doc, run_, weight, j - i, bands * rows)
                 keys = band_keys(sig, bands, rows)
-                short = W.mix(sig.ravel()).reshape(sig.shape).astype(np.uint16)
                 empty = np.bincount(doc, minlength=j - i) == 0
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(j - i + 1) * bands, pa.int32()), pa.array(keys.ravel()), mask=pa.array(empty))
                 digests = [xxhash.xxh3_128_digest(t) if t is not None else None for t in part.column(1).cast(pa.large_binary()).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(digests, pa.binary()), lists, pa.array([x.tobytes() for x in short], pa.binary())], ["key", "digest", "bands", "sig"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(digests, pa.binary()), lists], ["key", "digest", "bands"])
 
     return run
 
@@ -153,27 +150,44 @@ def _similar(batches):
             yield pa.RecordBatch.from_arrays([part.column(0).filter(keep), part.column(1).filter(keep)], ["a", "b"])
 
 
+def _sets(batches):
+    """(id, n, elements): the weighted set as sorted 32-bit values, an element of weight w as w values."""
+    for batch in batches:
+        for i, j in W.slices(batch.column(1)):
+            doc, run_, weight = weighted_runs(batch.column(1).slice(i, j - i))
+            nth = np.arange(weight.sum()) - np.repeat(np.cumsum(weight) - weight, weight)
+            doc = np.repeat(doc, weight)
+            value = (W.mix(np.repeat(run_, weight) + nth.astype(np.uint64)) >> np.uint64(32)).astype(np.uint32)
+            order = np.lexsort((value, doc))
+            first = np.searchsorted(doc, np.arange(j - i + 1))
+            value = value[order]
+            sets = [value[first[d] : first[d + 1]].tobytes() for d in range(j - i)]
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), pa.array(np.diff(first), pa.int64()), pa.array(sets, pa.binary())], ["id", "n", "elements"])
+
+
 def _close(batches):
-    """(a, b, class of b, agreement) of rows (b, its class, its signature, number and members of a block): the
-    best TRIED for each member and class, of pairs of different classes that agree enough."""
+    """(a, b) of rows (b, its class, its set, number and members of a block): a pair for each member
+    of the block and other class that have a similar pair here."""
     for batch in batches:
-        best: dict[tuple[int, int], list[tuple[float, int]]] = {}
+        found: dict[tuple[int, int], int] = {}
         blocks: dict[int, tuple] = {}
-        for b, cb, sb, number, block in zip(*(batch.column(i) for i in range(5)), strict=True):
-            cb = cb.as_py()
+        for b, cb, raw, number, block in zip(*(batch.column(i) for i in range(5)), strict=True):
             own = blocks.get(number.as_py())
             if own is None:
-                sigs = np.frombuffer(b"".join(block["sigs"].as_py()), np.uint16).reshape(len(block["ids"]), -1)
-                own = blocks[number.as_py()] = (np.array(block["ids"].as_py()), np.array(block["classes"].as_py()), sigs)
-            share = (own[2] == np.frombuffer(sb.as_py(), np.uint16)).mean(1)
-            for at in np.flatnonzero((share >= AGREEMENT) & (own[1] != cb)):
-                kept = best.setdefault((int(own[0][at]), cb), [])
-                kept.append((float(share[at]), b.as_py()))
-                if len(kept) > 4 * TRIED:
-                    kept.sort(reverse=True)
-                    del kept[TRIED:]
-        rows = [(x, y, c, e) for (x, c), kept in best.items() for e, y in sorted(kept, reverse=True)[:TRIED]]
-        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.float64()))], ["a", "b", "class_b", "agreement"])
+                sets = [np.frombuffer(x, np.uint32) for x in block["sets"].as_py()]
+                sizes = np.array([len(x) for x in sets])
+                own = blocks[number.as_py()] = (np.array(block["ids"].as_py()), np.array(block["classes"].as_py()), np.concatenate(sets), np.cumsum(sizes) - sizes, sizes)
+            ids, classes, values, first, sizes = own
+            mine = np.frombuffer(raw.as_py(), np.uint32)
+            may = (classes != cb.as_py()) & (sizes >= THRESHOLD * len(mine)) & (sizes * THRESHOLD <= len(mine))
+            if not may.any():
+                continue
+            same = mine[np.minimum(np.searchsorted(mine, values), len(mine) - 1)] == values
+            shared = np.add.reduceat(same, first, dtype=np.int64)
+            for at in np.flatnonzero(may & (shared >= THRESHOLD * (sizes + len(mine) - shared) * 0.999)):
+                found[int(ids[at]), cb.as_py()] = b.as_py()
+        rows = [(a, b) for (a, _), b in found.items()]
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in (0, 1)], ["a", "b"])
 
 
 def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
@@ -182,13 +196,28 @@ def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return joined.select("a", "b", "ta", "tb").mapInArrow(_similar, "a long, b long")
 
 
+def _across_classes(placed: DataFrame, texts: DataFrame) -> tuple[DataFrame, list[str]]:
+    """Similar pairs (a, b) of the same bucket, but of different classes; and tables to release."""
+    by_class = placed.groupBy("bucket", "class").agg(F.count(F.lit(1)).alias("n"))
+    mixed = by_class.groupBy("bucket").agg(F.max(F.struct("n", "class")).alias("main"), F.count(F.lit(1)).alias("classes")).where("classes > 1").select("bucket", F.col("main.class").alias("main"))
+    inside = placed.join(mixed, "bucket")
+    sets, sets_path = materialise(texts.join(inside.select(F.col("id").alias("key")).distinct(), "key", "left_semi").select("key", "text").mapInArrow(_sets, "id long, n long, elements binary"), "sets")
+    members, path = materialise(inside.join(sets, "id").select("bucket", "id", "class", "main", "n", "elements"), "mixed")
+    outside = members.where("class <> main")
+    many = outside.groupBy("bucket").agg(F.ceil(F.sum("n") / BLOCK).alias("blocks"))
+    blocks = outside.join(many, "bucket").groupBy("bucket", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block")).agg(F.collect_list(F.struct("id", "class", "elements")).alias("m"))
+    blocks = blocks.select("bucket", F.xxhash64("bucket", "block").alias("number"), F.struct(F.col("m.id").alias("ids"), F.col("m.class").alias("classes"), F.col("m.elements").alias("sets")).alias("block"))
+    rows = members.select("bucket", "id", "class", "elements").join(blocks, "bucket").select("id", "class", "elements", "number", "block")
+    return rows.mapInArrow(_close, "a long, b long").distinct(), [path, sets_path]
+
+
 def near_copy_classes(docs: DataFrame, key: str = "doc_id", text: str = "text", bands: int = BANDS, rows: int = ROWS) -> DataFrame:
     """key, class_id (the least key of the class), one row a document; keys are integers."""
     spark = docs.sparkSession
     own = docs.select(F.col(key).cast("long").alias("key"), F.col(text).alias("text")).where("key IS NOT NULL")
-    signed, _ = materialise(own.mapInArrow(_sign(bands, rows), "key long, digest binary, bands array<bigint>, sig binary"), "signed")
+    signed, _ = materialise(own.mapInArrow(_sign(bands, rows), "key long, digest binary, bands array<bigint>"), "signed")
     first = signed.where("digest IS NOT NULL").groupBy("digest").agg(F.min("key").alias("id"))
-    texts, texts_path = materialise(signed.join(first.withColumnRenamed("digest", "_d"), (F.col("digest") == F.col("_d")) & (F.col("key") == F.col("id"))).select("digest", "id", "bands", "sig").dropDuplicates(["digest"]), "texts")
+    texts, texts_path = materialise(signed.join(first.withColumnRenamed("digest", "_d"), (F.col("digest") == F.col("_d")) & (F.col("key") == F.col("id"))).select("digest", "id", "bands").dropDuplicates(["digest"]), "texts")
     buckets = texts.where("bands IS NOT NULL").select("id", F.explode("bands").alias("bucket"))
     least = buckets.groupBy("bucket").agg(F.min("id").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1").select("bucket", "leader")
     members, members_path = materialise(buckets.join(least, "bucket").select("id", "bucket", "leader"), "members")
@@ -198,23 +227,14 @@ def near_copy_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
     release(spark)
     classes = components(links)
     placed, placed_path = materialise(members.select("id", "bucket").join(classes.withColumnRenamed("node", "id"), "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("class")), "placed")
-    by_class = placed.groupBy("bucket", "class").agg(F.count(F.lit(1)).alias("n"))
-    mixed = by_class.groupBy("bucket").agg(F.max(F.struct("n", "class")).alias("main"), F.sum("n").alias("all"), F.count(F.lit(1)).alias("classes")).where("classes > 1")
-    mixed = mixed.select("bucket", F.col("main.class").alias("main"), F.ceil((F.col("all") - F.col("main.n")) / BLOCK).alias("blocks"))
-    sigs = texts.select("id", "sig")
-    mixed_members, mixed_path = materialise(placed.join(mixed, "bucket").join(sigs, "id").select("bucket", "id", "class", "main", "blocks", "sig"), "mixed")
-    outside = mixed_members.where("class <> main").groupBy("bucket", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block"))
-    blocks = outside.agg(F.collect_list(F.struct("id", "class", "sig")).alias("m")).select("bucket", F.xxhash64("bucket", "block").alias("number"), F.struct(F.col("m.id").alias("ids"), F.col("m.class").alias("classes"), F.col("m.sig").alias("sigs")).alias("block"))
-    close = mixed_members.select("bucket", "id", "class", "sig").join(blocks, "bucket").select("id", "class", "sig", "number", "block").mapInArrow(_close, "a long, b long, class_b long, agreement double")
-    best = close.groupBy("a", "b", "class_b").agg(F.max("agreement").alias("agreement"))
-    best = best.withColumn("rank", F.row_number().over(Window.partitionBy("a", "class_b").orderBy(F.desc("agreement"), "b"))).where(F.col("rank") <= TRIED)
-    more, more_path = materialise(_verified(best.select("a", "b"), involved), "links")
+    close, close_paths = _across_classes(placed, involved)
+    more, more_path = materialise(_verified(close, involved), "links")
     if more.limit(1).count():
         classes = components(links.unionByName(more))
     named = texts.select("digest", "id").join(classes, F.col("id") == F.col("node"), "left").select("digest", F.coalesce("component", "id").alias("class"))
     named, _ = materialise(named, "named")
     out = signed.select("key", "digest").join(named, "digest", "left").select(F.col("key").cast(docs.schema[key].dataType).alias(key), F.coalesce("class", "key").cast(docs.schema[key].dataType).alias("class_id"))
-    release(spark, texts_path, members_path, involved_path, links_path, placed_path, mixed_path, more_path)
+    release(spark, texts_path, members_path, involved_path, links_path, placed_path, more_path, *close_paths)
     return out
 
 
