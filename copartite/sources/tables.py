@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
-FORMS = T.StructType.fromDDL("site string, item string, form string")
-EDGES = T.StructType.fromDDL("r string, s string, w double")
+FORMS = "site string, item string, form string"
+EDGES = "r string, s string, w double"
 
 
 def load(spark: SparkSession, folder: str, name: str) -> DataFrame:
