@@ -24,7 +24,7 @@ from copartite.storage import materialise
 
 SCHEMA = "chunk long, slice int, payload binary"
 STORE = -1
-CHUNK_BYTES = 8 << 20
+CHUNK_BYTES = 4 << 20
 
 
 def squeeze(a: np.ndarray) -> tuple[int, bytes]:
@@ -79,6 +79,7 @@ def pack(docs: DataFrame, chunk_bytes: int = CHUNK_BYTES) -> tuple[DataFrame, st
                     yield flush()
         if rows:
             yield flush()
+        W.tidy()
 
     return materialise(docs.mapInArrow(run, SCHEMA), "chunks", "uncompressed")
 
@@ -88,7 +89,8 @@ def unpack(payload) -> pa.Table:
 
 
 def slices_of(spark) -> int:
-    return max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    """Two a shuffle partition, so that a task holds little at a time."""
+    return 2 * max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
 
 def cuts(h: np.ndarray, n: int, bits: int) -> np.ndarray:
@@ -118,6 +120,7 @@ def by_chunk(parts: DataFrame, work: Callable[[int, pa.Table, dict[int, bytes]],
             for batch in batches:
                 for i in range(batch.num_rows):
                     yield from work(batch.column(0)[i].as_py(), unpack(batch.column(2)[i].as_buffer()), {}).to_batches()
+            W.tidy()
 
         return parts.mapInArrow(each, schema)
 
@@ -129,6 +132,7 @@ def by_chunk(parts: DataFrame, work: Callable[[int, pa.Table, dict[int, bytes]],
             else:
                 answers[s] = p.as_py()
             chunk = c
+        W.tidy()
         return work(chunk, docs, answers)
 
     return parts.groupBy("chunk").applyInArrow(group, schema)
@@ -144,6 +148,7 @@ def answer(questions: DataFrame, work: Callable[[list[int], list], list[bytes]],
         chunks, s = table.column("chunk").to_pylist(), table.column("slice")[0].as_py()
         asked = [pickle.loads(p.as_buffer()) for p in table.column("payload")]
         made = [(c, s, p) for c, p in zip(chunks, work(chunks, asked), strict=True)]
+        W.tidy()
         return _rows(made + (list(more(s, asked)) if more else []))
 
     return questions.groupBy("slice").applyInArrow(group, SCHEMA)

@@ -115,6 +115,24 @@ def _leaves(g: np.ndarray, h: np.ndarray, depth: int, ridge: float, least: float
     return out
 
 
+def _pair_leaves(g: np.ndarray, h: np.ndarray, ridge: float, least: float) -> np.ndarray:
+    """Values by cell of the best tree of depth two: a cut of one feature, then one of the other on
+    either side. All first cuts are tried, as an interaction need not show in either alone."""
+    best, out = -1.0, np.full(g.shape, -g.sum() / (h.sum() + ridge))
+    for turned in (False, True):
+        a, b = (g.T, h.T) if turned else (g, h)
+        for cut in range(1, len(a)):
+            halves = [(slice(0, cut), a[:cut].sum(0), b[:cut].sum(0)), (slice(cut, None), a[cut:].sum(0), b[cut:].sum(0))]
+            values = [_leaves(x, y, 1, ridge, least) for _, x, y in halves]
+            gain = sum(float(-(v * x).sum()) for v, (_, x, _) in zip(values, halves, strict=True))
+            if gain > best + 1e-12:
+                best, table = gain, np.zeros(a.shape)
+                for v, (rows, _, _) in zip(values, halves, strict=True):
+                    table[rows] = v
+                out = table.T if turned else table
+    return out
+
+
 class AdditiveModel:
     """Bin edges and lookup tables; small whatever the data."""
 
@@ -170,11 +188,7 @@ def fit(x: np.ndarray, y: np.ndarray, rounds: int = 150, rate: float = 0.1, bins
             cell = wide[a] * table.shape[1] + wide[b]
             g = np.bincount(cell, p - y, table.size).reshape(table.shape)
             h = np.bincount(cell, p * (1 - p), table.size).reshape(table.shape)
-            # one cut on the first feature, then one on the second on either side of it
-            rows, cols = _leaves(g.sum(1), h.sum(1), 1, ridge, least), np.zeros(table.shape)
-            for value in np.unique(rows):
-                own = rows == value
-                cols[own] = _leaves(g[own].sum(0), h[own].sum(0), 1, ridge, least)
+            cols = _pair_leaves(g, h, ridge, least)
             table += rate * cols
             total += rate * cols[wide[a], wide[b]]
     return AdditiveModel(base, edges, tables, coarse, pairs)

@@ -123,6 +123,7 @@ def _sign(bands: int, rows: int):
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(j - i + 1) * bands, pa.int32()), pa.array(keys.ravel()), mask=pa.array(empty))
                 digests = [xxhash.xxh3_128_digest(t) if t is not None else None for t in part.column(1).cast(pa.large_binary()).to_pylist()]
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(digests, pa.binary()), lists], ["key", "digest", "bands"])
+        W.tidy()
 
     return run
 
@@ -148,6 +149,7 @@ def _similar(batches):
                     good[p] = shared >= THRESHOLD * (x.sum() + y.sum() - shared) - 1e-9
             keep = pa.array(good)
             yield pa.RecordBatch.from_arrays([part.column(0).filter(keep), part.column(1).filter(keep)], ["a", "b"])
+    W.tidy()
 
 
 def _sets(batches):
@@ -163,6 +165,7 @@ def _sets(batches):
             value = value[order]
             sets = [value[first[d] : first[d + 1]].tobytes() for d in range(j - i)]
             yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), pa.array(np.diff(first), pa.int64()), pa.array(sets, pa.binary())], ["id", "n", "elements"])
+    W.tidy()
 
 
 def _close(batches):
@@ -188,6 +191,7 @@ def _close(batches):
                 found[int(ids[at]), cb.as_py()] = b.as_py()
         rows = [(a, b) for (a, _), b in found.items()]
         yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in (0, 1)], ["a", "b"])
+    W.tidy()
 
 
 def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:

@@ -268,6 +268,8 @@ def encode_checked(docs: DataFrame, key: str = "doc_id", text: str = "text", mod
                     ],
                     ["key", "n_tokens", "ids", "decoded_sha256", "round_trip"],
                 )
+        del coder
+        W.tidy()
 
     kind = docs.schema[key].dataType.simpleString()
     return docs.select(F.col(key).alias("key"), F.col(text).alias("text")).mapInArrow(run, f"key {kind}, n_tokens long, ids array<int>, decoded_sha256 string, round_trip boolean").withColumnRenamed("key", key)

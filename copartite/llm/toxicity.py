@@ -22,6 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
+from copartite.llm import words as W
 from copartite.llm.labelled import fold_of, labelled_rows
 
 PREFIXES = range(3, 9)
@@ -141,6 +142,8 @@ def _count_patterns(batches):
         part = [c.slice(i, 20_000) for c in columns]
         zero = pa.array(np.zeros(len(part[0]), np.int64))
         yield pa.RecordBatch.from_arrays([part[0], zero, zero, *part[1:]], ["p", "t1", "d1", "t0", "d0"])
+    del seen, columns, tokens, docs, by_pattern
+    W.tidy()
 
 
 def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.1) -> np.ndarray:
@@ -249,6 +252,7 @@ def reject(docs: DataFrame, lexicon: Lexicon, threshold: float = 0.7, text: str
                 part = batch.slice(i, 1000)
                 made = [shipped.value.measure(t) for t in part.column(at).to_pylist()]
                 yield part.filter(pa.array(shipped.value.score(*zip(*made, strict=True)) < threshold))
+        W.tidy()
 
     return docs.mapInArrow(run, docs.schema)
 

@@ -8,6 +8,9 @@ length is taken whole. Null texts count as empty.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -75,6 +78,13 @@ def slices(column, most: int = 1 << 22):
         i = j
 
 
+def tidy() -> None:
+    """Give freed memory back, so that workers that wait for a task stay small."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 class Words:
     """Words of a batch: byte starts and ends, first word of each text, fingerprints."""
 
