@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from copartite.llm import words as W
 from copartite.llm.labelled import fold_of, labelled_rows
+from copartite.storage import materialise, release
 
 PREFIXES = range(3, 9)
 
@@ -159,6 +160,26 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.1) -> np.ndarray:
     return w
 
 
+def _sketch(batches):
+    """text, y and two least word fingerprints, which near copies mostly share."""
+    for batch in batches:
+        for i, j in W.slices(batch.column(0)):
+            part = batch.slice(i, j - i)
+            w = W.Words(part.column(0), lower=True)
+            least = []
+            for salt in (1, 2):
+                h = np.append(W.mix(w.hash ^ np.uint64(salt)) >> np.uint64(1), np.uint64(0))
+                at = np.minimum(w.first[:-1], len(w))
+                least.append(np.where(w.counts > 0, np.minimum.reduceat(h, at), 0).astype(np.int64))
+            yield pa.RecordBatch.from_arrays([*part.columns, pa.array(least[0]), pa.array(least[1])], ["text", "y", "a", "b"])
+        W.tidy()
+
+
+def one_of_each(rows: DataFrame) -> DataFrame:
+    """rows (text, y) with about one of each group of copies, so that a group's words don't count as many."""
+    return rows.mapInArrow(_sketch, "text string, y int, a long, b long").dropDuplicates(["a", "b", "y"]).select("text", "y")
+
+
 def fit(rows: DataFrame, size: int = 3000, least_docs: int = 3, least_weight: float = 1.5, least_evidence: float = 20.0) -> Lexicon:
     """A lexicon of at most `size` patterns from rows (text, y), which labelled_rows bounds.
 
@@ -182,7 +203,7 @@ def fit(rows: DataFrame, size: int = 3000, least_docs: int = 3, least_weight: fl
 def learn(rows: DataFrame, size: int, least_docs: int, least_weight: float, least_evidence: float) -> Lexicon:
     """Patterns and exceptions. A pattern must be in least_docs toxic texts, with a likelihood
     ratio over label shares of least_evidence, as many patterns are tried; one that extends a kept
-    beginning is kept only if its weight differs by half or more."""
+    beginning is kept only if it weighs more by half, or is seen in clean text twice as often."""
     stats = rows.mapInArrow(_count_patterns, "p string, t1 long, d1 long, t0 long, d0 long").groupBy("p").agg(*(F.sum(c).alias(c) for c in ("t1", "d1", "t0", "d0")))
     n = dict(rows.groupBy("y").count().collect())
     if not n.get(0) or not n.get(1):
@@ -195,10 +216,12 @@ def learn(rows: DataFrame, size: int, least_docs: int, least_weight: float, leas
     strong = stats.where(F.col("d1") >= least_docs).withColumn("w", weight).where((F.col("w") >= least_weight) & (evidence >= least_evidence))
     found = strong.orderBy(evidence.desc(), "p").limit(size).collect()
     kept: dict[str, float] = {}
+    clean: dict[str, float] = {}
     for r in sorted(found, key=lambda r: (len(r["p"]), r["p"])):
-        shorter = next((kept[r["p"][:k]] for k in range(len(r["p"]) - 1, 3, -1) if r["p"][:k] in kept), None)
-        if shorter is None or abs(r["w"] - shorter) >= 0.5:
-            kept[r["p"]] = r["w"]
+        p, share = r["p"], (r["t0"] + 0.5) / (r["t0"] + r["t1"] + 1)
+        shorter = next((p[:k] for k in range(len(p) - 1, 3, -1) if p[:k] in kept), None)
+        if shorter is None or r["w"] >= kept[shorter] + 0.5 or (r["t0"] >= 3 and share > 2 * clean[shorter]):
+            kept[p], clean[p] = r["w"], share
     lexicon = Lexicon(kept, set(), (0.0,) * 4)
     spark = rows.sparkSession
     shipped = spark.sparkContext.broadcast(lexicon)
@@ -259,7 +282,10 @@ def reject(docs: DataFrame, lexicon: Lexicon, threshold: float = 0.7, text: str
 
 def fit_on_labels(docs: DataFrame, labels: DataFrame, max_rows: int = 30_000) -> Lexicon:
     """Fit to about max_rows labelled rows (documented bound) outside the held-out fold."""
-    return fit(labelled_rows(docs, labels, "toxic", fold_of("doc_id", 3) != 1, max_rows))
+    rows, path = materialise(one_of_each(labelled_rows(docs, labels, "toxic", fold_of("doc_id", 3) != 1, max_rows)), "labelled")
+    lexicon = fit(rows)
+    release(docs.sparkSession, path)
+    return lexicon
 
 
 def op7_toxicity(spark, sf_dir):
