@@ -172,40 +172,48 @@ def _subspace(normalised: DataFrame, n_vectors: int, seed: int, guard: int = 4,
         return Factors(np.array([1.0]), first)
     x, y = [f"x{j}" for j in range(q)], [f"y{j}" for j in range(q)]
 
-    def deflate(table: DataFrame, names: list[str]) -> DataFrame:
-        dots = table.agg(*(F.sum(F.col("known") * F.col(n)).alias(n) for n in names)).first()
-        keep = [c for c in table.columns if c not in names]
-        return table.select(*keep, *((F.col(n) - F.col("known") * float(dots[n] or 0.0)).alias(n) for n in names))
+    def without_known(table: DataFrame, names: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """In one pass: shares of the known vector in each column, and products of what is left."""
+        g = _products(table, ["known", *names])
+        return g[0, 1:], g[1:, 1:] - np.outer(g[0, 1:], g[0, 1:])
+
+    def turned(table: DataFrame, names: list[str], shares: np.ndarray, turn: np.ndarray, to: list[str]) -> list:
+        """Columns (names - known * shares) x turn."""
+        return _combine(["known", *names], np.vstack([-(shares @ turn), turn]), to)
 
     def orthonormal(table: DataFrame, names: list[str]) -> DataFrame:
-        values, vectors = np.linalg.eigh(_products(table, names))
+        shares, g = without_known(table, names)
+        values, vectors = np.linalg.eigh(g)
         good = np.where(values > max(values.max(), 0) * 1e-14 + 1e-300, 1 / np.sqrt(np.maximum(values, 1e-300)), 0.0)
         keep = [c for c in table.columns if c not in names]
-        return table.select(*keep, *_combine(names, vectors * good, names))
+        return table.select(*keep, *turned(table, names, shares, vectors * good, names))
 
-    start = cols.select("s", "known", *((F.xxhash64("s", F.lit(seed), F.lit(j)) / float(2**63)).alias(n) for j, n in enumerate(x)))
-    block, path = materialise(orthonormal(deflate(start, x), x), "block")
+    start, path = materialise(cols.select("s", "known", *((F.xxhash64("s", F.lit(seed), F.lit(j)) / float(2**63)).alias(n) for j, n in enumerate(x))), "block")
+    block = orthonormal(start, x)
     before = np.zeros(q)
     for sweep in range(sweeps):
         up = edges.join(block.select("s", *x), "s").groupBy("r").agg(*(F.sum(F.col("wn") * F.col(a)).alias(b) for a, b in zip(x, y, strict=True)))
         up, up_path = materialise(up.join(rows, "r"), "block")
-        up = deflate(up, y)
-        values, turn = np.linalg.eigh(_products(up, y))
+        shares, g = without_known(up, y)
+        values, turn = np.linalg.eigh(g)
         sigma = np.sqrt(np.clip(values[::-1], 0, None))
         turn = turn[:, ::-1]
         if np.abs(sigma[:wanted] - before[:wanted]).max() < tolerance or sweep == sweeps - 1:
             break
         before = sigma
-        down = edges.join(up.select("r", *y), "r").groupBy("s").agg(*(F.sum(F.col("wn") * F.col(b)).alias(a) for a, b in zip(x, y, strict=True)))
-        new, new_path = materialise(orthonormal(deflate(down.join(cols, "s"), x), x), "block")
-        release(spark, path, up_path) if sweep % every == every - 1 else None
-        block, path = new, new_path
+        own = up.select("r", *turned(up, y, shares, np.eye(q), y))
+        down = edges.join(own, "r").groupBy("s").agg(*(F.sum(F.col("wn") * F.col(b)).alias(a) for a, b in zip(x, y, strict=True)))
+        new, new_path = materialise(down.join(cols, "s"), "block")
+        block = orthonormal(new, x)
+        if sweep % every == every - 1:
+            release(spark, path, up_path)
+        path = new_path
     n = min(wanted, q)
     sigma = np.where(sigma[:n] < 1e-9, 0.0, sigma[:n])
     names = [f"v{j + 1}" for j in range(n)]
     right = block.select(F.lit("s").alias("side"), F.col("s").alias("id"), F.col("known").alias("v0"), *_combine(x, turn[:, :n], names))
     scale = np.where(sigma > 1e-9, 1 / np.maximum(sigma, 1e-9), 0.0)
-    left = up.select(F.lit("r").alias("side"), F.col("r").alias("id"), F.col("known").alias("v0"), *_combine(y, turn[:, :n] * scale, names))
+    left = up.select(F.lit("r").alias("side"), F.col("r").alias("id"), F.col("known").alias("v0"), *turned(up, y, shares, turn[:, :n] * scale, names))
     return Factors(np.concatenate(([1.0], sigma)), left.unionByName(right))
 
 
