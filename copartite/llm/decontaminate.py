@@ -156,6 +156,7 @@ def find_items(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text:
                     items = [sorted(set(x)) for x in items]
                     made = [pa.array(counts, pa.int64()), pa.array(hits, pa.list_(pa.int32())), pa.array(items, pa.list_(pa.string()))]
                     yield pa.RecordBatch.from_arrays([*part.columns[: 1 + keep], *made], ["key", "text"][: 1 + keep] + ["n_words", "hits", "items"])
+            W.tidy()
 
         if not first:
             state, _ = materialise(state, "decontaminate")
@@ -181,6 +182,7 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, text: str = "text",
                     clean = np.ones(j - i, bool)
                     clean[np.searchsorted(w.first, index.value.find(w)[1], "right") - 1] = False
                     yield part.filter(pa.array(clean))
+            W.tidy()
 
         docs = docs.mapInArrow(run, docs.schema)
     return docs

@@ -204,6 +204,7 @@ def measure(docs: DataFrame, *keep: str, text: str = "text") -> DataFrame:
                 x = features(last.slice(i, j - i))
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(len(x) + 1) * len(FEATURES), pa.int32()), pa.array(x.ravel()))
                 yield pa.RecordBatch.from_arrays([*batch.slice(i, j - i).columns[:-1], lists], [*keep, "x"])
+        W.tidy()
 
     own = docs.select(*keep, F.col(text).alias("_text"))
     return own.mapInArrow(run, "".join(f"`{c}` {t}, " for c, t in own.dtypes[:-1]) + "x array<double>")
@@ -219,6 +220,7 @@ def score(docs: DataFrame, model: AdditiveModel, *keep: str, text: str = "text")
             for i, j in W.slices(last):
                 made = shipped.value.score(features(last.slice(i, j - i)))
                 yield pa.RecordBatch.from_arrays([*batch.slice(i, j - i).columns[:-1], pa.array(made)], [*keep, "score"])
+        W.tidy()
 
     own = docs.select(*keep, F.col(text).alias("_text"))
     return own.mapInArrow(run, "".join(f"`{c}` {t}, " for c, t in own.dtypes[:-1]) + "score double")

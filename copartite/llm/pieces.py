@@ -32,7 +32,7 @@ from copartite.llm import words as W
 
 SPACE = "\u2581"
 UNKNOWN_PENALTY = 10.0
-REMEMBERED = 200_000
+REMEMBERED = 120_000
 
 
 def default_model() -> str:

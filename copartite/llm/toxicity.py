@@ -27,6 +27,8 @@ from copartite.llm.labelled import fold_of, labelled_rows
 from copartite.storage import materialise, release
 
 PREFIXES = range(3, 9)
+#: Patterns that a task counts before it passes them on.
+HELD = 200_000
 
 # Letters of other scripts that look like Latin ones, and signs that stand for letters.
 HOMOGLYPHS = {
@@ -121,29 +123,34 @@ def _patterns(words: set[str]) -> set[str]:
 
 
 def _count_patterns(batches):
+    """(pattern, tokens and texts with it, toxic and clean), flushed whenever many are held."""
     tokens, docs = (Counter(), Counter()), (Counter(), Counter())
+
+    def flush():
+        for y in (1, 0):
+            by_pattern: Counter = Counter()
+            for w, n in tokens[y].items():
+                for p in _patterns({w}):
+                    by_pattern[p] += n
+            seen = list(docs[y])
+            for i in range(0, len(seen), 20_000):
+                part = seen[i : i + 20_000]
+                zero = pa.array(np.zeros(len(part), np.int64))
+                own = [pa.array([c[p] for p in part], pa.int64()) for c in (by_pattern, docs[y])]
+                yield pa.RecordBatch.from_arrays([pa.array(part, pa.string()), *(own if y else [zero, zero]), *([zero, zero] if y else own)], ["p", "t1", "d1", "t0", "d0"])
+            tokens[y].clear()
+            docs[y].clear()
+
     for batch in batches:
-        for text, y in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            words = fold(text).split()
-            tokens[y].update(words)
-            docs[y].update(_patterns(set(words)))
-    by_pattern = (Counter(), Counter())
-    for y in (0, 1):
-        for w, n in tokens[y].items():
-            for p in _patterns({w}):
-                by_pattern[y][p] += n
-    seen = list(docs[1])  # only what toxic text has can enter
-    columns = [pa.array(seen, pa.string())] + [pa.array([c[p] for p in seen], pa.int64()) for c in (by_pattern[1], docs[1])]
-    for i in range(0, len(seen), 20_000):
-        part = [c.slice(i, 20_000) for c in columns]
-        yield pa.RecordBatch.from_arrays([*part, pa.array(np.zeros(len(part[0]), np.int64)), pa.array(np.zeros(len(part[0]), np.int64))], ["p", "t1", "d1", "t0", "d0"])
-    seen = list(docs[0])
-    columns = [pa.array(seen, pa.string())] + [pa.array([c[p] for p in seen], pa.int64()) for c in (by_pattern[0], docs[0])]
-    for i in range(0, len(seen), 20_000):
-        part = [c.slice(i, 20_000) for c in columns]
-        zero = pa.array(np.zeros(len(part[0]), np.int64))
-        yield pa.RecordBatch.from_arrays([part[0], zero, zero, *part[1:]], ["p", "t1", "d1", "t0", "d0"])
-    del seen, columns, tokens, docs, by_pattern
+        for i in range(0, batch.num_rows, 200):
+            part = batch.slice(i, 200)
+            for text, y in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
+                words = fold(text).split()
+                tokens[y].update(words)
+                docs[y].update(_patterns(set(words)))
+            if len(docs[0]) + len(docs[1]) > HELD:
+                yield from flush()
+    yield from flush()
     W.tidy()
 
 
@@ -258,6 +265,7 @@ def measure(docs: DataFrame, lexicon: Lexicon, *keep: str, text: str = "text") -
                 made = [shipped.value.measure(t) for t in part.column(part.num_columns - 1).to_pylist()]
                 hits, weight, words = (np.array(v) for v in zip(*made, strict=True))
                 yield pa.RecordBatch.from_arrays([*part.columns[:-1], pa.array(hits, pa.int64()), pa.array(weight, pa.float64()), pa.array(words, pa.int64()), pa.array(shipped.value.score(hits, weight, words), pa.float64())], [*keep, "hits", "weight", "words", "score"])
+        W.tidy()
 
     own = docs.select(*keep, F.col(text).alias("_text"))
     kinds = ", ".join(f"`{c}` {t}" for c, t in own.dtypes[:-1])
