@@ -9,6 +9,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import DataFrame, Window, functions as F
 
+from copartite.operators.report import global_rank
 from copartite.storage import materialise
 
 SITES = 5000
@@ -89,8 +90,7 @@ def power_clusters(dist: DataFrame, k: int, seed: int = 42) -> DataFrame:
     from pyspark.ml.clustering import PowerIterationClustering
 
     ids = dist.select(F.col("a").alias("id")).union(dist.select("b")).distinct()
-    numbered = ids.withColumn("n", F.row_number().over(Window.orderBy("id")).cast("long"))
-    numbered, _ = materialise(numbered, "numbers")
+    numbered, _ = materialise(global_rank(ids, [F.col("id")], "n"), "numbers")
     sim = dist.join(numbered.select(F.col("id").alias("a"), F.col("n").alias("src")), "a").join(numbered.select(F.col("id").alias("b"), F.col("n").alias("dst")), "b")
     found = PowerIterationClustering(k=k, maxIter=40, weightCol="w").assignClusters(sim.select("src", "dst", (1 / (1 + F.col("dist"))).alias("w")))
     return found.withColumnRenamed("id", "n").join(numbered, "n").select("id", (F.col("cluster") + 1).alias("cluster"))

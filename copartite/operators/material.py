@@ -7,7 +7,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window, functions as F
+from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 GAP = "-"
 
@@ -102,8 +102,10 @@ def pair_with_standard(forms: DataFrame, standard: DataFrame) -> DataFrame:
 
 def nearest_site(forms: DataFrame, standard: DataFrame) -> DataFrame:
     """site, dist of every site to the standard (mean edit distance), nearest first by `rank`."""
+    from copartite.operators.report import global_rank
+
     d = pair_with_standard(forms, standard).groupBy("site").agg(F.avg(F.levenshtein("ref", "var")).alias("dist"))
-    return d.withColumn("rank", F.row_number().over(Window.orderBy("dist", "site")))
+    return global_rank(d, [F.col("dist"), F.col("site")], "rank")
 
 
 def distinct_pairs(pairs: DataFrame) -> DataFrame:

@@ -465,6 +465,51 @@ def _row_kmeans(spark, d):
     return baselines.row_explanation(*(lambda e: (e, partition.row_kmeans(e, 3)))(materialise(_w1_edges(spark, d), "w1")[0]))
 
 
+@query("svd_residuals")
+def _residuals(spark, d):
+    scaled, _ = materialise(graph.normalise(_w1_edges(spark, d)), "scaled")
+    found = spectral.svd(scaled, 4, "gram")
+    return spark.createDataFrame([(j + 1, float(x), float(e)) for j, (x, e) in enumerate(zip(found.sigma, spectral.residuals(scaled, found), strict=True))], "dim int, sigma double, residual double")
+
+
+@query("silhouette_and_squares")
+def _silhouette(spark, d):
+    fitted = partition.cocluster_many(_w1_edges(spark, d))
+    return spark.createDataFrame([(k, c.partition.sse, float(quality.silhouette(c.embedding, c.labels))) for k, c in fitted.items()], "k int, sse double, silhouette double")
+
+
+@query("cluster_map")
+def _map(spark, d):
+    places = work.rank_slot_forms(spark, d).select(F.col("site").alias("id"), "region").distinct()
+    return report.cluster_map(partition.cocluster(_w1_edges(spark, d), 3).labels, places)
+
+
+@query("threshold_clusters")
+def _threshold_clusters(spark, d):
+    """The rejected frequency threshold: how its clusters agree with those without."""
+    pairs, _ = materialise(_pairs(spark, d), "pairs")
+    tokens, _ = materialise(align.correspondences(pairs, align.align(material.distinct_pairs(pairs), Costs(allowed=align.allowed_pairs(_compatible(spark))))), "tokens")
+    plain = partition.cocluster(align.presence(tokens), 3).labels
+    made = []
+    for least in (2, 3):
+        both = options.compare_labelings(plain, partition.cocluster(align.presence(tokens, least), 3).labels)
+        made.append(_round(both, "ari", "mi", "nmi").select(F.lit(least).alias("least"), "ari", "nmi"))
+    return made[0].unionByName(made[1])
+
+
+@query("frozen_alignment")
+def _frozen(spark, d):
+    """New forms against fixed reference forms with a frozen cost table (static twin of the stream)."""
+    forms = work.rank_slot_forms(spark, d)
+    reference = forms.where(F.col("site") == work.REFERENCE).select("item", F.col("form").alias("ref"))
+    return stream.aligned_stream(forms.where(F.col("site") != work.REFERENCE), reference, Costs(allowed=align.allowed_pairs(_compatible(spark))))
+
+
+@query("single_linkage")
+def _single(spark, d):
+    return baselines.single_linkage_links(_part_distances(spark, d), 7.0)
+
+
 # Measures and reports, of given labels
 
 
