@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window, functions as F
 
 from copartite.operators.components import components as _components
-from copartite.storage import materialise
+from copartite.storage import materialise, release
 
 
 def audit(edges: DataFrame) -> DataFrame:
@@ -51,20 +51,32 @@ def normalise(edges: DataFrame, scheme: str = "degree", rounds: int = 50) -> Dat
         mean = logs.agg(F.avg("v").alias("mean"))
         return _joined(logs, by_r, by_s).join(F.broadcast(mean)).select("r", "s", "w", (F.col("v") - F.col("dr") - F.col("ds") + F.col("mean")).alias("wn"))
     if scheme == "bistochastic":
-        now = edges.withColumn("wn", F.col("w").cast("double"))
-        n_rows, n_cols = edges.agg(F.count_distinct("r"), F.count_distinct("s")).first()
-        for k in range(rounds):
-            now = now.join(now.groupBy("r").agg(F.sum("wn").alias("t")), "r").select("r", "s", "w", (F.col("wn") / F.col("t")).alias("wn"))
-            now = now.join(now.groupBy("s").agg(F.sum("wn").alias("t")), "s").select("r", "s", "w", (F.col("wn") / F.col("t") * (n_rows / n_cols)).alias("wn"))
-            if k % 5 == 4:
-                now, _ = materialise(now, "balanced")
-                off = now.groupBy("r").agg(F.sum("wn").alias("t")).agg(F.max(F.abs(F.col("t") - 1))).first()[0]
-                if off is None or off < 1e-6:
-                    break
-        return now
+        return _balanced(edges, rounds)
     raise ValueError(f"unknown scheme {scheme}")
 
 
+def _balanced(edges: DataFrame, rounds: int, tolerance: float = 1e-6) -> DataFrame:
+    """Row and column factors in turn until row sums are 1 and column sums agree; only the factors,
+    one number a row or column, are written each round."""
+    own, _ = materialise(edges.select("r", "s", F.col("w").cast("double").alias("w")), "balanced")
+    spark = edges.sparkSession
+    n_rows, n_cols = own.agg(F.count_distinct("r"), F.count_distinct("s")).first()
+    cols, path = materialise(own.select("s").distinct().select("s", F.lit(1.0).alias("y")), "factors")
+    rows = None
+    for _ in range(rounds):
+        sums = own.join(cols, "s").groupBy("r").agg(F.sum(F.col("w") * F.col("y")).alias("t"))
+        if rows is not None:
+            off = sums.join(rows, "r").agg(F.max(F.abs(F.col("t") * F.col("x") - 1))).first()[0]
+            if off is None or off < tolerance:
+                break
+        rows, _ = materialise(sums.select("r", (1 / F.col("t")).alias("x")), "factors")
+        after = own.join(rows, "r").groupBy("s").agg((n_rows / n_cols / F.sum(F.col("w") * F.col("x"))).alias("y"))
+        before = path
+        cols, path = materialise(after, "factors")
+        release(spark, before)
+    return own.join(rows, "r").join(cols, "s").select("r", "s", "w", (F.col("w") * F.col("x") * F.col("y")).alias("wn"))
+
+
 def _joined(edges: DataFrame, by_r: DataFrame, by_s: DataFrame) -> DataFrame:
     return edges.join(by_r.withColumnRenamed("d", "dr"), "r").join(by_s.withColumnRenamed("d", "ds"), "s")
 

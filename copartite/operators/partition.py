@@ -188,9 +188,10 @@ def bisect(edges: DataFrame, k: int, **options) -> DataFrame:
 
 
 def row_kmeans(edges: DataFrame, k: int, seed: int = 42) -> DataFrame:
-    """Baseline: rows alone by k-means on their sparse cells (hashed), columns left for later: id, cluster."""
-    hashed = edges.select("r", F.pmod(F.xxhash64("s"), F.lit(1 << 12)).cast("int").alias("i"), "w").groupBy("r", "i").agg(F.sum("w").alias("w"))
-    cells = hashed.groupBy("r").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("i", "w")))).alias("m"))
-    dense = cells.select("r", array_to_vector(F.transform(F.sequence(F.lit(0), F.lit((1 << 12) - 1)), lambda i: F.coalesce(F.try_element_at("m", i), F.lit(0.0)))).alias("features"))
-    fitted = KMeans(k=k, seed=seed).fit(dense)
-    return fitted.transform(dense).select(F.col("r").alias("id"), (F.col("prediction") + 1).alias("cluster"))
+    """Baseline: rows alone by k-means on which columns they have (hashed, sparse), columns left for later: id, cluster."""
+    from pyspark.ml.feature import HashingTF
+
+    rows = edges.groupBy(F.col("r").alias("id")).agg(F.collect_set("s").alias("columns"))
+    hashed = HashingTF(numFeatures=1 << 12, binary=True, inputCol="columns", outputCol="features").transform(rows).select("id", "features")
+    fitted = KMeans(k=k, seed=seed).fit(hashed)
+    return fitted.transform(hashed).select("id", (F.col("prediction") + 1).alias("cluster"))
