@@ -117,22 +117,15 @@ def document_item(spark: SparkSession, folder: str) -> DataFrame:
 def copy_families(spark: SparkSession, folder: str, size: int = 4, above: float = 0.4) -> DataFrame:
     """site (document), reference (least document of its family), item (word position), ref, var.
 
-    Families are components of pairs whose shingles' Jaccard similarity exceeds `above`. Shingles
-    that very many documents share are compared through the least holder only.
+    Families are components of all pairs whose shingles' Jaccard similarity exceeds `above`.
     """
-    from copartite.operators.components import components
+    from copartite.operators.overlap import families
     from copartite.storage import materialise
 
     words = load(spark, folder, "documents").select(F.col("doc_id").alias("d"), F.split(F.lower("text"), NOT_LETTERS).alias("w"))
     words, _ = materialise(words, "words")
-    sh = words.where(F.size("w") >= size).select("d", F.explode(F.array_distinct(F.expr(f"transform(sequence(0, size(w) - {size}), i -> xxhash64(slice(w, i + 1, {size})))"))).alias("h"))
-    sh, _ = materialise(sh, "shingles")
-    holders = sh.groupBy("h").agg(F.min("d").alias("least"))
-    counts = sh.groupBy("d").agg(F.count(F.lit(1)).alias("n"))
-    linked = sh.join(holders, "h").where("d <> least").groupBy("d", "least").agg(F.count(F.lit(1)).alias("shared"))
-    both = linked.join(counts, "d").join(counts.select(F.col("d").alias("least"), F.col("n").alias("m")), "least")
-    links = both.where(F.col("shared") > above * (F.col("n") + F.col("m") - F.col("shared"))).select(F.col("d").alias("a"), F.col("least").alias("b"))
-    family = components(links)
+    shingles = F.array_sort(F.array_distinct(F.expr(f"transform(sequence(0, size(w) - {size}), i -> xxhash64(slice(w, i + 1, {size})))")))
+    family = families(words.where(F.size("w") >= size).select(F.col("d").alias("id"), shingles.alias("elements")), above)
     mine = family.where("node <> component").join(words, F.col("node") == F.col("d")).select(F.col("node").alias("site"), "component", F.posexplode("w").alias("item", "var"))
     theirs = words.join(family.select("component").distinct(), F.col("d") == F.col("component")).select("component", F.posexplode("w").alias("item", "ref"))
     return mine.join(theirs, ["component", "item"]).where("ref <> '' AND var <> ''").select(F.col("site").cast("string").alias("site"), F.col("component").alias("reference"), F.col("item").cast("string").alias("item"), "ref", "var")
