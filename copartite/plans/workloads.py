@@ -106,12 +106,15 @@ def name_pairs(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def document_item(spark: SparkSession, folder: str) -> DataFrame:
-    """Documents by the benchmark items whose first ten words they hold: a graph of many components."""
+    """Documents by the benchmark items of which they hold a passage, ten consecutive words (a
+    shorter item is one passage): a graph of many components."""
     words = F.split(F.col("text"), " ")
-    items = load(spark, folder, "benchmark").where(F.size(words) >= 10).select(F.col("item_id").cast("string").alias("s"), F.array_join(F.slice(words, 1, 10), " ").alias("g"))
-    d = load(spark, folder, "documents").where(F.size(words) >= 10).select(F.col("doc_id").cast("string").alias("r"), words.alias("w"))
-    grams = d.select("r", F.explode(F.expr("transform(sequence(0, size(w) - 10), i -> array_join(slice(w, i + 1, 10), ' '))")).alias("g"))
-    return grams.join(items, "g").select("r", "s").distinct().withColumn("w", F.lit(1.0))
+    items = load(spark, folder, "benchmark").where(F.trim("text") != "").select(F.col("item_id").cast("string").alias("s"), words.alias("w"), F.least(F.size(words), F.lit(10)).alias("n"))
+    windows = items.select("s", "n", F.explode(F.expr("transform(sequence(0, size(w) - n), i -> array_join(slice(w, i + 1, n), ' '))")).alias("g")).distinct()
+    sizes = [r["n"] for r in items.select("n").distinct().collect()]  # ten values at most
+    d = load(spark, folder, "documents").select(F.col("doc_id").cast("string").alias("r"), words.alias("w"), F.explode(F.array(*map(F.lit, sizes)).cast("array<int>")).alias("n"))
+    grams = d.where("size(w) >= n").select("r", "n", F.explode(F.expr("transform(sequence(0, size(w) - n), i -> array_join(slice(w, i + 1, n), ' '))")).alias("g"))
+    return grams.join(windows, ["n", "g"]).select("r", "s").distinct().withColumn("w", F.lit(1.0))
 
 
 def copy_families(spark: SparkSession, folder: str, size: int = 4, above: float = 0.4) -> DataFrame:

@@ -57,3 +57,27 @@ def test_families_are_those_of_all_pairs(spark, tmp_path):
     assert ("3", 2) in want and not any(r == 1 for _, r in want)
     got = {(r["site"], r["reference"]) for r in workloads.copy_families(spark, folder).select("site", "reference").distinct().collect()}
     assert got == want
+
+
+def test_edges_of_any_passage_of_an_item(spark, tmp_path):
+    rng = random.Random(4)
+    item, other, short = prose(rng, 38), prose(rng, 12), prose(rng, 3)
+    docs = [
+        (1, " ".join(item)),
+        (2, " ".join(["x", *item[1:], "y"])),  # all windows of the item but the first
+        (3, " ".join(prose(rng, 4) + item[20:30])),
+        (4, " ".join(item[20:29])),
+        (5, " ".join([*other[2:], *short])),
+        (6, " ".join(short)),
+        (7, None),
+        (8, ""),
+    ]
+    items = [(1, " ".join(item)), (2, " ".join(other)), (3, " ".join(short)), (4, ""), (5, None)]
+    folder = write(spark, tmp_path, documents=(docs, "doc_id long, text string"), benchmark=(items, "item_id long, text string"))
+    got = {(r["r"], r["s"]) for r in workloads.document_item(spark, folder).collect()}
+    assert got == {("1", "1"), ("2", "1"), ("3", "1"), ("5", "2"), ("5", "3"), ("6", "3")}
+
+
+def test_no_items_no_edges(spark, tmp_path):
+    folder = write(spark, tmp_path, documents=([(1, "a b"), (2, "")], "doc_id long, text string"), benchmark=([(1, "")], "item_id long, text string"))
+    assert workloads.document_item(spark, folder).count() == 0
