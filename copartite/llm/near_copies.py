@@ -153,13 +153,13 @@ def _similar(batches):
 
 
 def _sets(batches):
-    """(id, n, elements): the weighted set as sorted 32-bit values, an element of weight w as w values."""
+    """(id, n, elements): the weighted set as sorted 64-bit values, an element of weight w as w values."""
     for batch in batches:
         for i, j in W.slices(batch.column(1)):
             doc, run_, weight = weighted_runs(batch.column(1).slice(i, j - i))
             nth = np.arange(weight.sum()) - np.repeat(np.cumsum(weight) - weight, weight)
             doc = np.repeat(doc, weight)
-            value = (W.mix(np.repeat(run_, weight) + nth.astype(np.uint64)) >> np.uint64(32)).astype(np.uint32)
+            value = W.mix(np.repeat(run_, weight) + nth.astype(np.uint64))
             order = np.lexsort((value, doc))
             first = np.searchsorted(doc, np.arange(j - i + 1))
             value = value[order]
@@ -170,24 +170,25 @@ def _sets(batches):
 
 def _close(batches):
     """(a, b) of rows (b, its class, its set, number and members of a block): a pair for each member
-    of the block and other class that have a similar pair here."""
+    of the block and other class that have a similar pair here. The sets are whole and the test is
+    that of `_similar`, so which of the similar pairs is kept makes no difference to the classes."""
     for batch in batches:
         found: dict[tuple[int, int], int] = {}
         blocks: dict[int, tuple] = {}
         for b, cb, raw, number, block in zip(*(batch.column(i) for i in range(5)), strict=True):
             own = blocks.get(number.as_py())
             if own is None:
-                sets = [np.frombuffer(x, np.uint32) for x in block["sets"].as_py()]
+                sets = [np.frombuffer(x, np.uint64) for x in block["sets"].as_py()]
                 sizes = np.array([len(x) for x in sets])
                 own = blocks[number.as_py()] = (np.array(block["ids"].as_py()), np.array(block["classes"].as_py()), np.concatenate(sets), np.cumsum(sizes) - sizes, sizes)
             ids, classes, values, first, sizes = own
-            mine = np.frombuffer(raw.as_py(), np.uint32)
-            may = (classes != cb.as_py()) & (sizes >= THRESHOLD * len(mine)) & (sizes * THRESHOLD <= len(mine))
+            mine = np.frombuffer(raw.as_py(), np.uint64)
+            may = (classes != cb.as_py()) & (sizes >= THRESHOLD * len(mine) - 1e-9) & (sizes * THRESHOLD <= len(mine) + 1e-9)
             if not may.any():
                 continue
             same = mine[np.minimum(np.searchsorted(mine, values), len(mine) - 1)] == values
             shared = np.add.reduceat(same, first, dtype=np.int64)
-            for at in np.flatnonzero(may & (shared >= THRESHOLD * (sizes + len(mine) - shared) * 0.999)):
+            for at in np.flatnonzero(may & (shared >= THRESHOLD * (sizes + len(mine) - shared) - 1e-9)):
                 found[int(ids[at]), cb.as_py()] = b.as_py()
         rows = [(a, b) for (a, _), b in found.items()]
         yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in (0, 1)], ["a", "b"])
