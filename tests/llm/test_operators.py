@@ -96,9 +96,32 @@ def test_shard_log_versions_and_compaction(spark, tmp_path):
     assert empty.append(docs.limit(0), F.lit(1)) == 1 and empty.compact() == 1
 
 
+def test_runs_climb_and_rows_move_once_a_compaction(spark, tmp_path):
+    docs = documents(spark, ["x" * 100] * 64 + [None] * 2)
+    log = shards.ShardLog(spark, str(tmp_path / "log"), docs.schema)
+    sizes = {"target": 1600, "fanout": 4, "unit": 100}
+    for part in range(4):
+        log.append(docs.where((F.col("doc_id") >= 4 * part) & (F.col("doc_id") < 4 * part + 4)), F.col("doc_id"))
+        log.compact(**sizes)
+        assert log.compact(**sizes) == log.version()
+    runs = {(r["folder"], r["shard"]): r["n_bytes"] for r in log.manifest().groupBy("folder", "shard").agg(F.sum("n_bytes").alias("n_bytes")).collect()}
+    assert sorted(runs.values()) == [1600] and log.version() == 8
+    full = next(iter(runs))
+    log.append(docs.where("doc_id >= 16"), F.col("doc_id"))
+    version = log.compact(**sizes)
+    after = {(r["folder"], r["shard"]): r["n_bytes"] for r in log.manifest().groupBy("folder", "shard").agg(F.sum("n_bytes").alias("n_bytes")).collect()}
+    assert after[full] == 1600 and sorted(after.values()) == [0] + [1600] * 4 and log.compact(**sizes) == version
+    assert sorted(r["row"]["doc_id"] for r in log.read().collect()) == list(range(66))
+
+
+def test_shards_against_sql_at_small_sizes(spark, medium):
+    sizes = {"of": 7, "target": 60_000, "fanout": 3, "unit": 2000}
+    same_rows(shards.op2_shards(spark, medium, **sizes), duck(medium, shards.op2_sql(**sizes)))
+
+
 def test_running_sums_in_two_levels(spark):
     runs = spark.range(10_000).select(F.col("id").alias("arrival"), (F.col("id") % 7 + 1).alias("n"), (F.col("id") % 3).alias("tier"))
-    got = {r["arrival"]: r["before"] for r in shards.running_sum(runs, "tier", "arrival", "n").collect()}
+    got = {r["arrival"]: r["before"] for r in shards.running_sum(runs, "tier", ["arrival"], "n").collect()}
     sums = defaultdict(int)
     for i in range(10_000):
         assert got[i] == sums[i % 3]
