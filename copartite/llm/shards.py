@@ -31,6 +31,8 @@ MANIFEST = "folder string, shard string, arrival long, n_rows long, n_bytes long
 BLOCK = 4096
 #: Bytes of text that make a run full, runs of a tier that are merged, bytes of the lowest tier.
 TARGET, FANOUT, UNIT = 64 << 20, 4, 1 << 18
+#: Rows about runs, of some 100 bytes, up to which they are broadcast to the rows of the log.
+BROADCAST_RUNS = 200_000
 
 
 class VersionTaken(RuntimeError):
@@ -85,6 +87,11 @@ def compaction_plan(runs: DataFrame, target: int, fanout: int, unit: int) -> tup
         paths.append(path)
 
 
+def _sent(runs: DataFrame) -> DataFrame:
+    """runs, to be broadcast if they are counted to be few; otherwise the join shuffles."""
+    return F.broadcast(runs) if runs.limit(BROADCAST_RUNS + 1).count() <= BROADCAST_RUNS else runs
+
+
 class ShardLog:
     def __init__(self, spark: SparkSession, root: str, schema: T.StructType, text: str = "text"):
         self.spark, self.root, self.schema, self.text = spark, root.rstrip("/"), schema, text
@@ -130,7 +137,7 @@ class ShardLog:
             return self.spark.createDataFrame([], T.StructType(fields))
         live = manifest.select(F.col("folder").alias("_f"), F.col("shard").alias("_s")).distinct()
         rows = self.spark.read.schema(T.StructType(fields)).option("basePath", f"{self.root}/data").parquet(*folders)
-        return rows.join(live, (F.col("folder") == F.col("_f")) & (F.col("shard") == F.col("_s")), "left_semi")
+        return rows.join(_sent(live), (F.col("folder") == F.col("_f")) & (F.col("shard") == F.col("_s")), "left_semi")
 
     def append(self, arrivals: DataFrame, arrival: Column) -> int:
         """Write each arrival as a shard of its own (no shuffle), and commit them beside what there is."""
@@ -164,7 +171,7 @@ class ShardLog:
         numbered = ranged.join(parts, F.col("_p") == F.col("_part")).withColumn("_number", (F.col("_base") + F.col("_at") - F.col("_low")).cast("int"))
         merged, merged_path = materialise(plan.join(numbered, "into").select(F.col("run").alias("_merged"), F.concat_ws("-", "to", "_number").alias("_to"), "_number"), "merged")
         taken = old.join(merged, F.col("run") == F.col("_merged"))
-        rows = self._rows(taken).join(merged, F.concat_ws("/", "folder", "shard") == F.col("_merged"))
+        rows = self._rows(taken).join(_sent(merged), F.concat_ws("/", "folder", "shard") == F.col("_merged"))
         rows.repartitionById(n, "_number").select("row", "arrival", F.col("_to").alias("shard")).write.option("compression", "zstd").partitionBy("shard").parquet(f"{self.root}/data/folder={name}")
         made = taken.groupBy(F.col("_to").alias("shard"), "arrival").agg(F.sum("n_rows").alias("n_rows"), F.sum("n_bytes").alias("n_bytes")).withColumn("folder", F.lit(name))
         kept = old.join(merged, F.col("run") == F.col("_merged"), "left_anti").drop("run")
