@@ -10,13 +10,14 @@ candidates; every link is then verified on the whole texts.
 Equal texts are collapsed before and expanded after. In a bucket, members are compared with one
 leader, the least id, not with each other, so a bucket of any size gives links in proportion to
 its members. Links make classes by connected components. Where a bucket then still holds several
-classes, the members outside its largest class meet all members of other classes: in blocks of
-bounded size, by their whole sets, without a row a pair; a pair that links two classes is passed
-on, verified on the texts like the rest, and the classes are made anew.
+classes, the members outside its largest class meet all members of other classes by their whole sets: a grid of
+cells of bounded size, each a key of its own, without a row a pair; a pair that links two classes
+is passed on, verified on the texts like the rest, and the classes are made anew.
 
 Defined results: a text of fewer than five words is one run; texts without words are near copies
 of equal texts only; a null text is alone. A class is named by its least key. Rows that repeat a
-key and its text share a class; null keys are dropped. Extra columns are ignored.
+key and its text share a class. A row without a key has the class of an equal text with one, else
+null. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -34,8 +35,8 @@ SHINGLE = 5
 THRESHOLD = 0.8
 BANDS, ROWS = 25, 5
 FIRST_RANK = 2.0**-5
-#: Elements of the members that are compared at once with each member of other classes.
-BLOCK = 1 << 14
+#: Elements on either side of a cell, in which members of a bucket meet those of other classes.
+CELL = 1 << 16
 _EMPTY = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
@@ -169,27 +170,40 @@ def _sets(batches):
 
 
 def _close(batches):
-    """(a, b) of rows (b, its class, its set, number and members of a block): a pair for each member
-    of the block and other class that have a similar pair here. The sets are whole and the test is
-    that of `_similar`, so which of the similar pairs is kept makes no difference to the classes."""
+    """(a, b) of rows (bucket, s, t, side, id, class, set) in that order: for each cell (bucket, s, t), a
+    pair for each row a of side 0 and each other class that has a similar row b of side 1.
+
+    The sets are whole and the test is that of `_similar`, so which of the similar pairs is kept
+    makes no difference to the classes. Only side 0 of one cell, which is bounded, stays in memory."""
+    cell, held, outside = None, [], None
     for batch in batches:
         found: dict[tuple[int, int], int] = {}
-        blocks: dict[int, tuple] = {}
-        for b, cb, raw, number, block in zip(*(batch.column(i) for i in range(5)), strict=True):
-            own = blocks.get(number.as_py())
-            if own is None:
-                sets = [np.frombuffer(x, np.uint64) for x in block["sets"].as_py()]
-                sizes = np.array([len(x) for x in sets])
-                own = blocks[number.as_py()] = (np.array(block["ids"].as_py()), np.array(block["classes"].as_py()), np.concatenate(sets), np.cumsum(sizes) - sizes, sizes)
-            ids, classes, values, first, sizes = own
-            mine = np.frombuffer(raw.as_py(), np.uint64)
-            may = (classes != cb.as_py()) & (sizes >= THRESHOLD * len(mine) - 1e-9) & (sizes * THRESHOLD <= len(mine) + 1e-9)
+        keys = [batch.column(c).to_numpy() for c in range(3)]
+        side, ids, classes = (batch.column(c).to_numpy() for c in (3, 4, 5))
+        raw = batch.column(6).cast(pa.large_binary())
+        at = np.frombuffer(raw.buffers()[1], np.int64)[raw.offset : raw.offset + len(raw) + 1]
+        data = np.frombuffer(raw.buffers()[2] or b"", np.uint8)
+        for p in range(batch.num_rows):
+            own = (keys[0][p], keys[1][p], keys[2][p])
+            if own != cell:
+                cell, held, outside = own, [], None
+            mine = data[at[p] : at[p + 1]].view(np.uint64)
+            if side[p] == 0:
+                held.append((ids[p], classes[p], mine.copy()))
+                continue
+            if outside is None:
+                sizes = np.array([len(x) for _, _, x in held])
+                outside = np.array([i for i, _, _ in held]), np.array([c for _, c, _ in held]), np.concatenate([x for _, _, x in held]) if held else None, np.cumsum(sizes) - sizes, sizes
+            if not held:
+                continue
+            others, of, values, first, sizes = outside
+            may = (of != classes[p]) & (sizes >= THRESHOLD * len(mine) - 1e-9) & (sizes * THRESHOLD <= len(mine) + 1e-9)
             if not may.any():
                 continue
             same = mine[np.minimum(np.searchsorted(mine, values), len(mine) - 1)] == values
             shared = np.add.reduceat(same, first, dtype=np.int64)
-            for at in np.flatnonzero(may & (shared >= THRESHOLD * (sizes + len(mine) - shared) - 1e-9)):
-                found[int(ids[at]), cb.as_py()] = b.as_py()
+            for k in np.flatnonzero(may & (shared >= THRESHOLD * (sizes + len(mine) - shared) - 1e-9)):
+                found[int(others[k]), int(classes[p])] = int(ids[p])
         rows = [(a, b) for (a, _), b in found.items()]
         yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in (0, 1)], ["a", "b"])
     W.tidy()
@@ -202,26 +216,34 @@ def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
 
 
 def _across_classes(placed: DataFrame, texts: DataFrame) -> tuple[DataFrame, list[str]]:
-    """Similar pairs (a, b) of the same bucket, but of different classes; and tables to release."""
+    """Similar pairs (a, b) of the same bucket, but of different classes; and tables to release.
+
+    A bucket is a grid of cells: its members are dealt to s rows, those outside its largest class to
+    t columns, so that a cell holds about CELL elements a side, and each cell is one key of the
+    exchange. However large a bucket, its cells spread over the tasks."""
     by_class = placed.groupBy("bucket", "class").agg(F.count(F.lit(1)).alias("n"))
-    mixed = by_class.groupBy("bucket").agg(F.max(F.struct("n", "class")).alias("main"), F.count(F.lit(1)).alias("classes")).where("classes > 1").select("bucket", F.col("main.class").alias("main"))
+    mixed, mixed_path = materialise(by_class.groupBy("bucket").agg(F.max(F.struct("n", "class")).alias("main"), F.count(F.lit(1)).alias("classes")).where("classes > 1").select("bucket", F.col("main.class").alias("main")), "mixed")
     inside = placed.join(mixed, "bucket")
     sets, sets_path = materialise(texts.join(inside.select(F.col("id").alias("key")).distinct(), "key", "left_semi").select("key", "text").mapInArrow(_sets, "id long, n long, elements binary"), "sets")
-    members, path = materialise(inside.join(sets, "id").select("bucket", "id", "class", "main", "n", "elements"), "mixed")
-    outside = members.where("class <> main")
-    many = outside.groupBy("bucket").agg(F.ceil(F.sum("n") / BLOCK).alias("blocks"))
-    blocks = outside.join(many, "bucket").groupBy("bucket", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block")).agg(F.collect_list(F.struct("id", "class", "elements")).alias("m"))
-    blocks = blocks.select("bucket", F.xxhash64("bucket", "block").alias("number"), F.struct(F.col("m.id").alias("ids"), F.col("m.class").alias("classes"), F.col("m.elements").alias("sets")).alias("block"))
-    rows = members.select("bucket", "id", "class", "elements").join(blocks, "bucket").select("id", "class", "elements", "number", "block")
-    return rows.mapInArrow(_close, "a long, b long").distinct(), [path, sets_path]
+    members, path = materialise(inside.join(sets, "id").select("bucket", "id", "class", "main", "n", "elements"), "members")
+    cells = lambda size: F.greatest(F.ceil(F.sum(size) / CELL), F.lit(1)).cast("int")
+    grid, grid_path = materialise(members.groupBy("bucket").agg(cells("n").alias("rows"), cells(F.when(F.col("class") != F.col("main"), F.col("n"))).alias("columns")), "grid")
+    dealt = members.join(grid, "bucket")
+    own = lambda n: F.pmod(F.xxhash64("id"), F.col(n)).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    outside = dealt.where("class <> main").withColumn("t", own("columns")).withColumn("s", every("rows")).withColumn("side", F.lit(0))
+    members = dealt.withColumn("s", own("rows")).withColumn("t", every("columns")).withColumn("side", F.lit(1))
+    names = ["bucket", "s", "t", "side", "id", "class", "elements"]
+    rows = outside.select(names).unionByName(members.select(names)).repartition("bucket", "s", "t").sortWithinPartitions("bucket", "s", "t", "side")
+    return rows.mapInArrow(_close, "a long, b long").distinct(), [path, sets_path, mixed_path, grid_path]
 
 
 def near_copy_classes(docs: DataFrame, key: str = "doc_id", text: str = "text", bands: int = BANDS, rows: int = ROWS) -> DataFrame:
     """key, class_id (the least key of the class), one row a document; keys are integers."""
     spark = docs.sparkSession
-    own = docs.select(F.col(key).cast("long").alias("key"), F.col(text).alias("text")).where("key IS NOT NULL")
+    own = docs.select(F.col(key).cast("long").alias("key"), F.col(text).alias("text"))
     signed, _ = materialise(own.mapInArrow(_sign(bands, rows), "key long, digest binary, bands array<bigint>"), "signed")
-    first = signed.where("digest IS NOT NULL").groupBy("digest").agg(F.min("key").alias("id"))
+    first = signed.where("digest IS NOT NULL AND key IS NOT NULL").groupBy("digest").agg(F.min("key").alias("id"))
     texts, texts_path = materialise(signed.join(first.withColumnRenamed("digest", "_d"), (F.col("digest") == F.col("_d")) & (F.col("key") == F.col("id"))).select("digest", "id", "bands").dropDuplicates(["digest"]), "texts")
     buckets = texts.where("bands IS NOT NULL").select("id", F.explode("bands").alias("bucket"))
     least = buckets.groupBy("bucket").agg(F.min("id").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1").select("bucket", "leader")
@@ -244,13 +266,14 @@ def near_copy_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
 
 
 def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """docs with one document of each class, the one that names it; null keys stay."""
+    """docs with one document of each class, the one that names it; null keys stay, and of rows that
+    repeat a key, one of each text."""
     classes, _ = materialise(near_copy_classes(docs, key, text), "classes")
     kept = docs.join(classes.where(F.col(key) != F.col("class_id")).select(key), key, "left_anti").select(docs.columns)
     twice = classes.where(F.col(key) == F.col("class_id")).groupBy(key).count().where("count > 1").select(key)
     if not twice.limit(1).count():
         return kept
-    once = kept.join(twice, key, "left_semi").select(docs.columns).dropDuplicates([key])
+    once = kept.join(twice, key, "left_semi").select(docs.columns).dropDuplicates([key, text])
     return kept.join(twice, key, "left_anti").select(docs.columns).unionByName(once)
 
 
