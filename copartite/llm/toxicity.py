@@ -9,8 +9,9 @@ logistic curve fitted to the same labelled rows.
 
 Defined results: a null or empty text has no words and the score of a text without matches.
 Without labels of both kinds the lexicon is empty and the score is the share of label 1 (0 if none).
-Repeated rows are scored each; rows with the same key share a label in fitting, the largest. Extra
-columns are dropped.
+Repeated rows are scored each; rows with the same key share a label in fitting, the largest. Of
+copies among the labelled rows one is learned from. Of equal scores or evidence, patterns rank by
+their letters. Extra columns are dropped.
 """
 
 from __future__ import annotations
@@ -27,6 +28,10 @@ from copartite.llm.labelled import fold_of, labelled_rows
 from copartite.storage import materialise, release
 
 PREFIXES = range(3, 9)
+#: Letters of a whole-word pattern; longer words match by their beginnings.
+LONGEST = 40
+#: Copies among the labelled rows agree in all least pair fingerprints of one of so many bands.
+BANDS, ROWS = 3, 4
 #: Patterns that a task counts before it passes them on.
 HELD = 200_000
 
@@ -54,8 +59,8 @@ FOLDING = _folding()
 
 
 def fold(text: str | None) -> str:
-    """The folded text, a space at both ends."""
-    return f" {(text or '').lower().translate(FOLDING)} "
+    """The folded text: its words with one space between them and at both ends."""
+    return f" {' '.join((text or '').lower().translate(FOLDING).split())} "
 
 
 class Lexicon:
@@ -78,24 +83,24 @@ class Lexicon:
 
             self._automaton = ahocorasick.Automaton()
             for p, w in self.weights.items():
-                self._automaton.add_word(p, (len(p), w))
+                self._automaton.add_word(p, (len(p), float(w)))  # a float; exceptions have the int place of their second word
             for p in self.exceptions:
-                self._automaton.add_word(p, (len(p), None))
+                self._automaton.add_word(p, (len(p), p.index(" ", 1)))
             self._automaton.make_automaton()
         return self._automaton
 
     def matches(self, folded: str) -> dict[int, float]:
         """Weight of the longest match at each word's start, outside exceptions."""
         found: dict[int, tuple[int, float]] = {}
-        excused: list[tuple[int, int]] = []
+        excused: set[int] = set()
         if self.weights:
             for end, (n, w) in self.automaton.iter(folded):
                 s = end - n + 1
-                if w is None:
-                    excused.append((s, end))
+                if type(w) is int:
+                    excused.update((s, s + w))
                 elif n > found.get(s, (0, 0))[0]:
                     found[s] = (n, w)
-        return {s: w for s, (_, w) in found.items() if not any(a <= s < b for a, b in excused)}
+        return {s: w for s, (_, w) in sorted(found.items()) if s not in excused}
 
     def measure(self, text: str | None) -> tuple[int, float, int]:
         """Matches, their weight, words."""
@@ -116,9 +121,9 @@ def _features(hits, weight, words) -> np.ndarray:
 def _patterns(words: set[str]) -> set[str]:
     out = set()
     for w in words:
-        if 2 <= len(w) <= 40:
+        if 2 <= len(w) <= LONGEST:
             out.add(f" {w} ")
-            out.update(f" {w[:n]}" for n in PREFIXES if n <= len(w))
+        out.update(f" {w[:n]}" for n in PREFIXES if n <= len(w))
     return out
 
 
@@ -168,23 +173,38 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.1) -> np.ndarray:
 
 
 def _sketch(batches):
-    """text, y and two least word fingerprints, which near copies mostly share."""
+    """text, y and BANDS keys, each made of ROWS least fingerprints of pairs of words."""
     for batch in batches:
         for i, j in W.slices(batch.column(0)):
             part = batch.slice(i, j - i)
             w = W.Words(part.column(0), lower=True)
-            least = []
-            for salt in (1, 2):
-                h = np.append(W.mix(w.hash ^ np.uint64(salt)) >> np.uint64(1), np.uint64(0))
-                at = np.minimum(w.first[:-1], len(w))
-                least.append(np.where(w.counts > 0, np.minimum.reduceat(h, at), 0).astype(np.int64))
-            yield pa.RecordBatch.from_arrays([*part.columns, pa.array(least[0]), pa.array(least[1])], ["text", "y", "a", "b"])
+            nxt = np.append(w.hash[1:], np.uint64(0))[: len(w)]
+            nxt[w.room() == 1] = 0  # a text's last word stands alone
+            pair = W.mix(w.hash * np.uint64(0x9FB21C651E98DF25) + nxt)
+            at = np.minimum(w.first[:-1], len(w))
+            keys = np.empty((j - i, BANDS), np.uint64)
+            for band in range(BANDS):
+                key = np.full(j - i, np.uint64(band + 1))
+                for row in range(ROWS):
+                    h = np.append(W.mix(pair ^ np.uint64(band * ROWS + row + 1)), np.uint64(2**64 - 1))
+                    key = W.mix(key * np.uint64(0xD1B54A32D192ED03) + np.where(w.counts > 0, np.minimum.reduceat(h, at), np.uint64(0)))
+                keys[:, band] = key
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(j - i + 1) * BANDS, pa.int32()), pa.array(keys.view(np.int64).ravel()))
+            yield pa.RecordBatch.from_arrays([*part.columns, lists], ["text", "y", "bands"])
         W.tidy()
 
 
 def one_of_each(rows: DataFrame) -> DataFrame:
-    """rows (text, y) with about one of each group of copies, so that a group's words don't count as many."""
-    return rows.mapInArrow(_sketch, "text string, y int, a long, b long").dropDuplicates(["a", "b", "y"]).select("text", "y")
+    """rows (text, y) without those that are a copy of one with the same label and a smaller hash.
+
+    Copies agree in a whole band of least fingerprints: a pair of texts of similarity s in their
+    pairs of words does so with probability 1 - (1 - s**ROWS)**BANDS, 0.96 at 0.9 and 0.002 at 0.15.
+    The least row of a group always stays, so the result is the same however rows are dealt."""
+    marked = rows.mapInArrow(_sketch, "text string, y int, bands array<bigint>").withColumn("own", F.xxhash64("text"))
+    each = marked.select("own", "y", F.explode("bands").alias("band"))
+    least = each.groupBy("band", "y").agg(F.min("own").alias("least"))
+    copies = each.join(least, ["band", "y"]).where("own > least").select("own", "y").distinct()
+    return marked.join(copies, ["own", "y"], "left_anti").dropDuplicates(["own", "y"]).select("text", "y")
 
 
 def fit(rows: DataFrame, size: int = 3000, least_docs: int = 3, least_weight: float = 1.5, least_evidence: float = 20.0) -> Lexicon:
@@ -202,8 +222,9 @@ def fit(rows: DataFrame, size: int = 3000, least_docs: int = 3, least_weight: fl
     lexicon = learn(rows, size, least_docs, least_weight, least_evidence)
     if len({r["y"] for r in measured}) < 2:
         measured = measure(rows, lexicon, "y").collect()
-    x = _features(*zip(*((r["hits"], r["weight"], r["words"]) for r in measured), strict=True))
-    lexicon.curve = tuple(_logistic(x, np.array([float(r["y"]) for r in measured])))
+    measured = sorted((r["hits"], r["weight"], r["words"], float(r["y"])) for r in measured)
+    *columns, y = zip(*measured, strict=True)
+    lexicon.curve = tuple(_logistic(_features(*columns), np.array(y)))
     return lexicon
 
 
@@ -237,8 +258,7 @@ def learn(rows: DataFrame, size: int, least_docs: int, least_weight: float, leas
         counts = (Counter(), Counter())
         for batch in batches:
             for text, y in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                folded = " ".join(fold(text).split())
-                folded = f" {folded} "
+                folded = fold(text)
                 for s in shipped.value.matches(folded):
                     e = folded.index(" ", s + 1)
                     before, after = folded.rfind(" ", 0, s), folded.find(" ", e + 1)
