@@ -3,8 +3,9 @@
 The best segmentation maximises the sum of the scores in the vocabulary file. Text is consumed
 from left to right; only positions within the longest piece stay open. Whenever the back pointers
 of all open positions run through one boundary, the ids before it are final and leave the window.
-Between characters that no piece spans, every path meets, so what lies between two such places is
-a segment that is solved once and remembered (a bounded memory); this changes no result.
+Between characters that no piece spans, every path meets and the window is empty, so what the
+search commits from one such place to the next depends on the characters between alone: the ids
+of a segment are remembered (a bounded memory), which saves time and changes no result.
 
 A space is the piece character U+2581, one of which is put before a text; characters in no piece,
 and U+2581 itself, become byte pieces, so decoding gives back every text exactly. Of equal scores
@@ -19,10 +20,8 @@ from __future__ import annotations
 
 import hashlib
 import math
-import os
 import re
 from array import array
-from collections import deque
 
 import numpy as np
 import pyarrow as pa
@@ -35,11 +34,6 @@ UNKNOWN_PENALTY = 10.0
 REMEMBERED = 120_000
 
 
-def default_model() -> str:
-    """The public vocabulary on this machine, unless PIECE_MODEL names another."""
-    return os.environ.get("PIECE_MODEL", "/opt/tokenizers/piece_bpe_32k.model")
-
-
 class Vocabulary:
     """Pieces, scores and byte ids of a SentencePiece file; bounded by the file, so broadcast."""
 
@@ -81,93 +75,92 @@ class Vocabulary:
 
     def stream(self, chunks):
         """Ids of a text that comes in chunks, committed as soon as all open paths agree."""
-        window, base = "", 0  # the text from position base on
-        score, back, ids = deque([0.0]), deque([0]), deque([()])  # of positions base ...
-        at = 0
-
-        def settle(boundary: int) -> list[int]:
-            nonlocal window, base
-            out: list[tuple[int, ...]] = []
-            p = boundary
-            while p > base:
-                out.append(ids[p - base])
-                p = back[p - base]
-            for _ in range(boundary - base):
-                score.popleft(), back.popleft(), ids.popleft()
-            window, base = window[boundary - base :], boundary
-            return [i for x in reversed(out) for i in x]
-
-        def common(least: int) -> int:
-            p, open_ = at, set(range(least, at + 1))
-            while len(open_) > 1:
-                p = max(open_)
-                open_.discard(p)
-                open_.add(max(back[p - base], base) if p > base else base)
-            return open_.pop()
-
-        def extend(final: bool):
-            nonlocal at
-            while base + len(window) > at:
-                if not final and base + len(window) < at + self.longest:
-                    return
-                at += 1
-                best, source, made = -np.inf, at - 1, ()
-                for s in range(max(base, at - self.longest), at):
-                    piece = window[s - base : at - base]
-                    got = self.pieces.get(piece)
-                    if got is not None:
-                        new = score[s - base] + got[1]
-                        if new > best:
-                            best, source, made = new, s, (got[0],)
-                    elif at - s == 1:
-                        new = score[s - base] + self.unknown
-                        if new > best:
-                            best, source, made = new, s, tuple(self.bytes[b] for b in piece.encode())
-                score.append(best), back.append(source), ids.append(made)
-                if at % self.longest == 0:
-                    boundary = common(max(base, at - self.longest + 1))
-                    if boundary > base:
-                        yield from settle(boundary)
-
+        lattice = Lattice(self)
         for chunk in chunks:
-            window += chunk
-            yield from extend(False)
-        yield from extend(True)
-        yield from settle(at)
-
-    def solve(self, segment: str) -> list[int]:
-        """Ids of one segment; its end is a boundary on which all paths agree."""
-        n = len(segment)
-        if n > 4 * self.longest:
-            return list(self.stream([segment]))
-        trie, unknown = self.trie, self.unknown
-        score, back, ids = [0.0] + [-math.inf] * n, [0] * (n + 1), [-1] * (n + 1)
-        for s in range(n):
-            here = score[s]
-            node = trie.get(segment[s])
-            if node is None or 0 not in node:
-                if here + unknown > score[s + 1]:
-                    score[s + 1], back[s + 1], ids[s + 1] = here + unknown, s, -1
-            e = s
-            while node is not None:
-                e += 1
-                if 0 in node:
-                    new, i = node[0]
-                    new += here
-                    if new > score[e]:
-                        score[e], back[e], ids[e] = new, s, i
-                if e == n:
-                    break
-                node = node.get(segment[e])
+            yield from lattice.feed(chunk)
+        yield from lattice.feed("", final=True)
+
+
+class Lattice:
+    """The open window of a streaming Viterbi search.
+
+    Positions from the last agreed boundary on have their best score, the place it comes from and
+    the piece between. A position is expanded once the longest piece fits behind it, or the text has
+    ended. Where no piece reaches beyond the position after it, or else each time that the window
+    has grown by the longest piece, the paths of all open positions are followed back to where they
+    meet; what lies before is committed and forgotten.
+    """
+
+    def __init__(self, vocabulary: Vocabulary):
+        self.v = vocabulary
+        self.text, self.base, self.at = "", 0, 0  # characters, the boundary, the next position to expand
+        self.score, self.back, self.made = [0.0], [0], [-1]  # by position from the boundary on
+        self.commits, self.widest = 0, 0
+
+    def _path(self, to: int) -> list[int]:
+        """Ids from the boundary to a position."""
         out: list[int] = []
-        while n:
-            if ids[n] >= 0:
-                out.append(ids[n])
+        while to:
+            if self.made[to] >= 0:
+                out.append(self.made[to])
             else:
-                out += [self.bytes[b] for b in reversed(segment[n - 1].encode())]
-            n = back[n]
+                out += [self.v.bytes[b] for b in reversed(self.text[self.base + to - 1].encode())]
+            to = self.back[to]
+        self.commits += 1
         return out[::-1]
 
+    def _meeting(self, least: int) -> int:
+        """The last position on the paths of all open positions, which are `least` and beyond."""
+        open_ = {p for p in range(least, len(self.score)) if self.score[p] > -math.inf}
+        while len(open_) > 1:
+            p = max(open_)
+            open_.discard(p)
+            open_.add(self.back[p])
+        return open_.pop()
+
+    def feed(self, text: str, final: bool = False) -> list[int]:
+        """The ids that are final once this text has come."""
+        v = self.v
+        self.text, self.at, self.base = self.text[self.base :] + text, self.at - self.base, 0
+        every, trie, unknown, longest = self.text, v.trie, v.unknown, v.longest
+        end, size = len(every) - (0 if final else longest), len(every)
+        score, back, made, out = self.score, self.back, self.made, []
+        while self.at < end:
+            s = self.at - self.base
+            here, e, at = score[s], s, self.at
+            node = trie.get(every[at])
+            if node is None or 0 not in node:  # no piece of this one character
+                if len(score) == s + 1:
+                    score.append(-math.inf), back.append(s), made.append(-1)
+                if here + unknown > score[s + 1]:
+                    score[s + 1], back[s + 1], made[s + 1] = here + unknown, s, -1
+            while node is not None:
+                e, at = e + 1, at + 1
+                if len(score) == e:
+                    score.append(-math.inf), back.append(s), made.append(-1)
+                if 0 in node:
+                    value, i = node[0]
+                    if here + value > score[e]:
+                        score[e], back[e], made[e] = here + value, s, i
+                node = node.get(every[at]) if at < size else None
+            while score[-1] == -math.inf:
+                score.pop(), back.pop(), made.pop()
+            self.at += 1
+            s += 1
+            if len(score) == s + 1:
+                self.widest = max(self.widest, s)
+                out += self._path(s)
+                self.base = self.at
+                score, back, made = self.score, self.back, self.made = [0.0], [0], [-1]
+            elif s % longest == 0:
+                self.widest = max(self.widest, len(score) - 1)
+                m = self._meeting(s)
+                if m:
+                    out += self._path(m)
+                    self.base += m
+                    score, back, made = self.score, self.back, self.made = score[m:], [max(0, b - m) for b in back[m:]], made[m:]
+        return out
+
 
 class Coder:
     """Encodes and decodes texts with a bounded memory of solved segments."""
@@ -178,7 +171,7 @@ class Coder:
 
         class Memory(dict):
             def __missing__(self, segment):
-                ids = array("i", outer.v.solve(segment)).tobytes()
+                ids = array("i", outer.v.stream((segment,))).tobytes()
                 if len(self) < REMEMBERED and len(segment) <= 64:
                     self[segment] = ids
                 return ids
@@ -217,9 +210,9 @@ def _lists(arrays: list) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat, pa.int32()), mask=mask)
 
 
-def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str | None = None) -> DataFrame:
+def encode(docs: DataFrame, model: str, key: str = "doc_id", text: str = "text") -> DataFrame:
     """key, ids (array<int>)."""
-    vocabulary = docs.sparkSession.sparkContext.broadcast(Vocabulary.load(model or default_model()))
+    vocabulary = docs.sparkSession.sparkContext.broadcast(Vocabulary.load(model))
 
     def run(batches):
         coder = Coder(vocabulary.value)
@@ -232,9 +225,9 @@ def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str
     return docs.select(F.col(key).alias("key"), F.col(text).alias("text")).mapInArrow(run, f"key {kind}, ids array<int>").withColumnRenamed("key", key)
 
 
-def decode(encoded: DataFrame, key: str = "doc_id", ids: str = "ids", model: str | None = None) -> DataFrame:
+def decode(encoded: DataFrame, model: str, key: str = "doc_id", ids: str = "ids") -> DataFrame:
     """key, text."""
-    vocabulary = encoded.sparkSession.sparkContext.broadcast(Vocabulary.load(model or default_model()))
+    vocabulary = encoded.sparkSession.sparkContext.broadcast(Vocabulary.load(model))
 
     def run(batches):
         coder = Coder(vocabulary.value)
@@ -247,9 +240,9 @@ def decode(encoded: DataFrame, key: str = "doc_id", ids: str = "ids", model: str
     return encoded.select(F.col(key).alias("key"), F.col(ids).alias("ids")).mapInArrow(run, f"key {kind}, text string").withColumnRenamed("key", key)
 
 
-def encode_checked(docs: DataFrame, key: str = "doc_id", text: str = "text", model: str | None = None) -> DataFrame:
+def encode_checked(docs: DataFrame, model: str, key: str = "doc_id", text: str = "text") -> DataFrame:
     """key, n_tokens, ids, decoded_sha256 (of the text decoded from ids), round_trip; in one pass."""
-    vocabulary = docs.sparkSession.sparkContext.broadcast(Vocabulary.load(model or default_model()))
+    vocabulary = docs.sparkSession.sparkContext.broadcast(Vocabulary.load(model))
 
     def run(batches):
         coder = Coder(vocabulary.value)
@@ -273,7 +266,3 @@ def encode_checked(docs: DataFrame, key: str = "doc_id", text: str = "text", mod
 
     kind = docs.schema[key].dataType.simpleString()
     return docs.select(F.col(key).alias("key"), F.col(text).alias("text")).mapInArrow(run, f"key {kind}, n_tokens long, ids array<int>, decoded_sha256 string, round_trip boolean").withColumnRenamed("key", key)
-
-
-def op4_pieces(spark, sf_dir):
-    return encode_checked(spark.read.parquet(f"{sf_dir}/documents.parquet"))
