@@ -5,7 +5,8 @@ distinct fingerprints only: sorted, cut into hash slices, delta-coded and compre
 fingerprint that fills the corpus reaches its slice once a chunk, not once an occurrence. A slice
 is answered by one task, in the order asked, and the answers go back to the chunk, which derives
 the same order from its texts again. Slices are as many as shuffle partitions and chunks follow
-the input, so tasks keep their size as data grows; no row is a text, and no key can be hot.
+the input, so tasks keep their size as data grows; no row is a text, and no key can be hot. A
+chunk grows with the number of slices, so that a message between the two stays worth its row.
 """
 
 from __future__ import annotations
@@ -24,7 +25,8 @@ from copartite.storage import materialise
 
 SCHEMA = "chunk long, slice int, payload binary"
 STORE = -1
-CHUNK_BYTES = 4 << 20
+#: Bytes of text of a chunk: at least, and for each slice.
+CHUNK_BYTES, BYTES_A_SLICE = 4 << 20, 2 << 10
 
 
 def squeeze(a: np.ndarray) -> tuple[int, bytes]:
@@ -52,8 +54,9 @@ def expand_sorted(packed: tuple[int, bytes]) -> np.ndarray:
     return np.cumsum(expand(packed))
 
 
-def pack(docs: DataFrame, chunk_bytes: int = CHUNK_BYTES) -> tuple[DataFrame, str]:
+def pack(docs: DataFrame, chunk_bytes: int | None = None) -> tuple[DataFrame, str]:
     """The chunk table and its path: each payload is an Arrow batch, compressed. The second column is the text."""
+    chunk_bytes = chunk_bytes or max(CHUNK_BYTES, BYTES_A_SLICE * slices_of(docs.sparkSession))
 
     def run(batches):
         task = TaskContext.get().partitionId()

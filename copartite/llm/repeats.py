@@ -7,12 +7,14 @@ Anchors are extended: of the full windows around each, those that occur in a doc
 smaller key make up, where they touch, the maximal repeats. A window of `window` words holds a
 whole block wherever it begins, so none is missed.
 
-Anchors are compared by 48 bits, which may only add work; full windows by 64 bits. Windows are
-judged on the input, not on what is left of it.
+Anchors are compared by 48 bits, which may only add work; full windows by two independent 64-bit
+fingerprints, so that among 10**13 windows a false repeat has a chance of about 10**-12. Windows
+are judged on the input, not on what is left of it.
 
 Defined results: a null text has no words; repeated rows of one key are no repeat of each other,
-as neither key is smaller; keys must be integers and a null key is dropped. Extra columns are
-dropped.
+as neither key is smaller; keys must be integers; a row without a key keeps its text, and no other
+row repeats it, as it has no place in the order. Extra columns are dropped or, if asked for,
+carried in a struct, so that their names never clash.
 """
 
 from __future__ import annotations
@@ -23,7 +25,7 @@ from itertools import compress
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, functions as F, types as T
 
 from copartite.llm import chunks as C, words as W
 from copartite.storage import materialise, release
@@ -71,7 +73,7 @@ class _Chunk:
         return found
 
     def extend(self, answers: dict[int, bytes]):
-        """Starts of full windows around anchors, the distinct windows, and each one's least key."""
+        """Starts of full windows around anchors, the distinct windows (both fingerprints), each one's place and least key."""
         hit = np.zeros(len(self.words) + 1, np.int64)
         hit[self.at[self.anchors(answers)[self.place]] + 1] = 1
         before = np.cumsum(hit)
@@ -80,23 +82,28 @@ class _Chunk:
         reach = self.window - self.block + 1
         near = before[np.minimum(start + reach, len(self.words))] > before[start]
         start = start[near & (self.room[: len(g)] >= self.window)]
-        distinct, place = np.unique(g[start], return_inverse=True)
-        least = np.full(len(distinct), np.iinfo(np.int64).max)
+        one, two = g[start], W.grams(W.mix(self.words.hash), self.window, W.SECOND)[start]
+        order = np.lexsort((two, one))
+        new = np.ones(len(start), bool)
+        new[1:] = (one[order][1:] != one[order][:-1]) | (two[order][1:] != two[order][:-1])
+        place = np.empty(len(start), np.int64)
+        place[order] = np.cumsum(new) - 1
+        least = np.full(int(new.sum()), np.iinfo(np.int64).max)
         np.minimum.at(least, place, self.keys[self.doc[start]])
-        return start, distinct, place, least
+        return start, one[order][new], two[order][new], place, least
 
     def second_questions(self, answers):
-        _, distinct, _, least = self.extend(answers)
+        _, distinct, second, _, least = self.extend(answers)
         cut = C.cuts(distinct, self.n_slices, 64)
         for s, (a, b) in enumerate(zip(cut[:-1], cut[1:], strict=True)):
             if b > a:
                 own = least[a:b]
                 base = int(own.min())
-                yield self.n_slices + s, pickle.dumps((C.squeeze_sorted(distinct[a:b]), base, C.squeeze((own - base).astype(np.uint64))))
+                yield self.n_slices + s, pickle.dumps((C.squeeze_sorted(distinct[a:b]), second[a:b].tobytes(), base, C.squeeze((own - base).astype(np.uint64))))
 
     def removed(self, answers) -> np.ndarray:
         """Of each word: a passage that an earlier document has covers it."""
-        start, distinct, place, least = self.extend(answers)
+        start, distinct, _, place, least = self.extend(answers)
         earlier = np.zeros(len(distinct), bool)
         cut = C.cuts(distinct, self.n_slices, 64)
         for s, (a, b) in enumerate(zip(cut[:-1], cut[1:], strict=True)):
@@ -123,12 +130,17 @@ def _shared(chunks: list[int], asked: list) -> list[bytes]:
 
 def _earlier(chunks: list[int], asked: list) -> list[bytes]:
     """Windows of which another chunk has a smaller key."""
-    h = [C.expand_sorted(a) for a, _, _ in asked]
-    key = np.concatenate([C.expand(k).astype(np.int64) + base for _, base, k in asked])
-    every, place = np.unique(np.concatenate(h), return_inverse=True)
-    least = np.full(len(every), np.iinfo(np.int64).max)
-    np.minimum.at(least, place, key)
-    return [C.bits(x) for x in np.split(key > least[place], np.cumsum([len(x) for x in h])[:-1])]
+    h = [C.expand_sorted(a) for a, _, _, _ in asked]
+    window = np.empty(sum(map(len, h)), [("one", np.uint64), ("two", np.uint64)])
+    window["one"], window["two"] = np.concatenate(h), np.frombuffer(b"".join(x for _, x, _, _ in asked), np.uint64)
+    key = np.concatenate([C.expand(k).astype(np.int64) + base for _, _, base, k in asked])
+    order = np.lexsort((window["two"], window["one"]))
+    window, new = window[order], np.ones(len(order), bool)
+    new[1:] = window[1:] != window[:-1]
+    least = np.minimum.reduceat(key[order], np.flatnonzero(new)) if len(order) else key
+    later = np.empty(len(order), bool)
+    later[order] = key[order] > least[np.cumsum(new) - 1]
+    return [C.bits(x) for x in np.split(later, np.cumsum([len(x) for x in h])[:-1])]
 
 
 def _cut(text: str, raw: bytes, starts: np.ndarray, gone: np.ndarray) -> str:
@@ -144,13 +156,30 @@ def _cut(text: str, raw: bytes, starts: np.ndarray, gone: np.ndarray) -> str:
     return b"".join([*out, raw[last:]]).decode()
 
 
-def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", window: int = WINDOW, with_text: bool = True, carry: tuple[str, ...] = (), chunk_bytes: int = C.CHUNK_BYTES) -> DataFrame:
-    """key, carried columns, text (what is left, if asked for), n_words, n_removed, spans (first word and length of
-    each removed run), kept_sha256 (of the kept words, joined by a space)."""
+def _measured(c: pa.Table, words: W.Words, gone: np.ndarray, with_text: bool) -> list:
+    """Columns of the result: the text left (if asked for), n_words, n_removed, spans, kept_sha256."""
+    texts, spans, hashes, left = c.column("text").to_pylist(), [], [], []
+    for d, t in enumerate(texts):
+        a, b = words.first[d], words.first[d + 1]
+        own, raw = gone[a:b], (t or "").encode()
+        change = np.flatnonzero(np.diff(np.concatenate(([0], own, [0])).astype(np.int8)))
+        spans.append([[int(x), int(y - x)] for x, y in zip(change[0::2], change[1::2], strict=True)])
+        hashes.append(hashlib.sha256(b" ".join(compress(raw.split(), ~own) if len(change) else raw.split())).hexdigest())
+        if with_text:
+            left.append(None if t is None else _cut(t, raw, words.starts[a:b] - words.offsets[d], own))
+    total = np.concatenate(([0], np.cumsum(gone)))
+    removed = total[words.first[1:]] - total[words.first[:-1]]
+    return [*[pa.array(left, pa.string())] * with_text, pa.array(words.counts, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.list_(pa.list_(pa.int32()))), pa.array(hashes, pa.string())]
+
+
+def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", window: int = WINDOW, with_text: bool = True, carry: tuple[str, ...] = (), chunk_bytes: int | None = None) -> DataFrame:
+    """key, carried (a struct of the columns to carry, if any), text (what is left, if asked for), n_words, n_removed,
+    spans (first word and length of each removed run), kept_sha256 (of the kept words, joined by a space)."""
     spark = docs.sparkSession
     n = C.slices_of(spark)
-    own = docs.where(F.col(key).isNotNull()).select(F.col(key).cast("long").alias("key"), F.col(text).alias("text"), *([F.struct(*[F.col(f"`{c}`") for c in carry]).alias("carried")] if carry else []))
-    store, _ = C.pack(own, chunk_bytes)
+    own = docs.select(F.col(key).cast("long").alias("key"), F.col(text).alias("text"), *([F.struct(*[F.col(f"`{c}`") for c in carry]).alias("carried")] if carry else []))
+    ordered, without = own.where("key IS NOT NULL"), own.where("key IS NULL")
+    store, _ = C.pack(ordered, chunk_bytes)
     first = C.by_chunk(store, lambda chunk, table, _: C._rows((chunk, s, p) for s, p in _Chunk(table, window, n).questions()), C.SCHEMA, alone=True)
     anchors, _ = materialise(C.answer(first, _shared), "anchors")
     release(spark)
@@ -161,25 +190,20 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", win
 
     def finish(chunk: int, table: pa.Table, answers: dict[int, bytes]) -> pa.Table:
         c = _Chunk(table, window, n)
-        gone, w = c.removed(answers), c.words
-        texts, spans, hashes, left = c.text.to_pylist(), [], [], []
-        for d, t in enumerate(texts):
-            a, b = w.first[d], w.first[d + 1]
-            own, raw = gone[a:b], (t or "").encode()
-            change = np.flatnonzero(np.diff(np.concatenate(([0], own, [0])).astype(np.int8)))
-            spans.append([[int(x), int(y - x)] for x, y in zip(change[0::2], change[1::2], strict=True)])
-            hashes.append(hashlib.sha256(b" ".join(compress(raw.split(), ~own) if len(change) else raw.split())).hexdigest())
-            if with_text:
-                left.append(None if t is None else _cut(t, raw, w.starts[a:b] - w.offsets[d], own))
-        total = np.concatenate(([0], np.cumsum(gone)))
-        removed = total[w.first[1:]] - total[w.first[:-1]]
-        columns = [table.column("key"), *([table.column("carried")] if carry else []), *[pa.array(left, pa.string())] * with_text, pa.array(w.counts, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.list_(pa.list_(pa.int32()))), pa.array(hashes, pa.string())]
-        return pa.table(columns, names)
-
-    schema = "key long, " + f"carried {own.schema['carried'].dataType.simpleString()}, " * bool(carry) if carry else "key long, "
-    schema += "text string, " * with_text + "n_words long, n_removed long, spans array<array<int>>, kept_sha256 string"
-    out = C.by_chunk(store.unionByName(anchors).unionByName(earlier), finish, schema)
-    return out.select(F.col("key").cast(docs.schema[key].dataType).alias(key), *[F.col(f"carried.`{c}`").alias(c) for c in carry], *[F.col("text").alias(text)] * with_text, "n_words", "n_removed", "spans", "kept_sha256")
+        return pa.table([table.column("key"), *([table.column("carried")] if carry else []), *_measured(table, c.words, c.removed(answers), with_text)], names)
+
+    def untouched(batches):
+        for batch in batches:
+            for i, j in W.slices(batch.column("text")):
+                table = pa.Table.from_batches([batch.slice(i, j - i)])
+                w = W.Words(table.column("text"))
+                yield from pa.table([table.column("key"), *([table.column("carried")] if carry else []), *_measured(table, w, np.zeros(len(w), bool), with_text)], names).to_batches()
+        W.tidy()
+
+    made = "text string, " * with_text + "n_words long, n_removed long, spans array<array<int>>, kept_sha256 string"
+    schema = T.StructType([T.StructField("key", T.LongType()), *([T.StructField("carried", own.schema["carried"].dataType, own.schema["carried"].nullable)] if carry else []), *T.StructType.fromDDL(made).fields])
+    out = C.by_chunk(store.unionByName(anchors).unionByName(earlier), finish, schema).unionByName(without.mapInArrow(untouched, schema))
+    return out.select(F.col("key").cast(docs.schema[key].dataType).alias(key), *["carried"] * bool(carry), *[F.col("text").alias(text)] * with_text, "n_words", "n_removed", "spans", "kept_sha256")
 
 
 def op6_repeats(spark, sf_dir):

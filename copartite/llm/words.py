@@ -18,6 +18,7 @@ import pyarrow.compute as pc
 PIECE = 1 << 18
 _MUL = np.uint64(0x9E3779B97F4A7C15)  # odd, so invertible modulo 2**64
 _GRAM = np.uint64(0xD6E8FEB86659FD93)
+SECOND = np.uint64(0xA24BAED4963EE407)
 
 #: Word bytes: all but tab, line feed, vertical tab, form feed, carriage return, space.
 NOT_SPACE = np.ones(256, dtype=bool)
@@ -143,11 +144,11 @@ def fingerprints(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, lower:
     return out
 
 
-def grams(h: np.ndarray, n: int) -> np.ndarray:
-    """Fingerprints of n consecutive values from each position (len - n + 1, if any)."""
+def grams(h: np.ndarray, n: int, base: np.uint64 = _GRAM) -> np.ndarray:
+    """Fingerprints of n consecutive values from each position (len - n + 1, if any); other odd bases give independent ones."""
     if len(h) < n:
         return np.zeros(0, np.uint64)
-    done, out, power, size, factor = 0, None, h, 1, _GRAM
+    done, out, power, size, factor = 0, None, h, 1, base
     with np.errstate(over="ignore"):
         lead = np.uint64(1)
         while True:
