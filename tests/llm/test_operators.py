@@ -151,7 +151,7 @@ def test_rotation_by_brute_force(spark):
 
 @pytest.fixture(scope="module")
 def coder():
-    return pieces.Coder(pieces.Vocabulary.load(pieces.default_model()))
+    return pieces.Coder(pieces.Vocabulary.load(queries.piece_model()))
 
 
 def every_segmentation(v, text):
@@ -168,7 +168,7 @@ def test_viterbi_by_brute_force(coder):
     v = coder.v
     for text in ("▁the▁cat", "thing", "▁é😀a", "aaaa", "▁▁▁x", "\n▁then"):
         best = max(s for s, _ in every_segmentation(v, text))
-        for ids in (list(v.stream([text])), list(v.stream(text)), [int(i) for s in v.segments.findall(text) for i in v.solve(s)]):
+        for ids in (list(v.stream([text])), list(v.stream(text)), [i for s in v.segments.findall(text) for i in v.stream([s])]):
             total = {i: s for i, s in v.pieces.values()}
             unknown = sum(i not in total for i in ids)
             if not unknown:
@@ -189,22 +189,40 @@ def test_streaming_equals_remembered_segments_and_round_trips(coder, medium):
 
 
 def test_streaming_commits_within_a_bounded_window(coder):
-    def chunks():
-        for _ in range(300):
-            yield "▁the▁quick▁brown▁fox" * 5
-
-    got = 0
-    for got, _ in enumerate(coder.v.stream(chunks()), 1):  # noqa: B007
-        pass
-    assert got == len(list(coder.v.stream(["▁the▁quick▁brown▁fox" * 1500])))
+    lattice, whole, ids = pieces.Lattice(coder.v), "▁the▁quick▁brown▁fox" * 1500, []
+    for at in range(0, len(whole), 100):
+        ids += lattice.feed(whole[at : at + 100])
+        assert len(lattice.text) <= 100 + 2 * coder.v.longest
+    ids += lattice.feed("", final=True)
+    assert ids == list(coder.v.stream([whole])) and lattice.commits >= 6000 and lattice.widest <= coder.v.longest
+
+
+def test_streaming_windows_without_agreed_places():
+    """A text in which a piece spans each boundary: commits come from back pointers that meet."""
+    own = {"a": (0, -1.0), "b": (1, -1.5), "ab": (2, -1.2), "ba": (3, -2.1), "aba": (4, -2.6), "bb": (5, -2.9)}
+    v = pieces.Vocabulary(own, [6] * 256, [p.encode() for p in own] + [b"?"])
+    draw = random.Random(5)
+    text = "".join(draw.choice("ab") for _ in range(4000))
+    lattice = pieces.Lattice(v)
+    ids = [i for c in text for i in lattice.feed(c)] + lattice.feed("", final=True)
+    assert "".join(list(own)[i] for i in ids) == text and lattice.commits > 100 and lattice.widest < 60
+    for k in range(0, 600, 12):
+        best = max(every_segmentation(v, text[k : k + 12]))[0]
+        assert math.isclose(sum(s for i in v.stream([text[k : k + 12]]) for j, s in own.values() if i == j), best)
+
+
+def test_ties_take_the_longer_last_piece():
+    own = {"a": (0, -1.0), "aa": (1, -2.0), "aaa": (2, -3.0)}
+    v = pieces.Vocabulary(own, [3] * 256, [p.encode() for p in own] + [b"?"])
+    assert list(v.stream(["aa"])) == [1] and list(v.stream(["aaa"])) == [2] and list(v.stream("aaaa")) == list(v.stream(["aaaa"])) == [0, 2]
 
 
 def test_encode_and_decode_tables(spark):
     texts = ["the cat", None, "", "Ünï\ncode 😀"]
     docs = documents(spark, texts)
-    back = {r["doc_id"]: r["text"] for r in pieces.decode(pieces.encode(docs)).collect()}
+    back = {r["doc_id"]: r["text"] for r in pieces.decode(pieces.encode(docs, queries.piece_model()), queries.piece_model()).collect()}
     assert back == dict(enumerate(texts))
-    rows = {r["doc_id"]: r for r in pieces.encode_checked(docs).collect()}
+    rows = {r["doc_id"]: r for r in pieces.encode_checked(docs, queries.piece_model()).collect()}
     assert all(r["round_trip"] for r in rows.values()) and rows[1]["ids"] is None and rows[2]["n_tokens"] == 0
 
 
@@ -258,6 +276,40 @@ def test_near_copies_by_brute_force(spark):
     assert near_copies.near_copy_classes(documents(spark, [])).count() == 0
 
 
+def test_a_hot_bucket_is_dealt_to_cells(spark, monkeypatch):
+    """Two groups that start alike share buckets; cells of a few texts give the classes of all pairs."""
+    monkeypatch.setattr(near_copies, "CELL", 300)
+    base = prose(7, 120, "abcdefghijkl", 7)
+    texts = [edited(base, k % 9, 1000 + k) for k in range(80)]
+    docs = documents(spark, texts)
+    got = {r["doc_id"]: r["class_id"] for r in near_copies.near_copy_classes(docs, bands=40, rows=2).collect()}
+    assert got == brute_classes(texts)
+
+
+@pytest.mark.parametrize("order", [(0, 1), (1, 0)])
+def test_a_link_survives_a_pair_just_below_the_threshold(order):
+    """One member of the other class at 0.85, one at 0.7997: the true pair is passed on in either order."""
+    import pyarrow as pa
+
+    a = np.arange(1, 1001, dtype=np.uint64)
+    true = np.concatenate((a[:919], np.arange(5000, 5081, dtype=np.uint64)))  # 919 / 1081
+    decoy = np.concatenate((a[:889], np.arange(6000, 6112, dtype=np.uint64)))  # 889 / 1112 = 0.7995
+    rows = [(1, 0, 0, 0, 9, 9, a), *[((1, 0, 0, 1, 1, 1, true), (1, 0, 0, 1, 2, 1, decoy))[i] for i in order]]
+    kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64()]
+    batch = pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], k) for c, k in enumerate(kinds)] + [pa.array([np.sort(r[6]).tobytes() for r in rows], pa.binary())], ["bucket", "s", "t", "side", "id", "class", "elements"])
+    for split in ([batch], [batch.slice(i, 1) for i in range(3)]):
+        assert [p for b in near_copies._close(split) for p in zip(*b.to_pydict().values(), strict=True)] == [(9, 1)]
+
+
+def test_near_copies_of_rows_without_a_key(spark):
+    rows = [(1, "a b c d e f"), (None, "a b c d e f"), (None, "other"), (2, None), (3, "a b c d e f"), (3, "unlike it")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted((str(r["doc_id"]), str(r["class_id"])) for r in near_copies.near_copy_classes(docs.where("doc_id IS NULL OR doc_id < 3")).collect())
+    assert got == [("1", "1"), ("2", "2"), ("None", "1"), ("None", "None")]
+    kept = sorted((str(r["doc_id"]), str(r["text"])) for r in near_copies.keep_one(docs.where("doc_id = 3").unionByName(docs.where("doc_id = 3"))).collect())
+    assert kept == [("3", "a b c d e f"), ("3", "unlike it")]
+
+
 def test_signatures_estimate_weighted_similarity():
     import pyarrow as pa
 
@@ -286,6 +338,14 @@ def brute_repeats(texts, n=50):
     return out
 
 
+def test_repeats_carry_any_column_and_keep_rows_without_a_key(spark):
+    passage = prose(9, 60)
+    rows = [(1, passage, 7, "a"), (None, passage, 8, "b"), (2, "x " + passage, 9, "c"), (None, None, 10, "d")]
+    docs = spark.createDataFrame(rows, T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), T.StructField("n_words", T.IntegerType(), False), T.StructField("spans", T.StringType(), False)]))
+    got = sorted((r["carried"]["n_words"], r["doc_id"], r["n_words"], r["n_removed"], r["carried"]["spans"], r["text"]) for r in repeats.remove_repeats(docs, carry=("n_words", "spans")).collect())
+    assert got == [(7, 1, 60, 0, "a", passage), (8, None, 60, 0, "b", passage), (9, 2, 61, 60, "c", "x "), (10, None, 0, 0, "d", None)]
+
+
 @pytest.mark.parametrize("chunk_bytes", [700, 8 << 20])
 def test_repeats_by_brute_force(spark, chunk_bytes):
     passage = prose(9, 70)
@@ -294,7 +354,7 @@ def test_repeats_by_brute_force(spark, chunk_bytes):
     rows = {r["doc_id"]: r for r in got.collect()}
     assert [(rows[i]["n_words"], rows[i]["n_removed"], rows[i]["kept_sha256"]) for i in range(len(texts))] == brute_repeats(texts)
     for i, r in rows.items():
-        assert sum(n for _, n in r["spans"]) == r["n_removed"] and r["Key"] == "k"
+        assert sum(n for _, n in r["spans"]) == r["n_removed"] and r["carried"]["Key"] == "k"
         assert r["text"] == texts[i] if not r["n_removed"] else hashlib.sha256(" ".join(words(r["text"])).encode()).hexdigest() == r["kept_sha256"]
     twice = documents(spark, texts).unionByName(documents(spark, texts))
     assert repeats.remove_repeats(twice).agg(F.sum("n_removed")).first()[0] == 2 * sum(n for _, n, _ in brute_repeats(texts))
@@ -309,7 +369,7 @@ def labels_for(spark, marks, column):
 
 
 def test_toxicity_folds_excuses_and_generalises(spark):
-    assert toxicity.fold("1D10T ѕсum\n") == " idiot scum  "
+    assert toxicity.fold("1D10T,  ѕсum\n") == " idiot scum "
     assert toxicity.fold(None) == "  "
     clean = [prose(i, 80, "mnopqrstuv", 6) for i in range(400)]
     texts, marks = [], {}
@@ -336,6 +396,40 @@ def test_toxicity_folds_excuses_and_generalises(spark):
     assert nothing.weights == {} and toxicity.measure(docs.limit(0), lexicon, "doc_id").count() == 0
 
 
+def test_matches_by_a_naive_matcher():
+    draw = random.Random(3)
+    vocabulary = ["".join(draw.choice("ab") for _ in range(draw.randint(1, 6))) for _ in range(40)] + ["c" * 50]
+    weights = {f" {w}{end}": round(draw.uniform(1, 4), 3) for w in vocabulary[::2] for end in ("", " ")[: draw.randint(1, 2)] if len(w) > 1}
+    exceptions = {f" {draw.choice(vocabulary)} {draw.choice(vocabulary)} " for _ in range(60)}
+    lexicon = toxicity.Lexicon(weights, exceptions, (0.0,) * 4)
+    for k in range(200):
+        text = "".join(draw.choice(vocabulary) + draw.choice([" ", ", ", "\n", " - ", "  "]) for _ in range(draw.randint(0, 60)))
+        folded = toxicity.fold(text)
+        own = folded.split()
+        starts = [i for i, c in enumerate(folded[:-1]) if c == " " and folded[i + 1] != " "]
+        excused = {i for i, (a, b) in enumerate(zip(own, own[1:], strict=False)) for i in (i, i + 1) if f" {a} {b} " in exceptions}
+        expected = {}
+        for i, (s, _) in enumerate(zip(starts, own, strict=True)):
+            fit = [p for p in weights if folded.startswith(p, s)]
+            if fit and i not in excused:
+                expected[s] = weights[max(fit, key=len)]
+        assert lexicon.matches(folded) == expected, k
+
+
+def test_exceptions_hold_across_punctuation():
+    lexicon = toxicity.Lexicon({" kill": 3.0}, {" kill time "}, (0.0,) * 4)
+    assert [lexicon.measure(t)[0] for t in ("kill time", "kill, time", "KILL\n time", "kill  time", "kill times", "time kill")] == [0, 0, 0, 0, 1, 1]
+
+
+def test_learning_does_not_depend_on_how_rows_are_dealt(spark, small):
+    docs, marks = spark.read.parquet(f"{small}/documents.parquet"), spark.read.parquet(f"{small}/labels.parquet")
+    made = [toxicity.fit_on_labels(d, marks) for d in (docs.coalesce(1), docs.unionByName(docs).repartition(7, "text"))]
+    assert made[0].weights == made[1].weights and made[0].exceptions == made[1].exceptions and made[0].curve == made[1].curve
+    same = spark.createDataFrame([("x y z " * 30, 1), ("x y z " * 30, 1), ("x y z " * 30, 0), (None, 1), (None, 1), ("", 1), ("q", 0), ("r s", 0)], "text string, y int")
+    kept = Counter(((r["text"] or "")[:5], r["y"]) for r in toxicity.one_of_each(same).collect())
+    assert kept == Counter([("", 1), ("q", 0), ("r s", 0), ("x y z", 0), ("x y z", 1)])
+
+
 @pytest.mark.parametrize(("name", "column", "least"), [("op7_toxicity", "toxic", 0.9), ("op9_quality", "quality", 0.93)])
 def test_held_out_accuracy(spark, medium, name, column, least):
     found = queries.QUERIES[name](spark, medium).join(spark.read.parquet(f"{medium}/labels.parquet"), "doc_id").where("held_out")
@@ -405,37 +499,97 @@ def test_features_of_odd_texts(spark):
 # 10
 
 
-@pytest.mark.parametrize("chunk_bytes", [500, 8 << 20])
-def test_language_model_by_brute_force(spark, chunk_bytes):
-    texts = [prose(i, 40, "abc", 2) for i in range(60)] + [None, "", "UNSEEN Words only", prose(3, 40, "abc", 2)]
-    docs = documents(spark, texts).repartition(3)
-    rows = {r["doc_id"]: r for r in language_model.score(docs, fold_of("doc_id", 7) != 2, chunk_bytes=chunk_bytes).collect()}
+def lm_tokens(texts):
     lower = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
-    tokens = {i: [*words((t or "").translate(lower)), "END"] for i, t in enumerate(texts)}
+    return {i: [*words((t or "").translate(lower)), "END"] for i, t in enumerate(texts)}
+
+
+def lm_counts(tokens, order):
+    """Counts of the n-grams of each order, and of their contexts; a text starts with as many marks as an n-gram needs."""
+    grams = [Counter() for _ in range(order + 1)]
+    contexts = [Counter() for _ in range(order + 1)]
+    for t in tokens:
+        for k in range(1, order + 1):
+            padded = ["BEGIN"] * (k - 1) + t
+            for i in range(len(t)):
+                grams[k][tuple(padded[i : i + k])] += 1
+                contexts[k][tuple(padded[i : i + k - 1])] += 1
+    return grams, contexts
+
+
+def lm_mixtures(t, i, grams, contexts, weights, order):
+    """The estimates of token i of a text by each order's mixture, from the lowest on; and of each order alone, with its context's count."""
+    n, v = sum(grams[1].values()), len(grams[1])
+    mixed = [weights[0][0] * grams[1][t[i],] / n + (1 - weights[0][0]) / (v + 1) if n else 1.0]
+    own = [(grams[1][t[i],] / n if n else 0.0, n)]
+    for k in range(2, order + 1):
+        padded = (["BEGIN"] * (k - 1) + t)[i : i + k]
+        context = contexts[k][tuple(padded[:-1])]
+        own.append((grams[k][tuple(padded)] / context if context else 0.0, context))
+        w = weights[k - 1][min(len(weights[k - 1]) - 1, context.bit_length())] if context and k <= len(weights) else 0.0
+        mixed.append(w * own[-1][0] + (1 - w) * mixed[-1])
+    return mixed, own
+
+
+@pytest.mark.parametrize(("chunk_bytes", "order"), [(500, 3), (8 << 20, 3), (8 << 20, 2), (500, 1)])
+def test_language_model_by_brute_force(spark, chunk_bytes, order):
+    texts = [prose(i, 40, "abc", 2) for i in range(60)] + [None, "", "UNSEEN Words only", prose(3, 40, "abc", 2), prose(3, 40, "abc", 2)]
+    docs = documents(spark, texts).repartition(3)
+    draw = np.random.default_rng(1)
+    model = language_model.Model(order)
+    model.weights = given = [draw.uniform(0.1, 0.9, language_model.BUCKETS) for _ in range(order)]
+    rows = {r["doc_id"]: r for r in language_model.score(docs, fold_of("doc_id", 7) != 2, order=order, chunk_bytes=chunk_bytes, model=model).collect()}
+    tokens = lm_tokens(texts)
     train = [i for i in tokens if zlib.crc32(str(i).encode()) % 7 != 2]
-    count = Counter(x for i in train for x in tokens[i])
-    n, v = sum(count.values()), len(count)
+    grams, contexts = lm_counts([tokens[i] for i in train], order)
+    n, v = sum(grams[1].values()), len(grams[1])
     for i, t in tokens.items():
-        assert (rows[i]["n_tokens"], rows[i]["n_known"], rows[i]["train_tokens"]) == (len(t), sum(count[x] > 0 for x in t), n)
-        assert math.isclose(rows[i]["base_score"], sum(math.log10((count[x] + 1) / (n + v + 1)) for x in t), rel_tol=1e-9)
-    assert sum(r["score"] for r in rows.values()) > sum(r["base_score"] for r in rows.values())
+        assert (rows[i]["n_tokens"], rows[i]["n_known"], rows[i]["train_tokens"]) == (len(t), sum(grams[1][x,] > 0 for x in t), n)
+        assert math.isclose(rows[i]["base_score"], sum(math.log10((grams[1][x,] + 1) / (n + v + 1)) for x in t), rel_tol=1e-9)
+        assert math.isclose(rows[i]["score"], sum(math.log10(lm_mixtures(t, j, grams, contexts, given, order)[0][-1]) for j in range(len(t))), rel_tol=1e-9)
     assert language_model.score(documents(spark, []), F.lit(True)).count() == 0
 
 
+def test_mixture_weights_by_brute_force(spark):
+    """Expectation-maximisation over every held-out token, without rounded ratios, gives nearly the same weights."""
+    texts = [prose(i % 50, 30, "abcd", 2) + " " + prose(100 + i, 10, "abcd", 2) for i in range(240)]
+    docs = documents(spark, texts)
+    model = language_model.Model(3)
+    rows = language_model.score(docs, F.col("doc_id") >= 0, held_out=4, model=model).collect()
+    held = {r["doc_id"] for r in docs.where(F.pmod(F.xxhash64("text"), F.lit(4)) == 0).collect()}
+    assert sum(r["score"] for r in rows) > sum(r["base_score"] for r in rows) and 20 < len(held) < 120
+    tokens = lm_tokens(texts)
+    grams, contexts = lm_counts([t for i, t in tokens.items() if i not in held], 3)
+    n, v = sum(grams[1].values()), len(grams[1])
+    for k in (1, 2, 3):
+        events = []
+        for d in held:
+            for i in range(len(tokens[d])):
+                mixed, own = lm_mixtures(tokens[d], i, grams, contexts, model.weights, 3)
+                events.append((own[k - 1][1].bit_length() if k > 1 else 0, own[k - 1][0], mixed[k - 2] if k > 1 else 1 / (v + 1)))
+        for b in {e[0] for e in events if e[0] or k == 1}:
+            at = [(x, y) for bucket, x, y in events if bucket == b]
+            w = 0.5
+            for _ in range(200):
+                w = (sum(w * x / (w * x + (1 - w) * y) for x, y in at) + 1) / (len(at) + 2)
+            made = model.weights[k - 1][b]
+            likely = [sum(math.log(u * x + (1 - u) * y) for x, y in at) / len(at) for u in (w, made)]
+            assert abs(w - made) < 0.05 and abs(likely[0] - likely[1]) < 2e-4, (k, b)
+
+
 def test_language_model_sums_to_one(spark):
-    """The mixture over all words after a context, and one unseen word, adds up to 1."""
+    """After each context, the estimates of all words, the end and one unseen word add up to 1."""
     texts = ["a b a b c", "b a c a", "c c b a a b"] * 12
-    follow = [f"a {w}" for w in ("a", "b", "c", "zz")] + ["a"]
+    follow = [f"{c}{w}".strip() for c in ("", "a ", "a b ", "zz a ", "c zz ") for w in ("a", "b", "c", "yy")] + ["", "a", "a b", "zz a", "c zz"]
     docs = documents(spark, texts + follow)
-    rows = {r["doc_id"]: r["score"] for r in language_model.score(docs, F.col("doc_id") < len(texts), held_out=3).collect()}
-    n = len(texts)
-    bigram = Counter(p for t in texts for p in zip(["BOS", *t.split()], [*t.split(), "END"], strict=True))
-    assert bigram and all(s < 0 for s in rows.values())
-    weights = language_model.mixture(np.array([[3, 3], [81, 85], [1, 1], [70, 70]]), np.array([5.0, 7.0]))
-    assert np.allclose(weights.sum(1), 1) and weights[0, 0] < 0.3 and rows[n + 1] > rows[n + 3]
-
-
-# pipeline
+    found = language_model.score(docs, F.col("doc_id") < len(texts), held_out=3, token_scores=True)
+    rows = {r["doc_id"] - len(texts): r for r in found.collect()}
+    for c in range(5):
+        ends = [rows[4 * c + w]["token_scores"][-2] for w in range(4)] + [rows[20 + c]["token_scores"][-1]]
+        assert math.isclose(sum(10**x for x in ends), 1, rel_tol=1e-9)
+    assert all(math.isclose(sum(r["token_scores"]), r["score"], rel_tol=1e-9) for r in rows.values())
+    wide = language_model.weights_by_bucket(np.array([3, 3]), np.array([0.0, 2.0]), np.array([9.0, 1.0]))
+    assert wide[3] < 0.3 and wide[5] == 0.5
 
 
 def test_pipeline_stages_take_effect(spark, small):
