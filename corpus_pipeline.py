@@ -10,6 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from copartite.llm import decontaminate, near_copies, pieces, repeats, toxicity
+from copartite.llm.queries import piece_model
 from copartite.storage import materialise
 
 
@@ -23,10 +24,11 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """n_chars follows the text; rows without a key have no place in the order and stay as they are."""
-    carried = tuple(c for c in docs.columns if c not in ("doc_id", "text", "n_chars"))
-    cut = repeats.remove_repeats(docs, carry=carried).withColumn("n_chars", F.coalesce(F.length("text"), F.lit(0)).cast(docs.schema["n_chars"].dataType))
-    return cut.select(docs.columns).unionByName(docs.where("doc_id IS NULL"))
+    """n_chars follows the text where a word went; other rows and columns stay as they are."""
+    cut = repeats.remove_repeats(docs, carry=tuple(c for c in docs.columns if c not in ("doc_id", "text")))
+    chars = F.when(F.col("n_removed") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("carried.n_chars"))
+    own = {"doc_id": F.col("doc_id"), "text": F.col("text"), "n_chars": chars}
+    return cut.select(*(own[c].alias(c) if c in own else F.col(f"carried.`{c}`").alias(c) for c in docs.columns))
 
 
 def drop_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -34,7 +36,7 @@ def drop_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return pieces.encode_checked(docs)
+    return pieces.encode_checked(docs, piece_model())
 
 
 STAGES = [
