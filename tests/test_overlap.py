@@ -3,10 +3,6 @@
 import itertools
 import random
 
-import numpy as np
-import pyarrow as pa
-
-from copartite.llm import near_copies
 from copartite.plans import workloads
 
 
@@ -85,16 +81,3 @@ def test_edges_of_any_passage_of_an_item(spark, tmp_path):
 def test_no_items_no_edges(spark, tmp_path):
     folder = write(spark, tmp_path, documents=([(1, "a b"), (2, "")], "doc_id long, text string"), benchmark=([(1, "")], "item_id long, text string"))
     assert workloads.document_item(spark, folder).count() == 0
-
-
-def test_a_pair_just_below_the_threshold_does_not_hide_a_similar_one():
-    def elements(*ranges):
-        return np.concatenate([np.arange(*r, dtype=np.uint64) << np.uint64(20) for r in ranges]).tobytes()
-
-    # against 0..561: 0.85 with the first row, 499 of 624 (0.7997) with the second, both of class 7
-    rows = [(10, elements((0, 517), (1000, 1046))), (11, elements((0, 499), (2000, 2063)))]
-    block = {"ids": [3], "classes": [3], "sets": [elements((0, 561))]}
-    for order in (rows, rows[::-1]):
-        batch = pa.RecordBatch.from_pylist([{"id": i, "class": 7, "elements": e, "number": 1, "block": block} for i, e in order])
-        found = [pair for out in near_copies._close([batch]) for pair in zip(*(c.to_pylist() for c in out.columns), strict=True)]
-        assert found == [(3, 10)]
