@@ -10,10 +10,12 @@ from __future__ import annotations
 import hashlib
 from dataclasses import dataclass
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, functions as F, types as T
 
-from copartite.functions.alignment import GAP, Aligner, Costs
+from copartite.functions.alignment import GAP, Aligner, Costs, named
 from copartite.operators.material import segment
 from copartite.storage import materialise, release
 
@@ -28,28 +30,53 @@ def allowed_pairs(compatible: DataFrame | None) -> dict[tuple[str, str], bool] |
     rows = compatible.where("allowed").limit(ALPHABET**2 + 1).collect()
     if len(rows) > ALPHABET**2:
         raise ValueError("the alphabet is too large for a cost table")
-    return {(r["ref"], r["var"]): True for r in rows}
+    return {(named(r["ref"]), named(r["var"])): True for r in rows}
+
+
+def _codes(column) -> tuple[list[str], list[np.ndarray], list[np.ndarray]]:
+    """Letters, and for each of some list columns the codes of its segments and the number in each row."""
+    lengths = [pc.fill_null(pc.list_value_length(c), 0).to_numpy(zero_copy_only=False).astype(np.int64) for c in column]
+    flat = [c.flatten().cast(pa.string()) for c in column]
+    coded = pa.concat_arrays(flat).dictionary_encode()
+    codes = coded.indices.to_numpy().astype(np.int64)
+    return coded.dictionary.to_pylist(), np.split(codes, np.cumsum([len(f) for f in flat])[:-1]), lengths
+
+
+def _path_hashes(names: list[str], found) -> np.ndarray:
+    """A 64-bit fingerprint of the steps of each pair, the same wherever it is aligned."""
+    marks = np.array([int.from_bytes(hashlib.blake2b(x.encode(), digest_size=8).digest(), "big") for x in names], np.uint64)
+    size = np.diff(found.offsets)
+    place = np.arange(len(found.ref)) - np.repeat(found.offsets[:-1], size)
+    power = np.cumprod(np.full(int(size.max(initial=0)) + 1, np.uint64(0x9E3779B97F4A7C15)))
+    steps = (marks[found.ref] * np.uint64(0xD6E8FEB86659FD93) + marks[found.var] ^ np.uint64(0xA24BAED4963EE407)) * power[place]
+    sums = np.concatenate(([np.uint64(0)], np.cumsum(steps, dtype=np.uint64)))
+    return (sums[found.offsets[1:]] - sums[found.offsets[:-1]]).view(np.int64)
 
 
 def align(pairs: DataFrame, costs: Costs | None = None, symbols: list[str] | None = None) -> DataFrame:
-    """pair_id, weight, cost, n_optima, steps, hash of pairs (pair_id, ref, var, weight); forms are strings.
+    """pairs (with ref, var as strings) and cost, n_optima, steps, hash of their alignment.
 
-    A null form aligns as an empty one.
+    A null form aligns as an empty one. All columns of pairs pass through, so nothing is joined back.
     """
     aligner = Aligner(costs or Costs())
-    kinds = pa.list_(pa.struct([("pos", pa.int32()), ("ref", pa.string()), ("var", pa.string()), ("cost", pa.float64())]))
+    kept = pairs.columns
 
     def run(batches):
         for batch in batches:
             for i in range(0, batch.num_rows, 5000):
                 part = batch.slice(i, 5000)
-                found = aligner.align(list(zip(*([x or [] for x in part.column(c).to_pylist()] for c in (2, 3)), strict=True)))
-                steps = [[{"pos": k, "ref": a, "var": b, "cost": c} for k, (a, b, c) in enumerate(s)] for _, _, s in found]
-                digests = [int.from_bytes(hashlib.blake2b("\x1f".join(f"{a}\x1e{b}" for a, b, _ in s).encode(), digest_size=8).digest(), "big", signed=True) for _, _, s in found]
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array([f[0] for f in found]), pa.array([f[1] for f in found], pa.int64()), pa.array(steps, kinds), pa.array(digests, pa.int64())], ["pair_id", "weight", "cost", "n_optima", "steps", "hash"])
+                letters, sides, lengths = _codes([part.column(len(kept)), part.column(len(kept) + 1)])
+                found = aligner.align_flat(letters, *sides, *lengths)
+                names = [GAP, *map(named, letters)]
+                symbols = pa.array(names, pa.string())
+                place = np.arange(len(found.ref)) - np.repeat(found.offsets[:-1], np.diff(found.offsets))
+                steps = pa.StructArray.from_arrays([pa.array(place, pa.int32()), symbols.take(pa.array(found.ref)), symbols.take(pa.array(found.var)), pa.array(found.step)], ["pos", "ref", "var", "cost"])
+                made = [pa.array(found.cost), pa.array(found.ways), pa.ListArray.from_arrays(pa.array(found.offsets, pa.int32()), steps), pa.array(_path_hashes(names, found))]
+                yield pa.RecordBatch.from_arrays([*part.columns[: len(kept)], *made], [*kept, "cost", "n_optima", "steps", "hash"])
 
-    cut = pairs.select("pair_id", F.col("weight").cast("long").alias("weight"), *(segment(F.coalesce(F.col(c), F.lit("")), symbols).alias(c) for c in ("ref", "var")))
-    return cut.mapInArrow(run, f"pair_id long, weight long, cost double, n_optima long, steps {STEPS}, hash long")
+    own = pairs.select(*kept, *(segment(F.coalesce(F.col(c), F.lit("")), symbols).alias(f"_{c}") for c in ("ref", "var")))
+    made = T.StructType.fromDDL(f"cost double, n_optima long, steps {STEPS}, hash long")
+    return own.mapInArrow(run, T.StructType([*pairs.schema.fields, *made.fields]))
 
 
 def expected_counts(pairs: DataFrame, costs: Costs | None = None, symbols: list[str] | None = None) -> DataFrame:
@@ -59,7 +86,7 @@ def expected_counts(pairs: DataFrame, costs: Costs | None = None, symbols: list[
     def run(batches):
         for batch in batches:
             total: dict[tuple[str, str], float] = {}
-            found = aligner.align(list(zip(*(batch.column(c).to_pylist() for c in (1, 2)), strict=True)), fractional=True)
+            found = aligner.align(list(zip(*([x or [] for x in batch.column(c).to_pylist()] for c in (1, 2)), strict=True)), fractional=True)
             for w, (_, _, shares) in zip(batch.column(0).to_pylist(), found, strict=True):
                 for a, b, x in shares:
                     total[a, b] = total.get((a, b), 0.0) + w * x
@@ -103,7 +130,9 @@ def pmi_to_cost(pmi: DataFrame, rescale: bool = False) -> DataFrame:
 
 def learned_costs(table: DataFrame, allowed: dict | None) -> Costs:
     """A cost table to align with; a pair that was never seen costs the most."""
-    rows = table.limit(ALPHABET**2).collect()
+    rows = table.limit(ALPHABET**2 + 1).collect()
+    if len(rows) > ALPHABET**2:
+        raise ValueError("the alphabet is too large for a cost table")
     most = max((r["cost"] for r in rows), default=1.0)
     return Costs({(r["ref"], r["var"]): round(r["cost"], 9) for r in rows}, most, most, allowed)
 
@@ -131,15 +160,14 @@ def fit_alignment(pairs: DataFrame, compatible: DataFrame | None = None, max_rou
     allowed = allowed_pairs(compatible)
     costs, table = Costs(allowed=allowed), None
     aligned, path = materialise(align(pairs, costs, symbols), "aligned")
-    n = aligned.count()
     history: list[tuple[int, int, float]] = []
     seen: dict[int, int] = {}
 
-    def state(a: DataFrame) -> tuple[int, float]:
-        row = a.agg(F.bit_xor(F.xxhash64("pair_id", "hash")).alias("h"), F.sum(F.col("cost") * F.col("weight")).alias("c")).first()
-        return row["h"] or 0, row["c"] or 0.0
+    def state(a: DataFrame, changed: str) -> tuple[int, int, float]:
+        row = a.agg(F.bit_xor(F.xxhash64("ref", "var", "hash")).alias("h"), F.sum(F.col("cost") * F.col("weight")).alias("c"), F.count_if(F.expr(changed)).alias("n")).first()
+        return row["h"] or 0, row["n"], row["c"] or 0.0
 
-    mark, _ = state(aligned)
+    mark, n, _ = state(aligned, "true")
     seen[mark] = 0
     for turn in range(1, max_rounds + 1):
         counts = step_counts(aligned) if ties == "first" else expected_counts(pairs, costs, symbols)
@@ -148,12 +176,13 @@ def fit_alignment(pairs: DataFrame, compatible: DataFrame | None = None, max_rou
         if damping and costs.table:
             new.table = {k: round((1 - damping) * v + damping * costs.table.get(k, v), 9) for k, v in new.table.items()}
         costs = new
-        after, new_path = materialise(align(pairs, costs, symbols), "aligned")
-        changed = after.join(aligned.select("pair_id", F.col("hash").alias("before")), "pair_id").where("hash <> before").count()
-        mark, total = state(after)
+        # the former alignments are the input of the next round, so their hashes need no join
+        before = aligned.select("pair_id", "ref", "var", "weight", F.col("hash").alias("before"))
+        after, new_path = materialise(align(before, costs, symbols), "aligned")
+        mark, changed, total = state(after, "hash <> before")
         history.append((turn, changed, total))
         release(spark, path)
-        aligned, path = after, new_path
+        aligned, path = after.drop("before"), new_path
         if changed <= tolerance * n:
             return LearnedAlignment(aligned, table, costs, history, changed == 0, 0 if changed else 1)
         if mark in seen:
@@ -163,9 +192,10 @@ def fit_alignment(pairs: DataFrame, compatible: DataFrame | None = None, max_rou
 
 
 def correspondences(pairs: DataFrame, aligned: DataFrame, include_identity: bool = False) -> DataFrame:
-    """site, item, pos, ref, var of every aligned position (gaps as '-'), for pairs (site, item, ref, var)."""
-    keyed = pairs.select("site", "item", F.xxhash64("ref", "var").alias("pair_id"))
-    out = keyed.join(aligned.select("pair_id", "steps"), "pair_id").select("site", "item", F.explode("steps").alias("x")).select("site", "item", "x.pos", "x.ref", "x.var")
+    """site, item, pos, ref, var of every aligned position, for pairs (site, item, ref, var); a gap is '-', a segment '-' is '\\-'."""
+    keyed = pairs.select("site", "item", F.col("ref").alias("_r"), F.col("var").alias("_v"))
+    both = keyed.join(aligned.select("ref", "var", "steps"), F.col("_r").eqNullSafe(F.col("ref")) & F.col("_v").eqNullSafe(F.col("var")))
+    out = both.select("site", "item", F.explode("steps").alias("x")).select("site", "item", "x.pos", "x.ref", "x.var")
     return out if include_identity else out.where("ref <> var")
 
 
@@ -195,7 +225,7 @@ def reconstruct_reference(forms: DataFrame, min_share: float = 0.0) -> DataFrame
     medoid = sums.groupBy("item").agg(F.min(F.struct("d", "form")).alias("x")).select("item", F.col("x.form").alias("ref"))
     pairs = counted.join(medoid, "item").select("item", "ref", F.col("form").alias("var"), "n")
     aligned = align(pairs.groupBy("ref", "var").agg(F.lit(1).alias("weight")).select(F.xxhash64("ref", "var").alias("pair_id"), "ref", "var", "weight"))
-    steps = pairs.select("item", "n", F.xxhash64("ref", "var").alias("pair_id")).join(aligned.select("pair_id", "steps"), "pair_id")
+    steps = pairs.join(aligned.select("ref", "var", "steps"), ["ref", "var"]).select("item", "n", "steps")
     kept = steps.select("item", "n", F.explode(F.expr("filter(steps, x -> x.ref <> '-')")).alias("x"), F.col("steps"))
     place = F.expr(f"size(filter(steps, y -> y.ref <> '{GAP}' AND y.pos < x.pos))")
     votes = kept.select("item", place.alias("place"), F.col("x.var").alias("var"), "n").groupBy("item", "place", "var").agg(F.sum("n").alias("n"))

@@ -83,6 +83,7 @@ def silhouette(z: DataFrame, labels: DataFrame) -> float:
 
 
 def alignment_agreement(a: DataFrame, b: DataFrame) -> DataFrame:
-    """One row: share of pairs (by pair_id) whose two alignments have the same steps."""
-    both = a.select("pair_id", F.col("hash").alias("ha")).join(b.select("pair_id", F.col("hash").alias("hb")), "pair_id")
+    """One row: share of pairs of forms whose two alignments have the same steps."""
+    other = b.select(F.col("ref").alias("_r"), F.col("var").alias("_v"), F.col("hash").alias("hb"))
+    both = a.select("ref", "var", F.col("hash").alias("ha")).join(other, F.col("ref").eqNullSafe(F.col("_r")) & F.col("var").eqNullSafe(F.col("_v")))
     return both.agg(F.count(F.lit(1)).alias("n_pairs"), F.avg((F.col("ha") == F.col("hb")).cast("double")).alias("agreement"))

@@ -98,8 +98,9 @@ def importance(edges: DataFrame, labels: DataFrame, how: str = "mean") -> DataFr
     joined = own.join(rows, "cluster", "left").join(F.broadcast(total))
     coverage = F.coalesce(F.col("inside") / F.col("n_rows"), F.lit(0.0))
     value = {"uniqueness": F.col("uniqueness"), "coverage": coverage, "mean": (F.col("uniqueness") + coverage) / 2, "lift": F.coalesce(F.col("uniqueness") * F.col("all_rows") / F.col("n_rows"), F.lit(0.0))}[how]
-    ranked = joined.select("s", "cluster", value.alias("importance"))
-    return ranked.withColumn("rank", F.row_number().over(Window.partitionBy("cluster").orderBy(F.desc("importance"), "s")))
+    ranked, _ = materialise(global_rank(joined.select("s", "cluster", value.alias("importance")), [F.col("cluster"), F.desc("importance"), F.col("s")], "place"), "places")
+    first = ranked.groupBy(F.col("cluster").alias("_c")).agg(F.min("place").alias("_first"))
+    return ranked.join(first, F.col("cluster") == F.col("_c")).select("s", "cluster", "importance", (F.col("place") - F.col("_first") + 1).alias("rank"))
 
 
 def item_support(tokens: DataFrame) -> DataFrame:

@@ -13,6 +13,7 @@ from dataclasses import dataclass
 from functools import reduce
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from copartite.operators import graph
@@ -21,6 +22,11 @@ from copartite.storage import materialise, release
 GRAM_SIDE = 4096
 GRAM_PRODUCTS = 10**10
 LOCAL_EDGES = 5_000_000
+#: Cells of a matrix on the driver; number of dense products that take as long as one that a join makes.
+LOCAL_CELLS = 200_000_000
+BLOCK_GAIN = 500
+#: Rows of a dense block.
+BLOCK_ROWS = 512
 
 
 def vector_count(k: int) -> int:
@@ -48,10 +54,22 @@ class Factors:
 
 
 def choose_backend(edges: DataFrame) -> str:
-    rows = graph.row_degrees(edges.withColumn("w", F.lit(1.0))).agg(F.count(F.lit(1)), F.sum(F.col("d") * F.col("d"))).first()
-    cols = graph.col_degrees(edges.withColumn("w", F.lit(1.0))).agg(F.count(F.lit(1)), F.sum(F.col("d") * F.col("d"))).first()
-    small, products = (cols[0], rows[1]) if cols[0] <= rows[0] else (rows[0], cols[1])
-    return "gram" if small <= GRAM_SIDE and (products or 0) <= GRAM_PRODUCTS else "subspace"
+    """`gram` where the smaller side and the work are bounded, in one pass over the degrees."""
+    rows, cols, products = _sizes(edges)
+    return "gram" if min(rows, cols) <= GRAM_SIDE and _work(rows, cols, products) <= GRAM_PRODUCTS else "subspace"
+
+
+def _sizes(edges: DataFrame) -> tuple[int, int, int]:
+    """Rows, columns, and pairs of cells that share a member of the larger side."""
+    found = graph.degrees(edges.withColumn("w", F.lit(1.0))).groupBy("side").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("d") * F.col("d")).alias("q")).collect()
+    by = {r["side"]: (r["n"], int(r["q"])) for r in found}
+    (rows, of_rows), (cols, of_cols) = by.get("r", (0, 0)), by.get("s", (0, 0))
+    return rows, cols, of_rows if cols <= rows else of_cols
+
+
+def _work(rows: int, cols: int, products: int) -> float:
+    """Products as a join makes them, or their equal in dense blocks, whichever is less."""
+    return min(products, max(rows, cols) * min(rows, cols) ** 2 / BLOCK_GAIN)
 
 
 def svd(normalised: DataFrame, n_vectors: int, backend: str = "auto", seed: int = 42, **options) -> Factors:
@@ -83,23 +101,69 @@ def gram(normalised: DataFrame, side: str = "s") -> DataFrame:
     return left.join(right, "x").where("a <= b").groupBy("a", "b").agg(F.sum(F.col("wa") * F.col("wb")).alias("g"))
 
 
+def _gram_blocks(normalised: DataFrame, side: str, ids: list[str]) -> np.ndarray:
+    """The products of one bounded side, summed over dense blocks of the other: cells are dealt by
+    the other side, so that a block has whole rows, and each task sums its blocks before it passes
+    them on."""
+    spark = normalised.sparkSession
+    shared, n = "r" if side == "s" else "s", len(ids)
+    numbers = spark.createDataFrame([(x, i) for i, x in enumerate(ids)], "id string, i int")
+    cells = normalised.join(F.broadcast(numbers), F.col(side) == F.col("id")).select(F.col(shared).alias("x"), "i", "wn")
+
+    def blocks(batches):
+        total, last, number = np.zeros((n, n)), None, -1
+        block = np.zeros((BLOCK_ROWS, n))
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            x = batch.column(0).dictionary_encode()
+            code, names = x.indices.to_numpy(), x.dictionary
+            new = np.flatnonzero(np.diff(code, prepend=-1))
+            i, w = batch.column(1).to_numpy(), batch.column(2).to_numpy()
+            for a, b in zip(new, np.append(new[1:], len(code)), strict=True):
+                name = names[int(code[a])].as_py()
+                if name != last:
+                    last, number = name, number + 1
+                    if number == BLOCK_ROWS:
+                        total += block.T @ block
+                        block[:], number = 0, 0
+                np.add.at(block[number], i[a:b], w[a:b])
+        total += block.T @ block
+        for a in range(0, n, 256):
+            rows = [k for k in range(a, min(n, a + 256)) if total[k].any()]
+            yield pa.RecordBatch.from_arrays([pa.array(rows, pa.int32()), pa.array([total[k].tobytes() for k in rows], pa.binary())], ["i", "sums"])
+
+    def add(table: pa.Table) -> pa.Table:
+        sums = sum(np.frombuffer(x, np.float64) for x in table.column("sums").to_pylist())
+        return pa.table([table.column("i").slice(0, 1), pa.array([sums.tobytes()], pa.binary())], ["i", "sums"])
+
+    parts = cells.repartition("x").sortWithinPartitions("x").mapInArrow(blocks, "i int, sums binary")
+    out = np.zeros((n, n))
+    for r in parts.groupBy("i").applyInArrow(add, "i int, sums binary").collect():  # a bounded side
+        out[r["i"]] = np.frombuffer(r["sums"], np.float64)
+    return out
+
+
 def _gram(normalised: DataFrame, n_vectors: int, seed: int, side: str | None = None) -> Factors:
-    n_rows, n_cols = normalised.agg(F.count_distinct("r"), F.count_distinct("s")).first()
+    n_rows, n_cols, products = _sizes(normalised)
     side = side or ("s" if n_cols <= n_rows else "r")
     if (n_cols if side == "s" else n_rows) > GRAM_SIDE:
         raise ValueError(f"the product's side exceeds {GRAM_SIDE}; use the subspace backend")
     spark = normalised.sparkSession
-    cells = gram(normalised, side).toPandas()
-    ids = sorted(set(cells["a"]) | set(cells["b"]))
-    place = {x: i for i, x in enumerate(ids)}
-    g = np.zeros((len(ids), len(ids)))
-    a, b = cells["a"].map(place).to_numpy(int), cells["b"].map(place).to_numpy(int)
-    g[a, b] = g[b, a] = cells["g"].to_numpy(float)
+    ids = sorted(r[0] for r in normalised.select(side).distinct().collect())
+    if _work(n_rows, n_cols, products) < products:
+        g = _gram_blocks(normalised, side, ids)
+    else:
+        cells = gram(normalised, side).toPandas()
+        place = {x: i for i, x in enumerate(ids)}
+        g = np.zeros((len(ids), len(ids)))
+        a, b = cells["a"].map(place).to_numpy(int), cells["b"].map(place).to_numpy(int)
+        g[a, b] = g[b, a] = cells["g"].to_numpy(float)
     values, vectors = np.linalg.eigh(g)
     order = np.argsort(values)[::-1][:n_vectors]
     sigma = np.sqrt(np.clip(values[order], 0, None))
     sigma = np.where(sigma < 1e-7, 0.0, sigma)
-    known = spark.createDataFrame([(x, *map(float, vectors[i, order])) for x, i in place.items()], "id string, " + ", ".join(f"v{j} double" for j in range(len(sigma))))
+    known = spark.createDataFrame([(x, *map(float, vectors[i, order])) for i, x in enumerate(ids)], "id string, " + ", ".join(f"v{j} double" for j in range(len(sigma))))
     other = "r" if side == "s" else "s"
     return Factors(sigma, known.select(F.lit(side).alias("side"), "*").unionByName(_other_side(normalised, known, other, sigma)))
 
@@ -109,6 +173,8 @@ def _dense(normalised: DataFrame, cap: int):
     if len(rows) > cap:
         raise ValueError(f"more than {cap} edges; this backend collects them")
     r, s = sorted(set(rows["r"])), sorted(set(rows["s"]))
+    if len(r) * len(s) > LOCAL_CELLS:
+        raise ValueError(f"more than {LOCAL_CELLS} cells; this backend holds a matrix")
     a = np.zeros((len(r), len(s)))
     at_r, at_s = {x: i for i, x in enumerate(r)}, {x: i for i, x in enumerate(s)}
     np.add.at(a, (rows["r"].map(at_r).to_numpy(int), rows["s"].map(at_s).to_numpy(int)), rows["wn"].to_numpy(float))

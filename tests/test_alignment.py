@@ -6,6 +6,8 @@ import random
 import pytest
 from hypothesis import given, settings, strategies as st
 
+from pyspark.sql import functions as F
+
 from copartite.functions.alignment import GAP, Aligner, Costs
 from copartite.operators import align, material
 from copartite.plans import workloads as work
@@ -114,3 +116,31 @@ def test_thresholds_and_weights(spark):
 def test_reconstruction_takes_the_majority(spark):
     forms = spark.createDataFrame([("a", "1", "kat"), ("b", "1", "kat"), ("c", "1", "kas"), ("d", "1", "kaat")], "site string, item string, form string")
     assert align.reconstruct_reference(forms).collect()[0]["form"] == "kat"
+
+
+def test_the_gap_mark_is_a_segment_like_others():
+    aligner = Aligner(Costs())
+    cost, _, steps = aligner.align([(list("a-b"), list("ab"))])[0]
+    assert cost == 1 and [x[:2] for x in steps] == [("a", "a"), ("\\-", GAP), ("b", "b")]
+    assert [x[0] for x in aligner.align([(["-"], ["-"]), ([], ["-"]), (["\\"], ["-"]), ([], [])])] == [0, 1, 1, 0]
+    learned = Aligner(Costs({("\\-", "b"): 0.25, (GAP, "b"): 5.0}))
+    assert learned.align([(["-"], ["b"])])[0][0] == 0.25
+
+
+def test_forms_too_long_are_an_error():
+    with pytest.raises(ValueError, match="cells"):
+        Aligner(Costs()).align([(["a"] * 8000, ["b"] * 8000)])
+
+
+def test_a_cost_table_too_large_is_an_error(spark, monkeypatch):
+    monkeypatch.setattr(align, "ALPHABET", 1)
+    with pytest.raises(ValueError, match="alphabet"):
+        align.learned_costs(spark.createDataFrame([("a", "b", 1.0), ("b", "a", 1.0)], "ref string, var string, cost double"), None)
+
+
+def test_columns_pass_through_alignment(spark):
+    pairs = spark.createDataFrame([(7, "kas", "kes", "x"), (7, None, "", "y")], "steps_of long, ref string, var string, site string")
+    rows = align.align(pairs).collect()
+    assert [(r["steps_of"], r["ref"], r["site"], r["cost"], len(r["steps"])) for r in rows] == [(7, "kas", "x", 1.0, 3), (7, None, "y", 0.0, 0)]
+    both = align.correspondences(pairs.select("site", F.lit("i").alias("item"), "ref", "var"), align.align(pairs.select("ref", "var")), include_identity=True)
+    assert both.count() == 3
