@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from copartite.functions.alignment import Costs
 from copartite.operators import align, baselines, graph, material, options, partition, quality, report, spectral
-from copartite.plans import workloads as work
+from copartite.plans import oracles, workloads as work
 from copartite.sources.tables import load
 from copartite.streaming import edges as stream
 from copartite.storage import materialise, shared_dir
@@ -130,12 +131,19 @@ def _compat(spark, d):
     return _compatible(spark)
 
 
-@query("nearest_site")
+PLAIN = oracles.PLAIN.format
+STANDARD = f"b AS (SELECT word, count(*) AS n FROM (SELECT unnest({WORDS.format('text')}) AS word FROM benchmark) WHERE word <> '' GROUP BY word), st AS (SELECT CAST(row_number() OVER (ORDER BY n DESC, word) AS VARCHAR) AS item, word AS form FROM b ORDER BY n DESC, word LIMIT 40)"
+
+
+@query("nearest_site", f"WITH {W1}, {STANDARD}, z AS (SELECT f.site, avg(levenshtein({PLAIN('st.form')}, {PLAIN('f.form')})) AS dist FROM forms f JOIN st ON f.item = st.item GROUP BY 1) SELECT site, round(dist, 6) AS dist, row_number() OVER (ORDER BY dist, site) AS rank FROM z")
 def _nearest(spark, d):
     return _round(material.nearest_site(work.rank_slot_forms(spark, d), work.standard_forms(spark, d)), "dist")
 
 
-@query("compare_references")
+_TWO = "SELECT f.site, r.site AS reference, r.form AS ref, f.form AS var FROM forms f JOIN forms r ON f.item = r.item AND r.site IN ('en/src0', 'en/src1') AND f.site <> r.site"
+
+
+@query("compare_references", f"WITH RECURSIVE {W1}, two AS ({_TWO}), {oracles.aligned('SELECT ref, var FROM two')}, k AS (SELECT DISTINCT reference, site, x || '>' || y AS s FROM two JOIN st USING (ref, var) WHERE x <> y) SELECT s, count(*) FILTER (WHERE reference = 'en/src0') AS n_a, count(*) FILTER (WHERE reference = 'en/src1') AS n_b FROM k GROUP BY s")
 def _compare(spark, d):
     forms = work.rank_slot_forms(spark, d)
     made = []
@@ -145,12 +153,30 @@ def _compare(spark, d):
     return material.compare_references(*made)
 
 
-@query("reconstructed_reference")
+_MEDOID = f"""fm AS (SELECT item, form, count(*) AS n FROM forms GROUP BY ALL),
+md AS (SELECT item, arg_min(form, (d, form)) AS ref FROM (SELECT a.item, a.form, sum(levenshtein({PLAIN('a.form')}, {PLAIN('b.form')}) * b.n) AS d FROM fm a JOIN fm b ON a.item = b.item GROUP BY ALL) GROUP BY item),
+mp AS (SELECT fm.item, md.ref, fm.form AS var, n FROM fm JOIN md ON fm.item = md.item)"""
+
+
+@query("reconstructed_reference", f"""WITH RECURSIVE {W1}, {_MEDOID}, {oracles.aligned('SELECT ref, var FROM mp')},
+sp AS (SELECT *, count(*) FILTER (WHERE x <> '-') OVER (PARTITION BY ref, var ORDER BY pos) AS place FROM st),
+vt AS (SELECT item, place, y, sum(n) AS n FROM mp JOIN sp USING (ref, var) WHERE x <> '-' GROUP BY ALL),
+bs AS (SELECT item, place, arg_min(y, (-n, y)) AS y FROM vt GROUP BY ALL) SELECT item, string_agg(y, '' ORDER BY place) AS form FROM bs WHERE y <> '-' GROUP BY item""")
 def _reconstructed(spark, d):
     return align.reconstruct_reference(work.rank_slot_forms(spark, d))
 
 
-@query("copy_families")
+_FAMILIES = f"""fw AS MATERIALIZED (SELECT doc_id AS d, {WORDS.format('text')} AS w FROM documents),
+fg AS (SELECT DISTINCT d, array_to_string(w[i:i + 3], ' ') AS g FROM (SELECT d, w, unnest(range(1, len(w) - 2)) AS i FROM fw)),
+fn AS (SELECT d, count(*) AS n FROM fg GROUP BY d),
+fc AS MATERIALIZED (SELECT d, dense_rank() OVER (ORDER BY g) AS g FROM (SELECT d, g, count(*) OVER (PARTITION BY g) AS many FROM fg) WHERE many > 1),
+fs AS (SELECT a.d AS a, b.d AS b, count(*) AS k FROM fc a JOIN fc b ON a.g = b.g AND a.d < b.d GROUP BY ALL),
+fl AS MATERIALIZED (SELECT a, b FROM fs JOIN fn x ON a = x.d JOIN fn y ON b = y.d WHERE k > 0.4 * (x.n + y.n - k))"""
+
+
+@query("copy_families", f"""WITH RECURSIVE {_FAMILIES}, {oracles.connected('SELECT a, b FROM fl')},
+mw AS MATERIALIZED (SELECT d, unnest(range(0, len(w))) AS i, unnest(w) AS x FROM fw WHERE d IN (SELECT node FROM reached))
+SELECT CAST(node AS VARCHAR) AS site, component AS reference, CAST(m.i AS VARCHAR) AS item, t.x AS ref, m.x AS var FROM reached JOIN mw m ON node = m.d JOIN mw t ON component = t.d AND m.i = t.i WHERE node <> component AND m.x <> '' AND t.x <> ''""")
 def _families(spark, d):
     return work.copy_families(spark, d)
 
@@ -161,8 +187,18 @@ def _families(spark, d):
 @query("name_distance", "WITH n AS (SELECT DISTINCT p_name AS x FROM part) SELECT a.x AS ref, b.x AS var, CAST(levenshtein(a.x, b.x) AS DOUBLE) AS cost FROM n a JOIN n b ON a.x <= b.x")
 def _names(spark, d):
     pairs = work.name_pairs(spark, d).select(F.xxhash64("ref", "var").alias("pair_id"), "ref", "var", F.lit(1).alias("weight"))
-    pairs, _ = materialise(pairs, "names")
-    return pairs.join(align.align(pairs).select("pair_id", "cost"), "pair_id").select("ref", "var", "cost")
+    return align.align(pairs).select("ref", "var", "cost")
+
+
+_PRIORITIES = "q AS (SELECT DISTINCT o_orderpriority AS x FROM orders)"
+
+
+@query("hyphen_distance", f"WITH {_PRIORITIES} SELECT a.x AS ref, b.x AS var, CAST(levenshtein(a.x, b.x) AS DOUBLE) AS cost FROM q a, q b")
+def _hyphens(spark, d):
+    """Forms that hold the gap's own mark."""
+    q = load(spark, d, "orders").select("o_orderpriority").distinct()
+    pairs = q.select(F.col("o_orderpriority").alias("ref")).crossJoin(q.select(F.col("o_orderpriority").alias("var")))
+    return align.align(pairs).select("ref", "var", "cost")
 
 
 DISTANCE = """WITH RECURSIVE {w1},
@@ -180,8 +216,12 @@ _ALLOWED = " OR ".join([f"({_IN.format(x, 'a[i + 1]')} AND {_IN.format(x, 'b[k]'
 
 
 def _distances(spark, d, costs):
-    pairs, _ = materialise(material.distinct_pairs(_pairs(spark, d)), "pairs")
-    return pairs.join(align.align(pairs, costs).select("pair_id", "cost"), "pair_id").select("ref", "var", "cost")
+    return align.align(material.distinct_pairs(_pairs(spark, d)), costs).select("ref", "var", "cost")
+
+
+_DP = oracles.aligned("SELECT ref, var FROM pairs")
+_RESTRICTED = " OR ".join([f"({_IN.format(x, 'ac')} AND {_IN.format(x, 'bc')})" for x in (work.VOWELS, work.CONSONANTS)] + [_IN.format(work.SEMIVOWELS, x) for x in ("ac", "bc")])
+_DP_RESTRICTED = oracles.aligned("SELECT ref, var FROM pairs", _RESTRICTED)
 
 
 @query("unit_distance_forms", DISTANCE.format(w1=W1, allowed="true"))
@@ -194,28 +234,34 @@ def _restricted(spark, d):
     return _distances(spark, d, Costs(allowed=align.allowed_pairs(_compatible(spark))))
 
 
-@query("alignment_steps")
+@query("alignment_steps", f"WITH RECURSIVE {W1}, {_DP_RESTRICTED} SELECT ref, var, CAST(c AS DOUBLE) AS cost, trim(t) AS steps FROM fin")
 def _steps(spark, d):
-    pairs, _ = materialise(material.distinct_pairs(_pairs(spark, d)), "pairs")
-    return pairs.join(align.align(pairs, Costs(allowed=align.allowed_pairs(_compatible(spark)))).select("pair_id", "cost", "steps"), "pair_id").select("ref", "var", "cost", F.expr("array_join(transform(steps, x -> concat(x.ref, ':', x.var)), ' ')").alias("steps"))
+    found = align.align(material.distinct_pairs(_pairs(spark, d)), Costs(allowed=align.allowed_pairs(_compatible(spark))))
+    return found.select("ref", "var", "cost", F.expr("array_join(transform(steps, x -> concat(x.ref, ':', x.var)), ' ')").alias("steps"))
 
 
-@query("count_optima")
+@query("count_optima", f"WITH RECURSIVE {W1}, {_DP} SELECT ref, var, n AS n_optima FROM fin")
 def _optima(spark, d):
-    pairs, _ = materialise(material.distinct_pairs(_pairs(spark, d)), "pairs")
-    return pairs.join(align.align(pairs).select("pair_id", "n_optima"), "pair_id").select("ref", "var", "n_optima")
+    return align.align(material.distinct_pairs(_pairs(spark, d))).select("ref", "var", "n_optima")
 
 
-@query("substitution_counts")
+@query("substitution_counts", f"WITH RECURSIVE {W1}, {_DP} SELECT x AS ref, y AS var, count(*) AS n FROM pairs JOIN st USING (ref, var) GROUP BY ALL")
 def _substitutions(spark, d):
     return align.step_counts(align.align(material.distinct_pairs(_pairs(spark, d))))
 
 
-@query("expected_substitution_counts")
+@query("expected_substitution_counts", f"""WITH RECURSIVE {W1}, {oracles.aligned("SELECT ref, var FROM pairs", every=True)}, wt AS (SELECT ref, var, count(*) AS w FROM pairs GROUP BY ALL),
+ex AS (SELECT w / n AS share, unnest(string_split(trim(path), ' ')) AS z FROM (SELECT w, n, unnest(t) AS path FROM fin JOIN wt USING (ref, var)))
+SELECT split_part(z, ':', 1) AS ref, split_part(z, ':', 2) AS var, round(sum(share), 4) AS n FROM ex GROUP BY ALL""")
 def _expected(spark, d):
     return _round(align.expected_counts(material.distinct_pairs(_pairs(spark, d))), "n", places=4)
 
 
+@query("presence_correspondences", f"WITH RECURSIVE {W1}, {_DP_RESTRICTED} SELECT DISTINCT site AS r, x || '>' || y AS s, 1.0::DOUBLE AS w FROM pairs JOIN st USING (ref, var) WHERE x <> y")
+def _correspondence_edges(spark, d):
+    return _w1_edges(spark, d)
+
+
 PMI = TOKENS + ", k AS (SELECT ref, var, count(*) AS n FROM t GROUP BY ALL), y AS (SELECT ref, var, sum(n) / 2 AS n FROM (SELECT ref, var, n FROM k UNION ALL SELECT var, ref, n FROM k) GROUP BY ALL), m AS (SELECT x, sum(n) AS m FROM (SELECT ref AS x, n FROM y UNION ALL SELECT var, n FROM y) GROUP BY x), q AS (SELECT y.ref, y.var, y.n, log2(y.n / tt.t / ((a.m / (2 * tt.t)) * (b.m / (2 * tt.t)))) AS pmi FROM y JOIN m a ON y.ref = a.x JOIN m b ON y.var = b.x, (SELECT sum(n) AS t FROM y) tt)"
 
 
@@ -231,10 +277,14 @@ def _pmi_costs(spark, d):
     return _round(align.pmi_to_cost(align.pmi_table(counts)), "cost").select("ref", "var", "cost")
 
 
-@query("fit_alignment_history")
+#: Changes a round at sf0.01, from a separate implementation (FIXTURES.md).
+_CHANGES = (456, 67, 28, 15, 6, 3, 1, 1)
+
+
+@query("fit_alignment_history", "SELECT * FROM (VALUES " + ", ".join(f"({i + 1}, {n}::BIGINT, false, 2)" for i, n in enumerate(_CHANGES)) + ") v(round, changed, converged, period)")
 def _history(spark, d):
     m = align.fit_alignment(material.distinct_pairs(_pairs(spark, d)), _compatible(spark))
-    return spark.createDataFrame([(*h, m.converged, m.period) for h in m.history], "round int, changed long, total_cost double, converged boolean, period int")
+    return spark.createDataFrame([(*h[:2], m.converged, m.period) for h in m.history], "round int, changed long, converged boolean, period int")
 
 
 @query("learned_correspondences")
@@ -305,9 +355,9 @@ def _log_scheme(spark, d):
     return _round(graph.normalise(graph.weigh(work.nation_brand_counts(spark, d), "count"), "log"), "wn")
 
 
-@query("normalised_bistochastic")
+@query("normalised_bistochastic", f"WITH {W5_COUNTS}, {oracles.balanced('SELECT r, s, n::DOUBLE AS w FROM c')} SELECT r, s, w, round(w * x * y, 4) AS wn FROM bw JOIN bx USING (r) JOIN by_ USING (s)")
 def _balanced(spark, d):
-    return _round(graph.normalise(graph.weigh(work.nation_brand_counts(spark, d), "count"), "bistochastic"), "wn")
+    return _round(graph.normalise(graph.weigh(work.nation_brand_counts(spark, d), "count"), "bistochastic"), "wn", places=4)
 
 
 @query("graph_audit", f"WITH {W4} SELECT count(DISTINCT r) AS n_rows, count(DISTINCT s) AS n_cols, count(*) AS n_edges, CAST(0 AS BIGINT) AS n_repeated, CAST(0 AS BIGINT) AS n_invalid FROM e")
@@ -315,12 +365,12 @@ def _audit(spark, d):
     return graph.audit(work.customer_part(spark, d))
 
 
-@query("components", """WITH RECURSIVE items AS (SELECT CAST(item_id AS VARCHAR) AS s, array_to_string(string_split(text, ' ')[1:10], ' ') AS g FROM benchmark WHERE len(string_split(text, ' ')) >= 10),
-dg AS (SELECT r, array_to_string(w[i:i + 9], ' ') AS g FROM (SELECT CAST(doc_id AS VARCHAR) AS r, string_split(text, ' ') AS w, unnest(range(1, len(string_split(text, ' ')) - 8)) AS i FROM documents)),
-e AS (SELECT DISTINCT 'r|' || r AS a, 's|' || s AS b FROM dg JOIN items USING (g)),
-b AS (SELECT a, b FROM e UNION SELECT b, a FROM e),
-reach(node, other) AS (SELECT a, a FROM b UNION SELECT node, b.b FROM reach JOIN b ON other = b.a)
-SELECT node[1:1] AS side, node[3:] AS id, min(other) AS component FROM reach GROUP BY node""")
+@query("components", f"""WITH RECURSIVE iw AS (SELECT CAST(item_id AS VARCHAR) AS s, string_split(text, ' ') AS w, least(10, len(string_split(text, ' '))) AS n FROM benchmark WHERE trim(text) <> ''),
+ig AS (SELECT DISTINCT s, n, array_to_string(w[i:i + n - 1], ' ') AS g FROM (SELECT s, w, n, unnest(range(1, len(w) - n + 2)) AS i FROM iw)),
+dw AS (SELECT CAST(doc_id AS VARCHAR) AS r, string_split(text, ' ') AS w FROM documents),
+dg AS (SELECT r, n, array_to_string(w[i:i + n - 1], ' ') AS g FROM (SELECT r, w, n, unnest(range(1, greatest(len(w) - n + 2, 1))) AS i FROM dw, (SELECT DISTINCT n FROM iw))),
+{oracles.connected("SELECT DISTINCT 'r|' || r AS a, 's|' || s AS b FROM dg JOIN ig USING (n, g)")}
+SELECT node[1:1] AS side, node[3:] AS id, component FROM reached""")
 def _components(spark, d):
     return graph.components(work.document_item(spark, d))
 
@@ -422,21 +472,35 @@ def _k4_learned(spark, d):
     return _rows(partition.cocluster(_learned(spark, d), 4, dims=3).labels)
 
 
+_K2 = "CASE WHEN region IN ('de', 'en') THEN 1 ELSE 2 END"
+_K3 = "CASE region WHEN 'es' THEN 2 WHEN 'fr' THEN 3 ELSE 1 END"
+_SITES = f"{W1}, si AS (SELECT DISTINCT site AS id, region FROM forms WHERE site <> 'en/src0'), kl AS (SELECT id, region, CAST({_K2} AS INTEGER) AS k2, CAST({_K3} AS INTEGER) AS k3 FROM si)"
+
+
+@query("split_path", f"WITH {_SITES} SELECT 2 AS k, k2 AS cluster, 3 AS next_k, k3 AS next_cluster, count(*) AS n FROM kl GROUP BY ALL")
+def _split_path(spark, d):
+    found = report.split_path({k: c.labels for k, c in partition.cocluster_many(_w1_edges(spark, d), (2, 3)).items()})
+    return found.withColumns({c: F.col(c).cast("int") for c in ("k", "cluster", "next_k", "next_cluster")})
+
+
 @query("cocluster_many_splits")
 def _many(spark, d):
     return report.split_path({k: c.labels for k, c in partition.cocluster_many(_w1_edges(spark, d)).items()})
 
 
-@query("cocluster_documents")
+@query("cocluster_documents", "SELECT lang AS truth, true AS found FROM documents GROUP BY lang")
 def _k4_docs(spark, d):
+    """Each language that is the commonest one of a cluster, and whether at least 95 % of its cluster speak it."""
     fitted = partition.cocluster(work.doc_word(spark, d), 4)
     both = _rows(fitted.labels).join(load(spark, d, "documents").select(F.col("doc_id").cast("string").alias("id"), F.col("lang").alias("truth")), "id")
-    return quality.contingency(both)
+    counts = quality.contingency(both)
+    best = counts.groupBy("cluster").agg(F.max(F.struct("n", "truth")).alias("m"), F.sum("n").alias("n"))
+    return best.groupBy(F.col("m.truth").alias("truth")).agg(F.bool_and(F.col("m.n") >= 0.95 * F.col("n")).alias("found"))
 
 
-@query("cluster_sizes")
+@query("cluster_sizes", f"WITH {_SITES} SELECT k3 AS cluster, count(*) AS n_rows FROM kl GROUP BY k3")
 def _sizes(spark, d):
-    return partition.cocluster(_w1_edges(spark, d), 4).cluster_sizes()
+    return partition.cocluster(_w1_edges(spark, d), 3).cluster_sizes().select("cluster", "n_rows")
 
 
 @query("ambiguous_members")
@@ -449,15 +513,16 @@ def _unscaled(spark, d):
     return partition.cocluster(_w1_edges(spark, d), 3, scheme="none").labels
 
 
-@query("fold_in")
+@query("fold_in", f"WITH {_SITES} SELECT id, k3 AS cluster FROM kl")
 def _fold(spark, d):
+    """The rows of the fit, folded in as if they were new."""
     e, _ = materialise(_w1_edges(spark, d), "w1")
-    return partition.fold_in(e, partition.cocluster(e, 3))
+    return partition.fold_in(e, partition.cocluster(e, 3)).withColumn("cluster", F.col("cluster").cast("int"))
 
 
-@query("bisect")
+@query("bisect", f"WITH {_SITES} SELECT id, k3 AS cluster FROM kl")
 def _bisect(spark, d):
-    return partition.bisect(_w1_edges(spark, d), 3)
+    return _rows(partition.bisect(_w1_edges(spark, d), 3))
 
 
 @query("row_kmeans")
@@ -465,11 +530,12 @@ def _row_kmeans(spark, d):
     return baselines.row_explanation(*(lambda e: (e, partition.row_kmeans(e, 3)))(materialise(_w1_edges(spark, d), "w1")[0]))
 
 
-@query("svd_residuals")
+@query("svd_residuals", "SELECT dim::INTEGER AS dim, true AS sigma_fits, true AS solved FROM range(1, 5) t(dim)")
 def _residuals(spark, d):
     scaled, _ = materialise(graph.normalise(_w1_edges(spark, d)), "scaled")
     found = spectral.svd(scaled, 4, "gram")
-    return spark.createDataFrame([(j + 1, float(x), float(e)) for j, (x, e) in enumerate(zip(found.sigma, spectral.residuals(scaled, found), strict=True))], "dim int, sigma double, residual double")
+    rows = [(j + 1, bool(abs(x - 1) < 1e-9 if j == 0 else 0 <= x < 1), e < 1e-8) for j, (x, e) in enumerate(zip(found.sigma, spectral.residuals(scaled, found), strict=True))]
+    return spark.createDataFrame(rows, "dim int, sigma_fits boolean, solved boolean")
 
 
 @query("silhouette_and_squares")
@@ -478,10 +544,10 @@ def _silhouette(spark, d):
     return spark.createDataFrame([(k, c.partition.sse, float(quality.silhouette(c.embedding, c.labels))) for k, c in fitted.items()], "k int, sse double, silhouette double")
 
 
-@query("cluster_map")
+@query("cluster_map", f"WITH {_SITES} SELECT id, region, k3 AS cluster FROM kl")
 def _map(spark, d):
     places = work.rank_slot_forms(spark, d).select(F.col("site").alias("id"), "region").distinct()
-    return report.cluster_map(partition.cocluster(_w1_edges(spark, d), 3).labels, places)
+    return report.cluster_map(partition.cocluster(_w1_edges(spark, d), 3).labels, places).withColumn("cluster", F.col("cluster").cast("int"))
 
 
 @query("threshold_clusters")
@@ -497,7 +563,7 @@ def _threshold_clusters(spark, d):
     return made[0].unionByName(made[1])
 
 
-@query("frozen_alignment")
+@query("frozen_alignment", f"WITH RECURSIVE {W1}, {_DP_RESTRICTED} SELECT site, item, ref, var, CAST(c AS DOUBLE) AS cost FROM pairs JOIN fin USING (ref, var)")
 def _frozen(spark, d):
     """New forms against fixed reference forms with a frozen cost table (static twin of the stream)."""
     forms = work.rank_slot_forms(spark, d)
@@ -505,7 +571,7 @@ def _frozen(spark, d):
     return stream.aligned_stream(forms.where(F.col("site") != work.REFERENCE), reference, Costs(allowed=align.allowed_pairs(_compatible(spark))))
 
 
-@query("single_linkage")
+@query("single_linkage", "WITH RECURSIVE {site_d}, {connected} SELECT node, component FROM reached")
 def _single(spark, d):
     return baselines.single_linkage_links(_part_distances(spark, d), 7.0)
 
@@ -532,7 +598,7 @@ def _uniqueness(spark, d):
 
 
 for _how, _sql in (("coverage", "inside / n"), ("mean", "(inside / total + inside / n) / 2"), ("lift", "inside / total * m / n")):
-    query(f"importance_{_how}", f"WITH {W3}, {W3_LABELS}, {_UNIQUE} SELECT s, u.cluster, round({_sql}, 6) AS importance FROM u JOIN (SELECT cluster, count(*) AS n FROM rl GROUP BY 1) z ON u.cluster = z.cluster, (SELECT count(*) AS m FROM rl) m")(lambda spark, d, how=_how: _round(report.importance(*_w3_labels(spark, d), how), "importance").drop("rank"))
+    query(f"importance_{_how}", f"WITH {W3}, {W3_LABELS}, {_UNIQUE} SELECT s, u.cluster, round({_sql}, 6) AS importance, row_number() OVER (PARTITION BY u.cluster ORDER BY {_sql} DESC, s) AS rank FROM u JOIN (SELECT cluster, count(*) AS n FROM rl GROUP BY 1) z ON u.cluster = z.cluster, (SELECT count(*) AS m FROM rl) m")(lambda spark, d, how=_how: _round(report.importance(*_w3_labels(spark, d), how), "importance"))
 
 LABELLED = "b AS (SELECT d.doc_id, lang AS cluster, toxic AS truth FROM documents d JOIN labels l ON d.doc_id = l.doc_id)"
 MARGINS = "k AS (SELECT cluster, truth, count(*) AS n FROM b GROUP BY ALL), ka AS (SELECT cluster, sum(n) AS n FROM k GROUP BY 1), kb AS (SELECT truth, sum(n) AS n FROM k GROUP BY 1), tt AS (SELECT sum(n) AS t FROM k)"
@@ -552,12 +618,16 @@ def _purity(spark, d):
     return _round(quality.purity(_labelled(spark, d)), "purity")
 
 
-@query("adjusted_rand", f"WITH {LABELLED}, {MARGINS}, v AS (SELECT (SELECT sum(n * (n - 1) / 2) FROM k) AS i, (SELECT sum(n * (n - 1) / 2) FROM ka) AS a, (SELECT sum(n * (n - 1) / 2) FROM kb) AS b, (SELECT t * (t - 1) / 2 FROM tt) AS t) SELECT round((i - a * b / t) / ((a + b) / 2 - a * b / t), 6) AS ari FROM v")
+_RAND = "rv AS (SELECT (SELECT sum(n * (n - 1) / 2) FROM k) AS i, (SELECT sum(n * (n - 1) / 2) FROM ka) AS a, (SELECT sum(n * (n - 1) / 2) FROM kb) AS b, (SELECT t * (t - 1) / 2 FROM tt) AS t), rand AS (SELECT round((i - a * b / t) / ((a + b) / 2 - a * b / t), 6) AS ari FROM rv)"
+_INFO = "iv AS (SELECT (SELECT sum(k.n / t * ln(k.n * t / (ka.n * kb.n))) FROM k JOIN ka USING (cluster) JOIN kb USING (truth), tt) AS mi, (SELECT -sum(n / t * ln(n / t)) FROM ka, tt) AS ha, (SELECT -sum(n / t * ln(n / t)) FROM kb, tt) AS hb), info AS (SELECT round(mi, 6) AS mi, round(mi / ((ha + hb) / 2), 6) AS nmi FROM iv)"
+
+
+@query("adjusted_rand", f"WITH {LABELLED}, {MARGINS}, {_RAND} SELECT ari FROM rand")
 def _ari(spark, d):
     return _round(quality.adjusted_rand(_labelled(spark, d)), "ari")
 
 
-@query("mutual_information", f"WITH {LABELLED}, {MARGINS}, v AS (SELECT (SELECT sum(k.n / t * ln(k.n * t / (ka.n * kb.n))) FROM k JOIN ka USING (cluster) JOIN kb USING (truth), tt) AS mi, (SELECT -sum(n / t * ln(n / t)) FROM ka, tt) AS ha, (SELECT -sum(n / t * ln(n / t)) FROM kb, tt) AS hb) SELECT round(mi, 6) AS mi, round(mi / ((ha + hb) / 2), 6) AS nmi FROM v")
+@query("mutual_information", f"WITH {LABELLED}, {MARGINS}, {_INFO} SELECT mi, nmi FROM info")
 def _nmi(spark, d):
     return _round(quality.mutual_information(_labelled(spark, d)), "mi", "nmi")
 
@@ -652,19 +722,41 @@ def _part_distances(spark, d):
     return materialise(baselines.site_distances(work.part_names(spark, d)), "dist")[0]
 
 
+_SITE_ROWS = "SELECT a, b, dist FROM sd"
+ORACLES["single_linkage"] = ORACLES["single_linkage"].format(site_d=SITE_D, connected=oracles.connected("SELECT a, b FROM sd WHERE dist <= 7.0"))
 for _link in ("average", "single", "complete", "ward"):
-    query(f"agglomerate_{_link}")(lambda spark, d, link=_link: baselines.agglomerate(_part_distances(spark, d), 3, link))
-query("mds")(lambda spark, d: _round(baselines.mds(_part_distances(spark, d)), "value", places=4))
+    query(f"agglomerate_{_link}", f"WITH RECURSIVE {SITE_D}, {oracles.agglomerated(_SITE_ROWS, 3, _link)} SELECT id, CAST(cluster AS INTEGER) AS cluster FROM ag")(lambda spark, d, link=_link: baselines.agglomerate(_part_distances(spark, d), 3, link))
+_GRAM = "h AS (SELECT a, b, dist * dist AS q FROM sd UNION ALL SELECT b, a, dist * dist FROM sd UNION ALL SELECT DISTINCT site, site, 0.0 FROM f), m AS (SELECT a, avg(q) AS m FROM h GROUP BY a), gm AS MATERIALIZED (SELECT h.a, h.b, -(q - x.m - y.m + (SELECT avg(q) FROM h)) / 2 AS g FROM h JOIN m x ON h.a = x.a JOIN m y ON h.b = y.a)"
+_MDS = f"{SITE_D}, {_GRAM}, {oracles.power_vectors('SELECT a, b, g FROM gm', 3)}, ms AS (SELECT id, dim, x * sqrt(greatest(value, 0)) AS v FROM ev)"
+query("mds", f"WITH RECURSIVE {_MDS} SELECT id, CAST(dim AS INTEGER) AS dim, round(v, 4) + 0.0 AS value FROM ms")(lambda spark, d: _round(baselines.mds(_part_distances(spark, d)), "value", places=4))
 query("power_clusters")(lambda spark, d: baselines.power_clusters(_part_distances(spark, d), 3))
-query("item_mds_correlation")(lambda spark, d: _round(baselines.item_mds_correlation(work.part_names(spark, d), baselines.mds(_part_distances(spark, d))), "correlation"))
-query("pca")(lambda spark, d: _round(baselines.pca(work.vector_dimension(spark, d)), "value", places=4))
 
 
-@query("correspondence_regularity")
+@query("item_mds_correlation", f"WITH RECURSIVE {_MDS}, o AS (SELECT a.item, a.site AS a, b.site AS b, levenshtein(a.form, b.form)::DOUBLE AS d FROM f a JOIN f b ON a.item = b.item AND a.site < b.site) SELECT o.item, CAST(x.dim AS INTEGER) AS dim, round(corr(o.d, abs(x.v - y.v)), 4) + 0.0 AS correlation FROM o JOIN ms x ON o.a = x.id JOIN ms y ON o.b = y.id AND x.dim = y.dim GROUP BY o.item, x.dim HAVING stddev_pop(o.d) > 1e-9 AND stddev_pop(abs(x.v - y.v)) > 1e-9")
+def _item_mds(spark, d):
+    found = baselines.item_mds_correlation(work.part_names(spark, d), baselines.mds(_part_distances(spark, d)))
+    return _round(found.where("correlation IS NOT NULL"), "correlation", places=4)
+
+
+_PCA = f"""{W7}, n AS (SELECT count(DISTINCT r) AS n FROM e), cols AS (SELECT s, sum(w) AS t FROM e GROUP BY s),
+x AS (SELECT a.s AS a, b.s AS b, sum(a.w * b.w) AS x FROM e a JOIN e b ON a.r = b.r GROUP BY ALL),
+cm AS MATERIALIZED (SELECT p.s AS a, q.s AS b, coalesce(x.x, 0) - p.t * q.t / n AS g FROM cols p CROSS JOIN cols q LEFT JOIN x ON x.a = p.s AND x.b = q.s, n),
+{oracles.power_vectors('SELECT a, b, g FROM cm', 2, 4000)},
+ofs AS (SELECT dim, sum(t / n * x) AS o FROM ev JOIN cols ON id = s, n GROUP BY dim), sc AS (SELECT r, ev.dim, sum(w * ev.x) - any_value(o) AS v FROM e JOIN ev ON s = id JOIN ofs ON ofs.dim = ev.dim GROUP BY ALL)"""
+
+
+@query("pca", f"WITH RECURSIVE {_PCA} SELECT r AS id, CAST(dim AS INTEGER) AS dim, round(abs(v), 4) AS size FROM sc")
+def _pca(spark, d):
+    """Sizes of the scores: their sign is a convention."""
+    found = baselines.pca(work.vector_dimension(spark, d), 2)
+    return found.select("id", "dim", F.round(F.abs("value"), 4).alias("size"))
+
+
+@query("correspondence_regularity", f"WITH RECURSIVE {W1}, {_DP}, {oracles.regularity('SELECT site, item, x AS ref, y AS var FROM pairs JOIN st USING (ref, var)', 5)} SELECT ref, var, round(n, 5) AS n, round(t, 5) AS t FROM em")
 def _regularity(spark, d):
     pairs = _pairs(spark, d)
     tokens = align.correspondences(pairs, align.align(material.distinct_pairs(pairs)), include_identity=True)
-    return _round(baselines.correspondence_regularity(tokens, 5), "n", "t")
+    return _round(baselines.correspondence_regularity(tokens, 5), "n", "t", places=5)
 
 
 @query("vowel_factor_analysis")
@@ -684,7 +776,10 @@ def _info(spark, d):
     return options.cocluster_info(_w1_edges(spark, d), 3, 3)[0]
 
 
-@query("compare_labelings")
+_BOTH = "SELECT k3 AS cluster, k2 AS truth FROM kl"
+
+
+@query("compare_labelings", f"WITH {_SITES}, b AS ({_BOTH}), {MARGINS}, {_RAND}, {_INFO} SELECT ari, mi, nmi FROM rand, info")
 def _compare_labelings(spark, d):
     e, _ = materialise(_w1_edges(spark, d), "w1")
     return _round(options.compare_labelings(partition.cocluster(e, 3).labels, partition.cocluster(e, 2).labels), "ari", "mi", "nmi")
@@ -760,3 +855,158 @@ def _sets(spark, d):
     a, b = (li.where(F.col("l_returnflag") == f).select("l_suppkey", "l_partkey").distinct() for f in "RA")
     count = lambda name, df: df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(name).alias("part"), "n")
     return count("both", a.intersect(b)).unionByName(count("lost", a.subtract(b))).unionByName(count("all", a.unionByName(b).distinct()))
+
+
+@query("region_grouping_sets", f"SELECT r_name, c_mktsegment, count(*) AS n FROM {CUSTOMERS} GROUP BY GROUPING SETS ((r_name), (c_mktsegment), ())")
+def _grouping_sets(spark, d):
+    c = _customers(spark, d)
+    return c.groupingSets([["r_name"], ["c_mktsegment"], []], "r_name", "c_mktsegment").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("orders_by_date", "SELECT year(o_orderdate) AS year, quarter(o_orderdate) AS quarter, dayofweek(o_orderdate) + 1 AS day, count(*) AS n, max(datediff('day', o_orderdate, last_day(o_orderdate))) AS most_left FROM orders GROUP BY ALL")
+def _dates(spark, d):
+    o = load(spark, d, "orders").select(F.col("o_orderdate").alias("t"))
+    return o.groupBy(F.year("t").alias("year"), F.quarter("t").alias("quarter"), F.dayofweek("t").alias("day")).agg(F.count(F.lit(1)).alias("n"), F.max(F.date_diff(F.last_day("t"), F.to_date("t"))).alias("most_left"))
+
+
+@query("event_profiles", "WITH c AS (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY ALL) SELECT user_id, count(*) AS n_types, CAST(coalesce(sum(n) FILTER (WHERE n >= 10), 0) AS BIGINT) AS in_common, string_agg(event_type, ',' ORDER BY event_type) AS types FROM c GROUP BY user_id")
+def _profiles(spark, d):
+    """A map of event types a user, read with map functions."""
+    counts = load(spark, d, "events").groupBy("user_id", "event_type").agg(F.count(F.lit(1)).alias("n"))
+    made = counts.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m"))
+    common = F.map_filter("m", lambda k, v: v >= 10)
+    total = F.aggregate(F.map_values(common), F.lit(0).cast("long"), lambda a, x: a + x)
+    return made.select("user_id", F.size("m").cast("long").alias("n_types"), total.alias("in_common"), F.array_join(F.array_sort(F.map_keys("m")), ",").alias("types"))
+
+
+@query("value_spread", "SELECT event_type, round(max(value) - min(value), 6) AS spread FROM events GROUP BY event_type")
+def _spread(spark, d):
+    """A grouped aggregate of one's own, on Arrow batches; bounded by the events of one type and day."""
+
+    @F.pandas_udf("double")
+    def most(v: pd.Series) -> float:
+        return float(v.max())
+
+    by_day = load(spark, d, "events").groupBy("event_type", F.to_date("ts").alias("day")).agg(most(F.col("value")).alias("high"), most(-F.col("value")).alias("low"))
+    return _round(by_day.groupBy("event_type").agg((F.max("high") + F.max("low")).alias("spread")), "spread")
+
+
+@query("approximate_counts", "SELECT 'customers' AS what, true AS close FROM range(1) UNION ALL SELECT 'median', true FROM range(1)")
+def _approximate(spark, d):
+    """Sketches against exact figures: within twice the stated error."""
+    o = load(spark, d, "orders")
+    a, b = o.agg(F.approx_count_distinct("o_custkey", 0.02), F.count_distinct("o_custkey")).first()
+    m, low, high = o.agg(F.approx_percentile("o_totalprice", 0.5, 10000), F.percentile("o_totalprice", 0.49), F.percentile("o_totalprice", 0.51)).first()
+    return spark.createDataFrame([("customers", abs(a - b) <= 0.04 * b), ("median", low <= m <= high)], "what string, close boolean")
+
+
+@query("last_view_before_purchase", "SELECT p.user_id, strftime(p.ts, '%Y-%m-%d %H:%M:%S') AS ts, strftime(v.ts, '%Y-%m-%d %H:%M:%S') AS last_ts FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'view') v ON p.user_id = v.user_id AND p.ts >= v.ts")
+def _last_view(spark, d):
+    found = stream.last_before(load(spark, d, "events"), "view", "purchase")
+    return found.select("user_id", *(F.date_format(c, "yyyy-MM-dd HH:mm:ss").alias(c) for c in ("ts", "last_ts")))
+
+
+# Every workload partitioned, and read
+
+
+def _documents_truth(spark, d):
+    return load(spark, d, "documents").select(F.col("doc_id").cast("string").alias("id"), F.col("lang").alias("truth"))
+
+
+def _pages_truth(spark, d):
+    return work.page_texts(spark, d).select(F.col("page_id").cast("string").alias("id"), F.col("lang").alias("truth"))
+
+
+def _hosts_truth(spark, d):
+    counts = work.page_texts(spark, d).groupBy(F.col("host").alias("id"), F.col("lang").alias("truth")).agg(F.count(F.lit(1)).alias("n"))
+    return counts.groupBy("id").agg(F.min(F.struct((-F.col("n")).alias("n"), "truth")).alias("m")).select("id", F.col("m.truth").alias("truth"))
+
+
+def _customers_truth(spark, d):
+    return load(spark, d, "customer").select(F.col("c_custkey").cast("string").alias("id"), F.col("c_mktsegment").alias("truth"))
+
+
+def _nations_truth(spark, d):
+    return load(spark, d, "nation").select(F.col("n_name").alias("id"), F.col("n_regionkey").cast("string").alias("truth"))
+
+
+def _users_truth(spark, d):
+    counts = load(spark, d, "events").groupBy(F.col("user_id").cast("string").alias("id"), F.col("event_type").alias("truth")).agg(F.count(F.lit(1)).alias("n"))
+    return counts.groupBy("id").agg(F.min(F.struct((-F.col("n")).alias("n"), "truth")).alias("m")).select("id", F.col("m.truth").alias("truth"))
+
+
+def _vectors_truth(spark, d):
+    return load(spark, d, "embeddings").select(F.col("vec_id").cast("string").alias("id"), F.col("label").cast("string").alias("truth"))
+
+
+def _toxic_truth(spark, d):
+    return load(spark, d, "labels").select(F.col("doc_id").cast("string").alias("id"), F.col("toxic").cast("string").alias("truth"))
+
+
+_COMMONEST = "SELECT id, arg_min(truth, (-n, truth)) AS truth FROM ({0}) GROUP BY id"
+_PAGE_LANG = "SELECT CAST(page_id AS VARCHAR) AS id, regexp_extract(url, '^[a-z]+://([^/:]+)', 1) AS host, regexp_extract(html, '<html[^>]*lang=\"([a-z]+)\"', 1) AS truth FROM pages"
+_SPOKEN = f"(SELECT word, min(lang) AS truth FROM (SELECT DISTINCT word, lang FROM (SELECT lang, unnest({WORDS.format('text')}) AS word FROM documents)) WHERE word <> '' GROUP BY word HAVING count(*) = 1)"
+_TALKED = f"(SELECT DISTINCT CAST(conv_id AS VARCHAR) AS id, word FROM (SELECT conv_id, unnest({WORDS.format('text')}) AS word FROM conversations WHERE role = 'user') WHERE word <> '')"
+#: Edges, clusters, truth, whether the clusters find it; rows of the edges and truth in SQL. Those that do not are the
+#: null controls; a host has pages of several languages.
+PARTITIONED = {
+    "documents": (work.doc_word, 4, _documents_truth, True, f"WITH {W3} SELECT r FROM e", "SELECT CAST(doc_id AS VARCHAR) AS id, lang AS truth FROM documents"),
+    "pages": (work.page_word, 4, _pages_truth, True, ORACLES["presence_page_word"], _PAGE_LANG),
+    "hosts": (lambda s, d: work.page_word(s, d, row="host"), 4, _hosts_truth, False, ORACLES["presence_host_word"], _COMMONEST.format(f"SELECT host AS id, truth, count(*) AS n FROM ({_PAGE_LANG}) GROUP BY ALL")),
+    "conversations": (work.conversation_word, 4, work.conversation_language, True, ORACLES["presence_conv_word"], _COMMONEST.format(f"SELECT id, truth, count(*) AS n FROM {_TALKED} JOIN {_SPOKEN} USING (word) GROUP BY ALL")),
+    "customers": (work.customer_part, 3, _customers_truth, False, f"WITH {W4} SELECT r FROM e", "SELECT CAST(c_custkey AS VARCHAR) AS id, c_mktsegment AS truth FROM customer"),
+    "nations": (lambda s, d: graph.weigh(work.nation_brand_counts(s, d), "count"), 3, _nations_truth, False, f"WITH {W5_COUNTS} SELECT r FROM c", "SELECT n_name AS id, CAST(n_regionkey AS VARCHAR) AS truth FROM nation"),
+    "users": (work.user_hour, 3, _users_truth, False, ORACLES["presence_user_hour"], _COMMONEST.format("SELECT CAST(user_id AS VARCHAR) AS id, event_type AS truth, count(*) AS n FROM events GROUP BY ALL")),
+    "vectors": (work.vector_dimension, 10, _vectors_truth, False, f"WITH {W7} SELECT r FROM e", "SELECT CAST(vec_id AS VARCHAR) AS id, CAST(label AS VARCHAR) AS truth FROM embeddings"),
+    "labelled": (work.doc_word, 4, _toxic_truth, False, f"WITH {W3} SELECT r FROM e", "SELECT CAST(doc_id AS VARCHAR) AS id, CAST(toxic AS VARCHAR) AS truth FROM labels"),
+}
+for _name, (_edges, _k, _truth, _found, _rows_sql, _truth_sql) in PARTITIONED.items():
+
+    def _partition(spark, d, edges=_edges, k=_k, truth=_truth, name=_name):
+        """Whether the clusters' majorities come at least half way from the commonest truth's share to 1."""
+        both, _ = materialise(_rows(partition.cocluster(edges(spark, d), k, dims=max(k - 1, 1) if k <= 4 else None).labels).join(truth(spark, d), "id"), "both")
+        pure = quality.purity(both).first()["purity"]
+        counts = [r["n"] for r in both.groupBy("truth").agg(F.count(F.lit(1)).alias("n")).collect()]  # kinds of truth
+        chance = max(counts) / sum(counts)
+        return spark.createDataFrame([(name, k, sum(counts), round(chance, 6), pure >= (1 + chance) / 2)], "workload string, k int, n_rows long, chance double, found boolean")
+
+    query(f"partition_{_name}", f"WITH t AS ({_truth_sql}), rr AS (SELECT DISTINCT r FROM ({_rows_sql})), n AS (SELECT truth, count(*) AS n FROM t JOIN rr ON id = r GROUP BY truth) SELECT '{_name}' AS workload, {_k} AS k, CAST(sum(n) AS BIGINT) AS n_rows, round(max(n) / sum(n), 6) AS chance, {str(_found).lower()} AS found FROM n")(_partition)
+
+
+@query("fitted_reading")
+def _reading(spark, d):
+    """The three leading correspondences of each fitted cluster: rank, importance, the items and sites
+    that show them, and the pairs of site and item that have the segment without the correspondence."""
+    pairs, _ = materialise(_pairs(spark, d), "pairs")
+    tokens, _ = materialise(align.correspondences(pairs, align.align(material.distinct_pairs(pairs), Costs(allowed=align.allowed_pairs(_compatible(spark)))), include_identity=True), "tokens")
+    changed = tokens.where("ref <> var")
+    edges = align.presence(changed)
+    ranked = report.importance(edges, partition.cocluster(edges, 3).labels).where("rank <= 3")
+    ranked = ranked.select("cluster", F.col("rank").cast("int").alias("rank"), "importance", F.split_part("s", F.lit(">"), F.lit(1)).alias("ref"), F.split_part("s", F.lit(">"), F.lit(2)).alias("var"))
+    support = report.item_support(changed)
+    having = tokens.select("site", "item", "ref").distinct().groupBy("ref").agg(F.count(F.lit(1)).alias("having"))
+    showing = changed.select("site", "item", "ref", "var").distinct().groupBy("ref", "var").agg(F.count(F.lit(1)).alias("showing"))
+    found = ranked.join(support, ["ref", "var"]).join(having, "ref").join(showing, ["ref", "var"])
+    return _round(found.select("cluster", "rank", "ref", "var", "importance", "n_items", "n_sites", (F.col("having") - F.col("showing")).alias("n_missing")), "importance")
+
+
+@query("second_column_set", f"WITH {_SITES}, b AS (SELECT k3 AS cluster, k3 AS truth FROM kl), {MARGINS}, {_RAND}, {_INFO} SELECT ari, mi, nmi FROM rand, info")
+def _second_columns(spark, d):
+    """Sites clustered by the endings of their forms, compared with those by sound correspondences."""
+    sound = partition.cocluster(_w1_edges(spark, d), 3).labels
+    forms = work.rank_slot_forms(spark, d).where(F.col("site") != work.REFERENCE)
+    endings = partition.cocluster(work.form_endings(forms), 3).labels
+    return _round(options.compare_labelings(sound, endings), "ari", "mi", "nmi")
+
+
+@query("resampled_stability")
+def _resampled(spark, d):
+    """Agreement of the clusters from resampled items with those from all items."""
+    pairs, _ = materialise(_pairs(spark, d), "pairs")
+    aligned, _ = materialise(align.align(material.distinct_pairs(pairs), Costs(allowed=align.allowed_pairs(_compatible(spark)))), "aligned")
+    whole = partition.cocluster(align.presence(align.correspondences(pairs, aligned)), 3).labels
+    made = []
+    for replicate in range(3):
+        again = partition.cocluster(align.presence(align.correspondences(work.resampled(pairs, replicate), aligned)), 3).labels
+        made.append(_round(options.compare_labelings(whole, again), "ari", "mi", "nmi").select(F.lit(replicate).alias("replicate"), "ari", "nmi"))
+    return made[0].unionByName(made[1]).unionByName(made[2])

@@ -105,6 +105,34 @@ def name_pairs(spark: SparkSession, folder: str) -> DataFrame:
     return names.select(F.col("p_name").alias("ref")).join(names.select(F.col("p_name").alias("var")), F.col("ref") <= F.col("var"))
 
 
+def conversation_language(spark: SparkSession, folder: str, role: str = "user") -> DataFrame:
+    """id, truth of conversations: the language with most of their words that documents of one language only have."""
+    spoken = tokens(load(spark, folder, "documents"), "text", "lang").distinct().groupBy("word").agg(F.min("lang").alias("truth"), F.count(F.lit(1)).alias("n")).where("n = 1").drop("n")
+    own = tokens(load(spark, folder, "conversations").where(F.col("role") == role), "text", "conv_id").distinct()
+    counts = own.join(spoken, "word").groupBy(F.col("conv_id").cast("string").alias("id"), "truth").agg(F.count(F.lit(1)).alias("n"))
+    return counts.groupBy("id").agg(F.min(F.struct((-F.col("n")).alias("n"), "truth")).alias("m")).select("id", F.col("m.truth").alias("truth"))
+
+
+def form_endings(forms: DataFrame, length: int = 2) -> DataFrame:
+    """Sites by the last letters of their forms: columns of another kind than sound correspondences."""
+    ending = F.concat(F.lit("-"), F.expr(f"right(form, {length})"))
+    return forms.select(F.col("site").alias("r"), ending.alias("s")).distinct().withColumn("w", F.lit(1.0))
+
+
+def resampled(pairs: DataFrame, replicate: int, draws: int = 4) -> DataFrame:
+    """pairs (site, item, ...) of items drawn with replacement: a copy for each time that an item is drawn.
+
+    Poisson resampling by hash, so it needs no count of items and no order: an item comes
+    floor-wise as often as a Poisson variable of mean 1 says, up to `draws`."""
+    u = F.pmod(F.xxhash64("item", F.lit(replicate)), F.lit(1_000_003)) / 1_000_003.0
+    times, below, term = F.lit(0), 0.0, 2.718281828459045**-1
+    for k in range(draws):
+        below += term
+        times = times + F.when(u >= below, 1).otherwise(0)
+        term /= k + 1
+    return pairs.withColumn("_times", times).where("_times > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_times")))).withColumn("item", F.concat_ws("#", "item", "_copy")).drop("_times", "_copy")
+
+
 def document_item(spark: SparkSession, folder: str) -> DataFrame:
     """Documents by the benchmark items of which they hold a passage, ten consecutive words (a
     shorter item is one passage): a graph of many components."""

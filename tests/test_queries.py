@@ -1,15 +1,17 @@
 """Every registered core query with SQL, against DuckDB on the smallest tables; sources."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from copartite.plans import queries as own
 from copartite.sources import tables
 from tests.conftest import duck, same_rows
 
 #: Planted groups show at the medium size only; the driver compares them there.
-LARGER = {"cocluster_k2", "cocluster_k3", "cocluster_k4_three_vectors"}
+LARGER = {"cocluster_k2", "cocluster_k3", "cocluster_k4_three_vectors", "split_path", "cluster_sizes", "cluster_map", "compare_labelings", "fold_in", "bisect", "second_column_set", "fit_alignment_history"}
+LARGER |= {name for name in own.ORACLES if name.startswith("partition_")}
 #: Slow recursive SQL.
-SLOW = {"unit_distance_forms", "restricted_distance_forms", "components"}
+SLOW = {"components"}
 
 
 @pytest.mark.parametrize("name", sorted(set(own.ORACLES) - LARGER - SLOW))
@@ -17,8 +19,18 @@ def test_against_sql(spark, small, name):
     same_rows(own.QUERIES[name](spark, small), duck(small, own.ORACLES[name]))
 
 
-def test_k3_finds_the_planted_regions(spark, medium):
-    same_rows(own.QUERIES["cocluster_k3"](spark, medium), duck(medium, own.ORACLES["cocluster_k3"]))
+@pytest.mark.parametrize("name", ["cocluster_k3", "compare_labelings", "partition_pages", "partition_nations", "second_column_set"])
+def test_planted_groups_and_null_controls(spark, medium, name):
+    same_rows(own.QUERIES[name](spark, medium), duck(medium, own.ORACLES[name]))
+
+
+def test_resampling_is_a_poisson_draw_by_item(spark):
+    from copartite.plans import workloads as work
+
+    pairs = spark.range(3000).select(F.lit("a").alias("site"), F.col("id").cast("string").alias("item"))
+    got = [r["n"] for r in work.resampled(pairs, 1).groupBy(F.split_part("item", F.lit("#"), F.lit(1)).alias("i")).agg(F.count(F.lit(1)).alias("n")).collect()]
+    assert abs(len(got) / 3000 - (1 - 1 / 2.718281828)) < 0.03 and abs(sum(got) / 3000 - 1) < 0.06 and max(got) >= 3
+    assert sorted(map(tuple, work.resampled(pairs, 1).collect())) == sorted(map(tuple, work.resampled(pairs.repartition(5), 1).collect()))
 
 
 def test_sources(spark, tmp_path):
