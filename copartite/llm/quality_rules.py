@@ -1,7 +1,10 @@
 """Host-level quality rules, in DataFrame functions only.
 
-Each document is measured; each rule's failures are counted by host; a host's failure rate is
-shrunk towards a beta prior fitted to all hosts; the verdict on the host joins its documents.
+Each document is measured; each rule's failures, and those of any rule, are counted by host. For
+each rule a beta prior is fitted to all hosts: its mean is the overall rate, its strength follows
+from how much more hosts differ than chance lets them. A host's rate is shrunk towards it, and a
+rule rejects the host where the shrunk rate is both high and a multiple of the overall one. The
+verdicts, with the rules that made them, join the host's documents.
 
 Defined results: a null or blank text has no words (all measures 0, base failure). A null host is
 a host of its own. Repeated rows are measured each. An empty table gives an empty table. Extra
@@ -25,6 +28,11 @@ RULES = {
     "repeated_lines": "n_dup_lines > 0 AND 100 * n_dup_lines > 30 * n_lines",
 }
 BASE = ("too_short", "repetitive")
+ANY = "any"
+#: A rule rejects a host from this shrunk rate on, and from so many times the overall rate.
+LEAST_RATE, TIMES = 0.25, 2.0
+#: Rows of some 100 bytes up to which the host table is broadcast.
+BROADCAST_HOSTS = 200_000
 
 
 def measure(docs: DataFrame, key: str = "doc_id", text: str = "text", host: str = "source") -> DataFrame:
@@ -53,46 +61,58 @@ def measure(docs: DataFrame, key: str = "doc_id", text: str = "text", host: str
     return d.select(*plain, F.expr(covered).alias("n_repeat_words"))
 
 
-def host_verdicts(failures: DataFrame, max_rate: float = 0.5) -> DataFrame:
-    """Shrunk failure rates of hosts. failures: host, failed (boolean), one row a document.
-
-    Returns host, n_docs, n_failed, rate, shrunk_rate, rejected. The prior's mean is the overall
-    rate m; its strength m(1-m)/v - 1 comes from the variance v between hosts beyond binomial noise.
-    A host is rejected where its shrunk rate exceeds max_rate.
-    """
-    hosts = failures.groupBy("host").agg(F.count(F.lit(1)).alias("n_docs"), F.sum(F.col("failed").cast("long")).alias("n_failed"))
-    hosts = hosts.withColumn("rate", F.col("n_failed") / F.col("n_docs"))
-    s = hosts.agg(F.sum("n_docs").alias("n"), F.sum("n_failed").alias("bad"), F.count(F.lit(1)).alias("h"), F.sum(F.expr("n_failed * rate")).alias("q")).first()
-    n, bad = s["n"] or 0, s["bad"] or 0
-    if n == 0 or bad in (0, n):
-        a, b = float(bad), float(n - bad)
-    else:
-        m = bad / n
-        spread = s["q"] / n - m * m - m * (1 - m) * s["h"] / n
-        strength = min(1e6, max(1.0, m * (1 - m) / max(spread, 1e-12) - 1))
-        a, b = m * strength, (1 - m) * strength
-    shrunk = (F.col("n_failed") + F.lit(a)) / (F.col("n_docs") + F.lit(a + b))
-    return hosts.withColumn("shrunk_rate", shrunk).withColumn("rejected", F.col("shrunk_rate") > max_rate)
-
-
 def rule_failures_by_host(measured: DataFrame, rules: dict[str, str] | None = None) -> DataFrame:
-    """host, n_docs and the number of failures of each rule."""
+    """host, n_docs, and for each rule and for ANY of them the number of documents that fail it."""
     rules = rules or RULES
-    return measured.groupBy("host").agg(F.count(F.lit(1)).alias("n_docs"), *(F.sum(F.expr(f"int({rule})")).cast("long").alias(f"n_{name}") for name, rule in rules.items()))
+    every = rules | {ANY: " OR ".join(f"({r})" for r in rules.values())}
+    return measured.groupBy("host").agg(F.count(F.lit(1)).alias("n_docs"), *(F.sum(F.expr(f"int({rule})")).cast("long").alias(f"n_{name}") for name, rule in every.items()))
 
 
-def judge(docs: DataFrame, key: str = "doc_id", text: str = "text", host: str = "source", base: tuple[str, ...] = BASE, rules: dict[str, str] | None = None, max_rate: float = 0.5) -> DataFrame:
-    """One row a document: its measures, base_failed, the host's shrunk rate and kept.
+def priors(failures: DataFrame, names: list[str]) -> dict[str, tuple[float, float]]:
+    """(mean, strength) of the beta prior of each rule, from one row of sums over hosts.
 
-    The host counts every document that fails any rule; hosts join back by a shuffled equi-join
-    that Spark may broadcast only where it has measured the host table.
+    The share of variance that lies between hosts is estimated by moments, hosts weighing by their
+    documents: (S / (m (1 - m)) - (h - 1)) / (n - sum n_i**2 / n - (h - 1)), where S sums
+    n_i (p_i - m)**2. A share of r is a strength of 1 / r - 1. Hosts that differ no more than by
+    chance get the strength of all documents together, so that each is judged by the overall rate.
+    """
+    squares = [F.sum(F.expr(f"n_{r} * (n_{r} / n_docs)")).alias(f"q_{r}") for r in names]
+    s = failures.agg(F.sum("n_docs").alias("n"), F.count(F.lit(1)).alias("h"), F.sum(F.expr("double(n_docs) * n_docs")).alias("nn"), *(F.sum(f"n_{r}").alias(f"bad_{r}") for r in names), *squares).first()
+    made = {}
+    for r in names:
+        n, h, bad = s["n"] or 0, s["h"] or 0, s[f"bad_{r}"] or 0
+        m, share = (bad / n if n else 0.0), 0.0
+        if 0 < bad < n:
+            room = n - s["nn"] / n - (h - 1)
+            share = ((s[f"q_{r}"] - n * m * m) / (m * (1 - m)) - (h - 1)) / room if room > 0 else 0.0
+        made[r] = m, min(float(n), max(1.0, 1 / share - 1)) if share > 1e-12 else float(n)
+    return made
+
+
+def host_verdicts(failures: DataFrame, rules: dict[str, str] | None = None, least_rate: float = LEAST_RATE, times: float = TIMES) -> DataFrame:
+    """host, n_docs, rate_<rule> (shrunk), rejected_by (an array of rules) of rule_failures_by_host."""
+    names = [*(rules or RULES), ANY]
+    fitted = priors(failures, names)
+    rates = {r: (F.col(f"n_{r}") + F.lit(m * k)) / (F.col("n_docs") + F.lit(k)) for r, (m, k) in fitted.items()}
+    shrunk = failures.select("host", "n_docs", *(rates[r].alias(f"rate_{r}") for r in names))
+    by = F.array_compact(F.array(*(F.when(F.col(f"rate_{r}") > max(least_rate, times * fitted[r][0]), F.lit(r)) for r in names)))
+    return shrunk.withColumn("rejected_by", by)
+
+
+def judge(docs: DataFrame, key: str = "doc_id", text: str = "text", host: str = "source", base: tuple[str, ...] = BASE, rules: dict[str, str] | None = None, least_rate: float = LEAST_RATE, times: float = TIMES) -> DataFrame:
+    """One row a document: its measures, base_failed, kept, the host's shrunk rate of any failure and the rules that reject it.
+
+    Hosts join back by broadcast where they are counted to be few, else by a shuffled equi-join,
+    which adaptive execution splits for a host with many documents.
     """
     rules = rules or RULES
-    measured = measure(docs, key, text, host).withColumn("base_failed", F.expr(" OR ".join(f"({rules[r]})" for r in base))).withColumn("failed", F.expr(" OR ".join(f"({r})" for r in rules.values())))
+    measured = measure(docs, key, text, host).withColumn("base_failed", F.expr(" OR ".join(f"({rules[r]})" for r in base)))
     measured, _ = materialise(measured, "quality")
-    hosts = host_verdicts(measured.select("host", "failed"), max_rate).select(F.col("host").alias("of"), "shrunk_rate", "rejected")
-    out = measured.join(hosts, F.col("host").eqNullSafe(F.col("of")), "left")
-    return out.select(F.col("key").alias(key), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & ~F.coalesce("rejected", F.lit(False))).alias("kept"), F.round("shrunk_rate", 6).alias("host_rate"))
+    hosts, _ = materialise(host_verdicts(rule_failures_by_host(measured, rules), rules, least_rate, times).withColumnRenamed("host", "of"), "hosts")
+    hosts = hosts.select("of", F.col(f"rate_{ANY}").alias("host_rate"), F.array_join("rejected_by", ",").alias("host_rejected_by"))
+    out = measured.join(F.broadcast(hosts) if hosts.count() <= BROADCAST_HOSTS else hosts, F.col("host").eqNullSafe(F.col("of")), "left")
+    kept = ~F.col("base_failed") & (F.coalesce("host_rejected_by", F.lit("")) == "")
+    return out.select(F.col("key").alias(key), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"), F.round("host_rate", 6).alias("host_rate"), "host_rejected_by")
 
 
 def op1_host_quality(spark, sf_dir):
@@ -118,18 +138,27 @@ m AS (
          CAST(len(lines) - len(list_distinct(lines)) AS BIGINT) AS n_dup_lines,
          CAST(coalesce(c.n, 0) AS BIGINT) AS n_repeat_words
   FROM base b LEFT JOIN covered c ON b.doc_id = c.doc_id),
-f AS (
-  SELECT *, (n_words < 10 OR 100 * n_repeat_words > 20 * n_words) AS base_failed,
-         (n_words < 10 OR 100 * n_repeat_words > 20 * n_words OR 10 * n_symbols > n_words OR (n_dup_lines > 0 AND 100 * n_dup_lines > 30 * n_lines)) AS failed
-  FROM m),
-hosts AS (SELECT source, count(*) AS n, count(*) FILTER (WHERE failed) AS bad FROM f GROUP BY source),
-prior AS (
-  SELECT sum(bad) / sum(n) AS mean,
-         sum(bad * (bad / n)) / sum(n) - (sum(bad) / sum(n)) * (sum(bad) / sum(n)) - (sum(bad) / sum(n)) * (1 - sum(bad) / sum(n)) * count(*) / sum(n) AS spread
-  FROM hosts),
-strength AS (SELECT mean, least(1e6, greatest(1.0, mean * (1 - mean) / greatest(spread, 1e-12) - 1)) AS k FROM prior),
-verdict AS (SELECT source, (bad + mean * k) / (n + k) AS shrunk FROM hosts, strength)
+{rules}
 SELECT f.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-       NOT base_failed AND NOT (shrunk > 0.5) AS kept, round(shrunk, 6) AS host_rate
+       NOT base_failed AND rejected_by = '' AS kept, round(rate_any, 6) AS host_rate, rejected_by AS host_rejected_by
 FROM f LEFT JOIN verdict v ON f.source IS NOT DISTINCT FROM v.source
 """
+
+
+def _rules_sql() -> str:
+    """CTEs from the measures m: failures by host, a prior for each rule, shrunk rates, verdicts."""
+    every = RULES | {ANY: " OR ".join(f"({r})" for r in RULES.values())}
+    out = [f"f AS (SELECT *, {' OR '.join(f'({RULES[r]})' for r in BASE)} AS base_failed FROM m)"]
+    out.append(f"hosts AS (SELECT source, count(*) AS n, {', '.join(f'count(*) FILTER (WHERE {rule}) AS b_{r}' for r, rule in every.items())} FROM f GROUP BY source)")
+    for r in every:
+        out.append(f"s_{r} AS (SELECT sum(n) AS n, count(*) - 1 AS free, sum(n::DOUBLE * n) / sum(n) AS nn, sum(b_{r}) AS bad, sum(b_{r}) / sum(n) AS mean, sum(b_{r} * (b_{r} / n)) AS q FROM hosts)")
+        out.append(f"r_{r} AS (SELECT n, mean, CASE WHEN bad > 0 AND bad < n AND n - nn - free > 0 THEN ((q - n * mean * mean) / (mean * (1 - mean)) - free) / (n - nn - free) ELSE 0 END AS share FROM s_{r})")
+        out.append(f"p_{r} AS (SELECT mean AS m_{r}, CASE WHEN share > 1e-12 THEN least(n, greatest(1.0, 1 / share - 1)) ELSE n END AS k_{r} FROM r_{r})")
+    rates = ", ".join(f"(b_{r} + m_{r} * k_{r}) / (n + k_{r}) AS rate_{r}, m_{r}" for r in every)
+    out.append(f"shrunk AS (SELECT source, {rates} FROM hosts, {', '.join(f'p_{r}' for r in every)})")
+    parts = ", ".join(f"CASE WHEN rate_{r} > greatest({LEAST_RATE}, {TIMES} * m_{r}) THEN '{r}' END" for r in every)
+    out.append(f"verdict AS (SELECT source, rate_any, concat_ws(',', {parts}) AS rejected_by FROM shrunk)")
+    return ",\n".join(out)
+
+
+OP1_SQL = OP1_SQL.replace("{rules}", _rules_sql())

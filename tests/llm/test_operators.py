@@ -59,17 +59,32 @@ def test_quality_measures_by_brute_force(spark):
         assert (row["n_dup_lines"], row["n_repeat_words"]) == (len(lines) - len(set(lines)), len(covered))
 
 
-def test_bad_hosts_are_rejected_and_small_ones_shrunk(spark):
-    good, bad = prose(2, 60, size=8), "x y"
-    texts = [good] * 40 + [bad] * 38 + [good] * 2 + [bad] + [good]
-    sources = ["fine"] * 40 + ["bad"] * 40 + ["tiny", None]
-    rows = {r["doc_id"]: r for r in quality_rules.judge(documents(spark, [t + f" {i} word" for i, t in enumerate(texts)], sources)).collect()}
-    assert all(rows[i]["kept"] for i in range(40)) and not any(rows[i]["kept"] for i in range(40, 80))
-    assert not rows[78]["base_failed"] and rows[78]["host_rate"] > 0.5
-    assert rows[80]["host_rate"] < 1 and not rows[80]["kept"] and rows[81]["kept"]
+def test_each_rule_judges_hosts_by_its_own_prior(spark):
+    """Hosts that differ in one rule each; a host of one document is not judged by that one."""
+    good, short, odd = prose(2, 60, size=8), "x y", "#%$ " * 30 + prose(3, 60, size=8)
+    texts = [good] * 200 + [short] * 30 + [good] * 10 + [odd] * 28 + [good] * 12 + [odd, good]
+    sources = [f"fine{i % 10}" for i in range(200)] + ["short"] * 40 + ["odd"] * 40 + ["tiny", None]
+    docs = documents(spark, [t + f" {i} word" if len(t) > 5 else t for i, t in enumerate(texts)], sources)
+    rows = {r["doc_id"]: r for r in quality_rules.judge(docs).collect()}
+    assert all(rows[i]["kept"] and rows[i]["host_rejected_by"] == "" for i in range(200))
+    assert {rows[i]["host_rejected_by"] for i in range(200, 240)} == {"too_short,any"} and not any(rows[i]["kept"] for i in range(200, 280))
+    assert {rows[i]["host_rejected_by"] for i in range(240, 280)} == {"symbols,any"} and not rows[240]["base_failed"]
+    assert rows[280]["host_rate"] < 0.9 and rows[281]["kept"] and rows[281]["host_rejected_by"] == ""
+    failures = quality_rules.rule_failures_by_host(quality_rules.measure(docs))
+    found = {r["host"]: r for r in failures.collect()}
+    assert (found["short"]["n_too_short"], found["odd"]["n_symbols"], found["odd"]["n_too_short"]) == (30, 28, 0)
+    fitted = quality_rules.priors(failures, ["too_short", "symbols", "any"])
+    for r, bad in (("too_short", 30), ("symbols", 29), ("any", 59)):
+        n, h, m = 282, 14, bad / 282
+        s = sum(x["n_docs"] * (x[f"n_{r}"] / x["n_docs"] - m) ** 2 for x in found.values())
+        share = (s / (m * (1 - m)) - (h - 1)) / (n - sum(x["n_docs"] ** 2 for x in found.values()) / n - (h - 1))
+        assert math.isclose(fitted[r][0], m) and math.isclose(fitted[r][1], max(1.0, 1 / share - 1), rel_tol=1e-9)
     assert quality_rules.judge(documents(spark, [])).count() == 0
-    failures = quality_rules.rule_failures_by_host(quality_rules.measure(documents(spark, texts, sources)))
-    assert {r["host"]: r["n_too_short"] for r in failures.collect()}["bad"] == 38
+
+
+def test_hosts_that_differ_by_chance_only_are_alike(spark):
+    failures = spark.createDataFrame([(f"h{i}", 100, 10 + i % 3) for i in range(30)], "host string, n_docs long, n_any long")
+    assert quality_rules.priors(failures, ["any"])["any"] == (11 / 100, 3000.0)
 
 
 # 2
