@@ -61,7 +61,7 @@ def test_quality_measures_by_brute_force(spark):
 
 def test_each_rule_judges_hosts_by_its_own_prior(spark):
     """Hosts that differ in one rule each; a host of one document is not judged by that one."""
-    good, short, odd = prose(2, 60, size=8), "x y", "#%$ " * 30 + prose(3, 60, size=8)
+    good, short, odd = prose(2, 60, size=8), "x y", " ".join(f"#{i}%$" for i in range(30)) + " " + prose(3, 60, size=8)
     texts = [good] * 200 + [short] * 30 + [good] * 10 + [odd] * 28 + [good] * 12 + [odd, good]
     sources = [f"fine{i % 10}" for i in range(200)] + ["short"] * 40 + ["odd"] * 40 + ["tiny", None]
     docs = documents(spark, [t + f" {i} word" if len(t) > 5 else t for i, t in enumerate(texts)], sources)
