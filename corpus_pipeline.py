@@ -3,6 +3,11 @@
 Documents that the toxicity lexicon rejects go; one document of each near-copy class stays; words
 of passages that an earlier document has are cut out; documents that hold a benchmark passage go;
 what is left is encoded. All stages but the last return the columns of documents.
+
+Defined results: a null text stays null through all stages and gets no ids; blank and empty texts
+stay. Rows that repeat a key and its text become one; a row without a key passes near copies and
+repeats as it is, whatever its text. Columns beside doc_id, text and n_chars, of any name, stay as
+they are. An empty table gives an empty table. A document all of whose words are cut stays, empty.
 """
 
 from __future__ import annotations
