@@ -108,6 +108,39 @@ def _coverage(spark, d):
     return material.coverage(work.rank_slot_forms(spark, d))
 
 
+@query("select_sites", f"WITH {W1} SELECT * FROM forms WHERE region IN ('de', 'fr')")
+def _select_sites(spark, d):
+    return material.select_sites(work.rank_slot_forms(spark, d), F.col("region").isin("de", "fr"))
+
+
+_ITEMS = "it AS (SELECT item, count(*) AS n, max(length(form)) AS longest FROM forms GROUP BY item)"
+
+
+def _items(spark, d):
+    return work.rank_slot_forms(spark, d).groupBy("item").agg(F.count(F.lit(1)).alias("n"), F.max(F.length("form")).cast("long").alias("longest"))
+
+
+@query("select_items", f"WITH {W1}, {_ITEMS} SELECT * FROM it WHERE longest <= 5 OR longest % 2 = 0")
+def _select_items(spark, d):
+    return material.select_items(_items(spark, d), [F.col("longest") <= 5, F.col("longest") % 2 == 0])
+
+
+@query("drop_items", f"WITH {W1}, {_ITEMS} SELECT * FROM it WHERE item NOT IN (SELECT item FROM forms WHERE length(form) = 1)")
+def _drop_items(spark, d):
+    return material.drop_items(_items(spark, d), work.rank_slot_forms(spark, d).where(F.length("form") == 1))
+
+
+@query("several_lexemes", f"WITH {W1} SELECT item, count(DISTINCT form[1:1]) AS n_lexemes FROM forms GROUP BY item HAVING count(DISTINCT form[1:1]) > 1")
+def _lexemes(spark, d):
+    """A form's first letter in the place of its lexeme."""
+    return material.several_lexemes(work.rank_slot_forms(spark, d).withColumn("lexeme", F.substring("form", 1, 1)))
+
+
+@query("strip_marks", f"WITH {W1} SELECT DISTINCT form, translate(form, 'ßñ', '') AS bare FROM forms")
+def _strip(spark, d):
+    return work.rank_slot_forms(spark, d).select("form", material.strip_marks(F.col("form"), "ßñ").alias("bare")).distinct()
+
+
 QUERIES["rank_slot_forms"] = work.rank_slot_forms
 ORACLES["rank_slot_forms"] = f"WITH {W1} SELECT * FROM forms"
 query("reference_pairs", f"WITH {W1} SELECT * FROM pairs")(_pairs)

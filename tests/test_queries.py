@@ -7,8 +7,8 @@ from copartite.plans import queries as own
 from copartite.sources import tables
 from tests.conftest import duck, same_rows
 
-#: Planted groups show at the medium size only; the driver compares them there.
-LARGER = {"cocluster_k2", "cocluster_k3", "cocluster_k4_three_vectors", "split_path", "cluster_sizes", "cluster_map", "compare_labelings", "fold_in", "bisect", "second_column_set", "fit_alignment_history"}
+#: Planted groups show, and all sites share items, at the medium size only; the driver compares them there.
+LARGER = {"cocluster_k2", "cocluster_k3", "cocluster_k4_three_vectors", "split_path", "cluster_sizes", "cluster_map", "compare_labelings", "fold_in", "bisect", "second_column_set", "fit_alignment_history", "cocluster_documents", "mds", "item_mds_correlation"}
 LARGER |= {name for name in own.ORACLES if name.startswith("partition_")}
 #: Slow recursive SQL.
 SLOW = {"components"}
