@@ -25,6 +25,8 @@ from pyspark.sql import DataFrame, functions as F
 from copartite.llm import words as W
 from copartite.storage import materialise
 
+#: Candidates that are compared at a time, but for those of one word.
+CANDIDATES = 1 << 20
 STATE = "n_words long, hits array<int>, items array<string>"
 
 
@@ -103,6 +105,14 @@ class Index:
         at = np.minimum(np.searchsorted(self.prefix, h[p]), len(self.prefix) - 1)
         same = self.prefix[at] == h[p]
         p, at = p[same], at[same]
+        # a word that leads many windows makes many candidates: so many at a time
+        turn = (np.cumsum(self.stop[at] - self.start[at]) - 1) // CANDIDATES
+        found = [self._verified(w, p[a:b], at[a:b]) for a, b in zip(*(np.searchsorted(turn, np.unique(turn), side) for side in ("left", "right")), strict=True)]
+        return tuple(np.concatenate(x) if len(x) else np.zeros(0, np.int64) for x in (zip(*found, strict=True) if found else ((), ())))
+
+    def _verified(self, w: W.Words, p: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(window, first word) of the windows led by the words at p that fit there in whole."""
+        h = w.hash
         many = self.stop[at] - self.start[at]
         p = np.repeat(p, many)
         window = np.repeat(self.start[at] - np.cumsum(many) + many, many) + np.arange(len(p))

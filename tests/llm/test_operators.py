@@ -455,6 +455,22 @@ def test_held_out_accuracy(spark, medium, name, column, least):
 # 8
 
 
+def test_candidates_of_a_word_that_leads_many_windows(monkeypatch):
+    """In turns of any size the same windows are found: those that a plain search finds."""
+    import pyarrow as pa
+
+    monkeypatch.setattr(decontaminate, "_frequencies", lambda docs, vocabulary: dict.fromkeys(range(len(vocabulary)), 1))
+    items = [(str(i), prose(i, 14, "abcd", 1)) for i in range(200)]
+    index = decontaminate.Index(items, 3, None)
+    texts = [prose(1000 + i, 200, "abcd", 1) for i in range(10)] + ["zz"]
+    w = decontaminate.W.Words(pa.array(texts), decontaminate.W.ALNUM, lower=True)
+    whole = sorted(zip(*index.find(w), strict=True))
+    monkeypatch.setattr(decontaminate, "CANDIDATES", 50)
+    assert sorted(zip(*index.find(w), strict=True)) == whole
+    grams = {tuple(t.split()[s : s + 3]) for _, t in items for s in range(12)}
+    assert len(whole) == sum(tuple(t.split()[s : s + 3]) in grams for t in texts for s in range(len(t.split()) - 2))
+
+
 @pytest.mark.parametrize("block_bytes", [8 << 20, 150])
 def test_decontamination_by_brute_force(spark, block_bytes):
     low = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
