@@ -6,11 +6,14 @@ Where only a method's name is known, the formula is the usual published one, sta
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 from pyspark.sql import DataFrame, Window, functions as F
 
 from copartite.operators.report import global_rank
-from copartite.storage import materialise
+from copartite.operators.spectral import _combine, _products
+from copartite.storage import materialise, release
 
 SITES = 5000
 
@@ -106,8 +109,82 @@ def mds_gram(dist: DataFrame) -> DataFrame:
     return every.join(mean.withColumnRenamed("m", "ma"), "a").join(mean.select(F.col("a").alias("b"), F.col("m").alias("mb")), "b").join(F.broadcast(grand)).select("a", "b", (-(F.col("q") - F.col("ma") - F.col("mb") + F.col("t")) / 2).alias("g"))
 
 
-def mds(dist: DataFrame, dims: int = 3) -> DataFrame:
-    """id, dim, value: classical scaling of the distances (bounded number of sites)."""
+def leading_vectors(apply: Callable[[DataFrame, list[str]], DataFrame], ids: DataFrame, wanted: int, seed: int = 42, guard: int = 4, sweeps: int = 200, tolerance: float = 1e-9) -> tuple[np.ndarray, DataFrame]:
+    """Values and unit vectors (id, x0, x1, ...) of a symmetric operator's largest positive eigenvalues.
+
+    apply(table, names) gives id and the operator times each named column. A block is multiplied,
+    turned to its own eigenvectors and made orthonormal, by products of which only a few numbers
+    reach the driver; the vectors stay tables, of any length.
+    """
+    q = max(1, min(wanted + guard, ids.count()))
+    x = [f"x{j}" for j in range(q)]
+    block = ids.select("id", *((F.xxhash64("id", F.lit(seed), F.lit(j)) / float(2**63)).alias(n) for j, n in enumerate(x)))
+    block, path = materialise(block, "block")
+    before = np.zeros(q)
+    for sweep in range(sweeps):
+        values, turn = np.linalg.eigh(_products(block, x))
+        block = block.select("id", *_combine(x, turn * np.where(values > values.max() * 1e-14, 1 / np.sqrt(np.maximum(values, 1e-300)), 0.0), x))
+        made, made_path = materialise(apply(block, x).select("id", *(F.col(n).alias(f"y{n}") for n in x)).join(block, "id"), "block")
+        cross = made.agg(*(F.sum(F.col(a) * F.col(f"y{b}")).alias(f"p{i}_{j}") for i, a in enumerate(x) for j, b in enumerate(x))).first()
+        h = np.array([[cross[f"p{i}_{j}"] or 0.0 for j in range(q)] for i in range(q)])
+        values, turn = np.linalg.eigh((h + h.T) / 2)
+        values, turn = values[::-1], turn[:, ::-1]
+        if np.abs(values[:wanted] - before[:wanted]).max() <= tolerance * max(1.0, np.abs(values).max()) or sweep == sweeps - 1:
+            return values[:wanted], made.select("id", *_combine(x, turn[:, :wanted], x[: min(wanted, q)]))
+        before = values
+        release(block.sparkSession, path)
+        block, path = made.select("id", *(F.col(f"y{n}").alias(n) for n in x)), made_path
+
+
+def _signed_long(vectors: DataFrame, names: list[str], scale: np.ndarray) -> DataFrame:
+    """id, dim, value: columns times their scale, the largest entry, of equal ones that of the least id, positive."""
+    flips = vectors.agg(*(F.min(F.struct((-F.round(F.abs(c), 9)).alias("size"), "id", F.signum(c).alias("sign"))).alias(c) for c in names)).first()
+    each = [F.struct(F.lit(j + 1).alias("dim"), (F.col(c) * float(scale[j] * (-1 if flips[c]["sign"] < 0 else 1))).alias("value")) for j, c in enumerate(names)]
+    return vectors.select("id", F.explode(F.array(*each)).alias("v")).select("id", "v.dim", "v.value")
+
+
+def _mds_tables(dist: DataFrame, dims: int) -> DataFrame:
+    gram, _ = materialise(mds_gram(dist), "gram")
+
+    def apply(block: DataFrame, names: list[str]) -> DataFrame:
+        return gram.join(block.withColumnRenamed("id", "b"), "b").groupBy(F.col("a").alias("id")).agg(*(F.sum(F.col("g") * F.col(n)).alias(n) for n in names))
+
+    values, vectors = leading_vectors(apply, gram.select(F.col("a").alias("id")).distinct(), dims)
+    return _signed_long(vectors, [c for c in vectors.columns if c != "id"], np.sqrt(np.maximum(values, 0)))
+
+
+def _pca_tables(edges: DataFrame, dims: int) -> DataFrame:
+    """Columns are centred without filling absent cells: the mean's part is a product of sums."""
+    own, _ = materialise(edges.groupBy("r", "s").agg(F.sum("w").alias("w")), "cells")
+    sums, _ = materialise(own.groupBy(F.col("s").alias("id")).agg(F.sum("w").alias("t")), "sums")
+    n = own.select("r").distinct().count()
+
+    def rows_of(block: DataFrame, names: list[str]) -> tuple[DataFrame, list[float]]:
+        """Row sums of a block, and each column's product with the mean row."""
+        mean = block.join(sums, "id").agg(*(F.sum(F.col("t") * F.col(c)).alias(c) for c in names)).first()
+        found = own.join(block.withColumnRenamed("id", "s"), "s").groupBy("r").agg(*(F.sum(F.col("w") * F.col(c)).alias(c) for c in names))
+        return found, [(mean[c] or 0.0) / n for c in names]
+
+    def apply(block: DataFrame, names: list[str]) -> DataFrame:
+        rows, mean = rows_of(block, names)
+        back = own.join(rows, "r").groupBy(F.col("s").alias("id")).agg(*(F.sum(F.col("w") * F.col(c)).alias(c) for c in names))
+        return back.join(sums, "id").select("id", *((F.col(c) - F.col("t") * m).alias(c) for c, m in zip(names, mean, strict=True)))
+
+    _, vectors = leading_vectors(apply, sums.select("id"), dims)
+    vectors, _ = materialise(vectors, "components")
+    names = [c for c in vectors.columns if c != "id"]
+    rows, mean = rows_of(vectors, names)
+    return _signed_long(rows.select(F.col("r").alias("id"), *((F.col(c) - m).alias(c) for c, m in zip(names, mean, strict=True))), names, np.ones(len(names)))
+
+
+def mds(dist: DataFrame, dims: int = 3, backend: str = "auto") -> DataFrame:
+    """id, dim, value: classical scaling of the distances; up to SITES sites on the driver ('local'), more by 'tables'.
+
+    All pairs of sites need a distance."""
+    if backend == "auto":
+        backend = "local" if dist.select(F.col("a").alias("x")).union(dist.select("b")).distinct().limit(SITES + 1).count() <= SITES else "tables"
+    if backend == "tables":
+        return _mds_tables(dist, dims)
     ids, d = _square(dist)
     n = len(ids)
     centre = np.eye(n) - 1 / n
@@ -184,10 +261,15 @@ def pca_covariance(edges: DataFrame) -> DataFrame:
     return joined.select("a", "b", ((F.col("x") - F.col("ta") * F.col("tb") / F.col("n")) / (F.col("n") - 1)).alias("cov"))
 
 
-def pca(edges: DataFrame, dims: int = 3) -> DataFrame:
-    """id, dim, value: row scores on the leading components of the column covariance (columns bounded)."""
-    from copartite.operators.spectral import _dense
+def pca(edges: DataFrame, dims: int = 3, backend: str = "auto") -> DataFrame:
+    """id, dim, value: row scores on the leading components of the column covariance; small tables on the driver ('local'), others by 'tables'."""
+    from copartite.operators.spectral import LOCAL_CELLS, _dense
 
+    if backend == "auto":
+        n, m, many = edges.agg(F.count_distinct("r"), F.count_distinct("s"), F.count(F.lit(1))).first()
+        backend = "local" if n * m <= LOCAL_CELLS and many <= 5_000_000 else "tables"
+    if backend == "tables":
+        return _pca_tables(edges, dims)
     r, _, a = _dense(edges.withColumn("wn", F.col("w")), 5_000_000)
     u, sigma, _ = np.linalg.svd(a - a.mean(0), full_matrices=False)
     rows = []

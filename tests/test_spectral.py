@@ -144,3 +144,14 @@ def test_reports(spark, example):
     unique = {r["s"]: r["uniqueness"] for r in report.uniqueness(example, labels).collect()}
     assert unique["c_vowel"] == 1 and unique["c_ins_schwa"] == 0.5
     assert quality.block_density(example, labels).count() >= 2
+
+
+def test_scaling_and_components_by_tables(spark):
+    """Block iteration on tables gives what the driver's solvers give, where the leading values stand apart."""
+    draw = np.random.default_rng(3)
+    places = {f"p{i:02d}": draw.normal(size=3) * (9, 4, 1) for i in range(18)}
+    dist = spark.createDataFrame([(a, b, float(np.linalg.norm(x - y))) for a, x in places.items() for b, y in places.items() if a < b], "a string, b string, dist double")
+    edges = spark.createDataFrame([(f"r{i:02d}", f"s{j}", 1.0 + (i * j) % 3) for i in range(30) for j in range(12) if (j < 4 and i < 10) or (4 <= j < 8 and i % 2) or (i + j) % 7 == 0], "r string, s string, w double")
+    for solve, table in ((baselines.mds, dist), (baselines.pca, edges)):
+        local, tables = ({(r["id"], r["dim"]): r["value"] for r in solve(table, 2, backend).collect()} for backend in ("local", "tables"))
+        assert local.keys() == tables.keys() and all(abs(local[k] - tables[k]) < 1e-4 for k in local)
