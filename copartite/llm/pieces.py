@@ -32,6 +32,8 @@ from copartite.llm import words as W
 SPACE = "\u2581"
 UNKNOWN_PENALTY = 10.0
 REMEMBERED = 120_000
+#: A cell of the search at a boundary, and one that no path has reached.
+START, CLOSED = (0.0, 0, -1), (-math.inf, 0, -1)
 
 
 class Vocabulary:
@@ -94,71 +96,83 @@ class Lattice:
     def __init__(self, vocabulary: Vocabulary):
         self.v = vocabulary
         self.text, self.base, self.at = "", 0, 0  # characters, the boundary, the next position to expand
-        self.score, self.back, self.made = [0.0], [0], [-1]  # by position from the boundary on
+        self.cells = [START]  # by position from the boundary on: score, where from, id of the piece (-1: the bytes of a character)
         self.commits, self.widest = 0, 0
 
     def _path(self, to: int) -> list[int]:
         """Ids from the boundary to a position."""
         out: list[int] = []
+        cells = self.cells
+        if to > self.widest:
+            self.widest = to
+        self.commits += 1
         while to:
-            if self.made[to] >= 0:
-                out.append(self.made[to])
+            _, source, i = cells[to]
+            if i >= 0:
+                out.append(i)
             else:
                 out += [self.v.bytes[b] for b in reversed(self.text[self.base + to - 1].encode())]
-            to = self.back[to]
-        self.commits += 1
-        return out[::-1]
+            to = source
+        out.reverse()
+        return out
 
     def _meeting(self, least: int) -> int:
         """The last position on the paths of all open positions, which are `least` and beyond."""
-        open_ = {p for p in range(least, len(self.score)) if self.score[p] > -math.inf}
+        open_ = {p for p in range(least, len(self.cells)) if self.cells[p] is not CLOSED}
         while len(open_) > 1:
             p = max(open_)
             open_.discard(p)
-            open_.add(self.back[p])
+            open_.add(self.cells[p][1])
         return open_.pop()
 
     def feed(self, text: str, final: bool = False) -> list[int]:
         """The ids that are final once this text has come."""
-        v = self.v
-        self.text, self.at, self.base = self.text[self.base :] + text, self.at - self.base, 0
-        every, trie, unknown, longest = self.text, v.trie, v.unknown, v.longest
-        end, size = len(every) - (0 if final else longest), len(every)
-        score, back, made, out = self.score, self.back, self.made, []
-        while self.at < end:
-            s = self.at - self.base
-            here, e, at = score[s], s, self.at
+        v, base = self.v, self.base
+        every = self.text = self.text[base:] + text
+        at, base = self.at - base, 0
+        trie, unknown, longest, size = v.trie, v.unknown, v.longest, len(every)
+        end = size if final else size - longest
+        cells, out = self.cells, []
+        while at < end:
+            s = at - base
+            here, e = cells[s][0], at + 1
             node = trie.get(every[at])
             if node is None or 0 not in node:  # no piece of this one character
-                if len(score) == s + 1:
-                    score.append(-math.inf), back.append(s), made.append(-1)
-                if here + unknown > score[s + 1]:
-                    score[s + 1], back[s + 1], made[s + 1] = here + unknown, s, -1
+                if len(cells) == s + 1:
+                    cells.append((here + unknown, s, -1))
+                elif here + unknown > cells[s + 1][0]:
+                    cells[s + 1] = here + unknown, s, -1
             while node is not None:
-                e, at = e + 1, at + 1
-                if len(score) == e:
-                    score.append(-math.inf), back.append(s), made.append(-1)
                 if 0 in node:
                     value, i = node[0]
-                    if here + value > score[e]:
-                        score[e], back[e], made[e] = here + value, s, i
-                node = node.get(every[at]) if at < size else None
-            while score[-1] == -math.inf:
-                score.pop(), back.pop(), made.pop()
-            self.at += 1
+                    value += here
+                    p = e - base
+                    if p < len(cells):
+                        if value > cells[p][0]:
+                            cells[p] = value, s, i
+                    else:
+                        while len(cells) < p:
+                            cells.append(CLOSED)
+                        cells.append((value, s, i))
+                if e == size:
+                    break
+                node = node.get(every[e])
+                e += 1
+            at += 1
             s += 1
-            if len(score) == s + 1:
-                self.widest = max(self.widest, s)
+            if len(cells) == s + 1:
+                self.base = base
                 out += self._path(s)
-                self.base = self.at
-                score, back, made = self.score, self.back, self.made = [0.0], [0], [-1]
+                base = at
+                cells = self.cells = [START]
             elif s % longest == 0:
-                self.widest = max(self.widest, len(score) - 1)
+                self.base = base
                 m = self._meeting(s)
                 if m:
                     out += self._path(m)
-                    self.base += m
-                    score, back, made = self.score, self.back, self.made = score[m:], [max(0, b - m) for b in back[m:]], made[m:]
+                    base += m
+                    cells = self.cells = [c if c is CLOSED else (c[0], max(0, c[1] - m), c[2]) for c in cells[m:]]
+        self.at, self.base = at, base
         return out
 
 
@@ -167,11 +181,14 @@ class Coder:
 
     def __init__(self, vocabulary: Vocabulary):
         self.v = vocabulary
-        outer = self
 
         class Memory(dict):
+            """Ids of segments; what is not remembered goes through the search, whose window is empty between segments."""
+
+            lattice = Lattice(vocabulary)
+
             def __missing__(self, segment):
-                ids = array("i", outer.v.stream((segment,))).tobytes()
+                ids = array("i", self.lattice.feed(segment, final=True)).tobytes()
                 if len(self) < REMEMBERED and len(segment) <= 64:
                     self[segment] = ids
                 return ids
@@ -191,7 +208,7 @@ class Coder:
             if k == 0 and text:
                 part = SPACE + part
             if self.v.segments is None:
-                out.append(np.fromiter(self.v.stream([part]), np.int32).tobytes())
+                out.append(array("i", Lattice(self.v).feed(part, final=True)).tobytes())
             else:
                 out += map(self.memory.__getitem__, self.v.segments.findall(part))
         return np.frombuffer(b"".join(out), np.int32)
