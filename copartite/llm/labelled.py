@@ -11,7 +11,7 @@ def fold_of(key: str, folds: int) -> Column:
 
 
 def labelled_rows(docs: DataFrame, labels: DataFrame, label: str, train: Column, max_rows: int, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """text, y of about max_rows labelled training rows at most, spread by hash over all of them.
+    """key, text, y of about max_rows labelled training rows at most, spread by hash over all of them.
 
     A key's label is its largest; null labels are left out. Only the sampled keys are broadcast,
     and max_rows is their bound, so the texts are not shuffled.
@@ -21,4 +21,4 @@ def labelled_rows(docs: DataFrame, labels: DataFrame, label: str, train: Column,
     if n > max_rows:
         own = own.where(F.pmod(F.xxhash64("_key"), F.lit(1_000_000)) < int(1_000_000 * max_rows / n))
     d = docs.select(F.col(key).alias("_key"), F.col(text).alias("text"))
-    return d.join(F.broadcast(own), "_key").select("text", "y")
+    return d.join(F.broadcast(own), "_key").select(F.col("_key").alias("key"), "text", "y")

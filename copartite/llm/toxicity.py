@@ -173,11 +173,11 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.1) -> np.ndarray:
 
 
 def _sketch(batches):
-    """text, y and BANDS keys, each made of ROWS least fingerprints of pairs of words."""
+    """y, own and, of the text, BANDS keys, each made of ROWS least fingerprints of pairs of words."""
     for batch in batches:
-        for i, j in W.slices(batch.column(0)):
+        for i, j in W.slices(batch.column(2)):
             part = batch.slice(i, j - i)
-            w = W.Words(part.column(0), lower=True)
+            w = W.Words(part.column(2), lower=True)
             nxt = np.append(w.hash[1:], np.uint64(0))[: len(w)]
             nxt[w.room() == 1] = 0  # a text's last word stands alone
             pair = W.mix(w.hash * np.uint64(0x9FB21C651E98DF25) + nxt)
@@ -190,21 +190,29 @@ def _sketch(batches):
                     key = W.mix(key * np.uint64(0xD1B54A32D192ED03) + np.where(w.counts > 0, np.minimum.reduceat(h, at), np.uint64(0)))
                 keys[:, band] = key
             lists = pa.ListArray.from_arrays(pa.array(np.arange(j - i + 1) * BANDS, pa.int32()), pa.array(keys.view(np.int64).ravel()))
-            yield pa.RecordBatch.from_arrays([*part.columns, lists], ["text", "y", "bands"])
+            yield pa.RecordBatch.from_arrays([*part.columns[:2], lists], ["y", "own", "bands"])
         W.tidy()
 
 
 def one_of_each(rows: DataFrame) -> DataFrame:
-    """rows (text, y) without those that are a copy of one with the same label and a smaller hash.
+    """text, y of rows (key, text, y) without those that are a copy of one with the same label and a smaller hash.
 
     Copies agree in a whole band of least fingerprints: a pair of texts of similarity s in their
     pairs of words does so with probability 1 - (1 - s**ROWS)**BANDS, 0.96 at 0.9 and 0.002 at 0.15.
-    The least row of a group always stays, so the result is the same however rows are dealt."""
-    marked = rows.mapInArrow(_sketch, "text string, y int, bands array<bigint>").withColumn("own", F.xxhash64("text"))
+    The least row of a group always stays, of equal texts that of the least key, so the result is
+    the same however rows are dealt. Texts move last, by key; what is broadcast is bounded by the
+    number of labelled rows."""
+    hashed = rows.withColumn("own", F.xxhash64("text"))
+    marked, path = materialise(hashed.select("y", "own", "text").mapInArrow(_sketch, "y int, own long, bands array<bigint>"), "marked")
     each = marked.select("own", "y", F.explode("bands").alias("band"))
     least = each.groupBy("band", "y").agg(F.min("own").alias("least"))
-    copies = each.join(least, ["band", "y"]).where("own > least").select("own", "y").distinct()
-    return marked.join(copies, ["own", "y"], "left_anti").dropDuplicates(["own", "y"]).select("text", "y")
+    copies = each.join(F.broadcast(least), ["band", "y"]).where("own > least").select("own", "y").distinct()
+    first = hashed.groupBy("own", "y").agg(F.min("key").alias("key")).join(F.broadcast(copies), ["own", "y"], "left_anti")
+    first, first_path = materialise(first, "first")
+    kept = hashed.join(F.broadcast(first.select("key", "own", "y")), ["key", "own", "y"], "left_semi").dropDuplicates(["key", "own", "y"]).select("text", "y")
+    kept, _ = materialise(kept, "labelled")
+    release(rows.sparkSession, path, first_path)
+    return kept
 
 
 def fit(rows: DataFrame, size: int = 3000, least_docs: int = 3, least_weight: float = 1.5, least_evidence: float = 20.0) -> Lexicon:
@@ -310,8 +318,8 @@ def reject(docs: DataFrame, lexicon: Lexicon, threshold: float = 0.7, text: str
 
 def fit_on_labels(docs: DataFrame, labels: DataFrame, max_rows: int = 30_000) -> Lexicon:
     """Fit to about max_rows labelled rows (documented bound) outside the held-out fold."""
-    rows, path = materialise(one_of_each(labelled_rows(docs, labels, "toxic", fold_of("doc_id", 3) != 1, max_rows)), "labelled")
-    lexicon = fit(rows)
+    rows, path = materialise(labelled_rows(docs, labels, "toxic", fold_of("doc_id", 3) != 1, max_rows), "labelled")
+    lexicon = fit(one_of_each(rows))
     release(docs.sparkSession, path)
     return lexicon
 

@@ -440,7 +440,7 @@ def test_learning_does_not_depend_on_how_rows_are_dealt(spark, small):
     docs, marks = spark.read.parquet(f"{small}/documents.parquet"), spark.read.parquet(f"{small}/labels.parquet")
     made = [toxicity.fit_on_labels(d, marks) for d in (docs.coalesce(1), docs.unionByName(docs).repartition(7, "text"))]
     assert made[0].weights == made[1].weights and made[0].exceptions == made[1].exceptions and made[0].curve == made[1].curve
-    same = spark.createDataFrame([("x y z " * 30, 1), ("x y z " * 30, 1), ("x y z " * 30, 0), (None, 1), (None, 1), ("", 1), ("q", 0), ("r s", 0)], "text string, y int")
+    same = spark.createDataFrame([("x y z " * 30, 1), ("x y z " * 30, 1), ("x y z " * 30, 0), (None, 1), (None, 1), ("", 1), ("q", 0), ("r s", 0)], "text string, y int").withColumn("key", F.monotonically_increasing_id())
     kept = Counter(((r["text"] or "")[:5], r["y"]) for r in toxicity.one_of_each(same).collect())
     assert kept == Counter([("", 1), ("q", 0), ("r s", 0), ("x y z", 0), ("x y z", 1)])
 
