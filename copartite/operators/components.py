@@ -17,13 +17,14 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     both = links.select(F.col(a).alias("u"), F.col(b).alias("v")).where("u IS NOT NULL AND v IS NOT NULL AND u <> v")
     edges, edge_path = materialise(both.unionByName(both.select(F.col("v").alias("u"), F.col("u").alias("v"))).distinct(), "edges")
     spark = links.sparkSession
-    labels, path = materialise(edges.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("n")).select("node", F.least("node", "n").alias("component")), "labels")
+    rows = edges.count()  # of a written table; there are no more nodes than ends of edges
+    labels, path = materialise(edges.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("n")).select("node", F.least("node", "n").alias("component")), "labels", rows=rows)
     while True:
         heard = edges.join(labels, F.col("v") == F.col("node")).groupBy("u").agg(F.min("component").alias("heard"))
         near = labels.join(heard, F.col("node") == F.col("u")).select("node", F.least("component", "heard").alias("next"), F.col("component").alias("before"))
         roots = labels.select(F.col("node").alias("root"), F.col("component").alias("above"))
         far = near.join(roots, F.col("next") == F.col("root")).select("node", F.least("next", "above").alias("component"), "before")
-        after, new_path = materialise(far, "labels")
+        after, new_path = materialise(far, "labels", rows=rows)
         changed = after.where("component <> before").limit(1).count()
         release(spark, path)
         labels, path = after.select("node", "component"), new_path

@@ -10,6 +10,8 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 _OWN: dict[str, str] = {}
+#: Rows of a small table that are worth a task of their own.
+ROWS_A_FILE = 5000
 #: Shuffle files of a query go when it has ended; what it wrote is a table by then.
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
@@ -37,9 +39,14 @@ def _no_shuffle_files_left(spark: SparkSession):
         spark.conf.unset(CLEANUP) if before is None else spark.conf.set(CLEANUP, before)
 
 
-def materialise(df: DataFrame, tag: str, codec: str = "zstd") -> tuple[DataFrame, str]:
-    """Write df as Parquet to the shared folder; return the table read back and its path."""
+def materialise(df: DataFrame, tag: str, codec: str = "zstd", rows: int | None = None) -> tuple[DataFrame, str]:
+    """Write df as Parquet to the shared folder; return the table read back and its path.
+
+    rows: a bound on its rows, where it is known; a small table then gets a task and a file for every
+    ROWS_A_FILE rows instead of one for each shuffle partition."""
     spark = df.sparkSession
+    if rows is not None and (n := max(1, -(-rows // ROWS_A_FILE))) < int(spark.conf.get("spark.sql.shuffle.partitions")):
+        df = df.coalesce(n)
     path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
     with _no_shuffle_files_left(spark):
         df.write.option("compression", codec).parquet(path)
