@@ -221,13 +221,14 @@ def _across_classes(placed: DataFrame, texts: DataFrame) -> tuple[DataFrame, lis
     A bucket is a grid of cells: its members are dealt to s rows, those outside its largest class to
     t columns, so that a cell holds about CELL elements a side, and each cell is one key of the
     exchange. However large a bucket, its cells spread over the tasks."""
+    n_placed = placed.count()
     by_class = placed.groupBy("bucket", "class").agg(F.count(F.lit(1)).alias("n"))
-    mixed, mixed_path = materialise(by_class.groupBy("bucket").agg(F.max(F.struct("n", "class")).alias("main"), F.count(F.lit(1)).alias("classes")).where("classes > 1").select("bucket", F.col("main.class").alias("main")), "mixed")
+    mixed, mixed_path = materialise(by_class.groupBy("bucket").agg(F.max(F.struct("n", "class")).alias("main"), F.count(F.lit(1)).alias("classes")).where("classes > 1").select("bucket", F.col("main.class").alias("main")), "mixed", rows=n_placed)
     inside = placed.join(mixed, "bucket")
     sets, sets_path = materialise(texts.join(inside.select(F.col("id").alias("key")).distinct(), "key", "left_semi").select("key", "text").mapInArrow(_sets, "id long, n long, elements binary"), "sets")
     members, path = materialise(inside.join(sets, "id").select("bucket", "id", "class", "main", "n", "elements"), "members")
     cells = lambda size: F.greatest(F.ceil(F.sum(size) / CELL), F.lit(1)).cast("int")
-    grid, grid_path = materialise(members.groupBy("bucket").agg(cells("n").alias("rows"), cells(F.when(F.col("class") != F.col("main"), F.col("n"))).alias("columns")), "grid")
+    grid, grid_path = materialise(members.groupBy("bucket").agg(cells("n").alias("rows"), cells(F.when(F.col("class") != F.col("main"), F.col("n"))).alias("columns")), "grid", rows=mixed.count())
     dealt = members.join(grid, "bucket")
     own = lambda n: F.pmod(F.xxhash64("id"), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
@@ -253,15 +254,16 @@ def near_copy_classes(docs: DataFrame, key: str = "doc_id", text: str = "text",
     links, links_path = materialise(_verified(pairs, involved), "links")
     release(spark)
     classes = components(links)
-    placed, placed_path = materialise(members.select("id", "bucket").join(classes.withColumnRenamed("node", "id"), "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("class")), "placed")
+    placed, placed_path = materialise(members.select("id", "bucket").join(classes.withColumnRenamed("node", "id"), "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("class")), "placed", rows=members.count())
     close, close_paths = _across_classes(placed, involved)
-    more, more_path = materialise(_verified(close, involved), "links")
+    close, close_path = materialise(close, "close")
+    more, more_path = materialise(_verified(close, involved), "links", rows=close.count())
     if more.limit(1).count():
         classes = components(links.unionByName(more))
     named = texts.select("digest", "id").join(classes, F.col("id") == F.col("node"), "left").select("digest", F.coalesce("component", "id").alias("class"))
     named, _ = materialise(named, "named")
     out = signed.select("key", "digest").join(named, "digest", "left").select(F.col("key").cast(docs.schema[key].dataType).alias(key), F.coalesce("class", "key").cast(docs.schema[key].dataType).alias("class_id"))
-    release(spark, texts_path, members_path, involved_path, links_path, placed_path, more_path, *close_paths)
+    release(spark, texts_path, members_path, involved_path, links_path, placed_path, more_path, close_path, *close_paths)
     return out
 
 

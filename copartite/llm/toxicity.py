@@ -202,15 +202,15 @@ def one_of_each(rows: DataFrame) -> DataFrame:
     The least row of a group always stays, of equal texts that of the least key, so the result is
     the same however rows are dealt. Texts move last, by key; what is broadcast is bounded by the
     number of labelled rows."""
-    hashed = rows.withColumn("own", F.xxhash64("text"))
-    marked, path = materialise(hashed.select("y", "own", "text").mapInArrow(_sketch, "y int, own long, bands array<bigint>"), "marked")
+    n, hashed = rows.count(), rows.withColumn("own", F.xxhash64("text"))
+    marked, path = materialise(hashed.select("y", "own", "text").mapInArrow(_sketch, "y int, own long, bands array<bigint>"), "marked", rows=n)
     each = marked.select("own", "y", F.explode("bands").alias("band"))
     least = each.groupBy("band", "y").agg(F.min("own").alias("least"))
     copies = each.join(F.broadcast(least), ["band", "y"]).where("own > least").select("own", "y").distinct()
     first = hashed.groupBy("own", "y").agg(F.min("key").alias("key")).join(F.broadcast(copies), ["own", "y"], "left_anti")
-    first, first_path = materialise(first, "first")
+    first, first_path = materialise(first, "first", rows=n)
     kept = hashed.join(F.broadcast(first.select("key", "own", "y")), ["key", "own", "y"], "left_semi").dropDuplicates(["key", "own", "y"]).select("text", "y")
-    kept, _ = materialise(kept, "labelled")
+    kept, _ = materialise(kept, "labelled", rows=n)
     release(rows.sparkSession, path, first_path)
     return kept
 
