@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from copartite.operators import baselines, graph, options, partition, quality, report, spectral
+from copartite.operators import baselines, graph, options, packed, partition, quality, report, spectral
 from copartite.operators.estimator import CoCluster, CoClusterModel
 from copartite.plans import workloads as work
 
@@ -66,6 +66,33 @@ def test_backends_agree_and_closed_forms_hold(spark):
     assert np.isclose((every**2).sum(), spectral.squared_sum(scaled).first()[0])
 
 
+@pytest.mark.parametrize("most", [5_000_000, 0])
+def test_packed_rows_give_the_vectors(spark, monkeypatch, most):
+    """On the driver and in tasks, in many blocks, with restarts of the basis, and with weights."""
+    monkeypatch.setattr(packed, "LOCAL_EDGES", most)
+    monkeypatch.setattr(packed, "BASIS", 12)
+    monkeypatch.setattr(packed, "BLOCK_EDGES", 50)
+    edges = random_edges(spark, 7, 60, 40)
+    scaled = graph.normalise(edges)
+    for some in (scaled, scaled.select(F.col("r").alias("s"), F.col("s").alias("r"), "w", "wn")):
+        full, found = spectral.svd(some, 4, "local"), spectral.svd(some, 4, "packed")
+        assert np.allclose(found.sigma, full.sigma, atol=1e-9)
+        a, b = vectors(full), vectors(found)
+        assert a.keys() == b.keys() and all(abs(abs(a[k]) - abs(b[k])) < 1e-6 for k in a)
+        assert max(spectral.residuals(some, found)) < 1e-7
+
+
+def test_close_values_settle_without_a_table_a_sweep(spark, monkeypatch):
+    """A sparse random graph, whose values lie close together: the table method takes 300 sweeps and still is not there."""
+    monkeypatch.setattr(spectral, "GRAM_SIDE", 100)
+    monkeypatch.setattr(spectral, "_subspace", None)
+    draw = np.random.default_rng(1)
+    cells = {(int(i), int(j)) for i, j in draw.integers(0, 1500, (15000, 2))}
+    edges = spark.createDataFrame([(f"r{i}", f"s{j}", 1.0) for i, j in sorted(cells)], "r string, s string, w double")
+    fitted = partition.cocluster(edges, 3, restarts=1)
+    assert max(spectral.residuals(graph.normalise(edges), fitted.factors)) < 1e-7
+
+
 def test_partition_ignores_order_and_sides(spark):
     edges = random_edges(spark, 2)
     a = {(r["side"], r["id"]): r["cluster"] for r in partition.cocluster(edges, 2).labels.collect()}
