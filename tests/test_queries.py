@@ -33,6 +33,18 @@ def test_resampling_is_a_poisson_draw_by_item(spark):
     assert sorted(map(tuple, work.resampled(pairs, 1).collect())) == sorted(map(tuple, work.resampled(pairs.repartition(5), 1).collect()))
 
 
+@pytest.mark.parametrize("again", [False, True])
+def test_words_of_documents_that_come_once_or_twice(spark, tmp_path, again):
+    """A doc_id that comes twice counts once with the words of both; without one, no pair is shuffled."""
+    from copartite.plans import workloads as work
+
+    rows = [(1, "a b a"), (2, "B c"), (3, None), (4, ""), (5, "a! c")] + [(1, "c a")] * again
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    found = work.doc_word(spark, str(tmp_path), 2)
+    assert sorted((r["r"], r["s"]) for r in found.collect()) == sorted([("1", "a"), ("1", "b"), ("2", "b"), ("2", "c"), ("5", "a"), ("5", "c")] + [("1", "c")] * again)
+    assert again or "hashpartitioning(r" not in found._jdf.queryExecution().toString()
+
+
 def test_sources(spark, tmp_path):
     wide = spark.createDataFrame([("a", "x", None), ("b", "y", "z")], "site string, i1 string, i2 string")
     forms = tables.from_wide(wide)
