@@ -45,6 +45,15 @@ def test_words_of_documents_that_come_once_or_twice(spark, tmp_path, again):
     assert again or "hashpartitioning(r" not in found._jdf.queryExecution().toString()
 
 
+def test_one_truth_alone_is_not_found(spark, tmp_path):
+    """All hosts are English, so that no cluster can tell more than chance does."""
+    words = "the a of and to in is it on as at by we or".split()
+    rows = [(10 * h + p, f"https://h{h}.org/{p}", f'<html lang="en"><p>{" ".join(words[(h + p + j * j) % 14] for j in range(6))}</p></html>') for h in range(12) for p in range(2)]
+    spark.createDataFrame(rows, "page_id long, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    got = own.QUERIES["partition_hosts"](spark, str(tmp_path)).first()
+    assert (got["n_rows"], got["chance"], got["found"]) == (12, 1.0, False)
+
+
 def test_sources(spark, tmp_path):
     wide = spark.createDataFrame([("a", "x", None), ("b", "y", "z")], "site string, i1 string, i2 string")
     forms = tables.from_wide(wide)
