@@ -54,6 +54,12 @@ def test_one_truth_alone_is_not_found(spark, tmp_path):
     assert (got["n_rows"], got["chance"], got["found"]) == (12, 1.0, False)
 
 
+def test_compatibility_is_of_the_letters_that_documents_hold(spark, tmp_path):
+    spark.createDataFrame([(1, "Ab 7"), (2, None), (3, "j")], "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    got = {(r["ref"], r["var"]): r["allowed"] for r in own.QUERIES["compatibility"](spark, str(tmp_path)).collect()}
+    assert got == {(a, b): a == b or "j" in (a, b) for a in "abj" for b in "abj"}
+
+
 def test_sources(spark, tmp_path):
     wide = spark.createDataFrame([("a", "x", None), ("b", "y", "z")], "site string, i1 string, i2 string")
     forms = tables.from_wide(wide)
