@@ -60,6 +60,12 @@ def test_compatibility_is_of_the_letters_that_documents_hold(spark, tmp_path):
     assert got == {(a, b): a == b or "j" in (a, b) for a in "abj" for b in "abj"}
 
 
+def test_the_embedding_is_of_nations_and_brands(spark, small):
+    got = own.QUERIES["joint_embedding_example"](spark, small)
+    brands = {r["p_brand"] for r in tables.load(spark, small, "part").select("p_brand").collect()}
+    assert {r["id"] for r in got.where("side = 's'").collect()} <= brands
+
+
 def test_sources(spark, tmp_path):
     wide = spark.createDataFrame([("a", "x", None), ("b", "y", "z")], "site string, i1 string, i2 string")
     forms = tables.from_wide(wide)
