@@ -182,3 +182,17 @@ def test_scaling_and_components_by_tables(spark):
     for solve, table in ((baselines.mds, dist), (baselines.pca, edges)):
         local, tables = ({(r["id"], r["dim"]): r["value"] for r in solve(table, 2, backend).collect()} for backend in ("local", "tables"))
         assert local.keys() == tables.keys() and all(abs(local[k] - tables[k]) < 1e-4 for k in local)
+
+
+@pytest.mark.parametrize("seed", [3, 6, 29])
+def test_two_clusters_of_numbers_are_the_best_cut(seed):
+    x = np.sort(np.random.default_rng(seed).normal(size=60))
+    least = min(x[:i].var() * i + x[i:].var() * (60 - i) for i in range(1, 60))
+    centres, sse = partition._lloyd(x[:, None], 2, 42, 10)
+    assert abs(sse - least) < 1e-9 and abs(((x[:, None] - centres[:, 0]) ** 2).min(1).sum() - least) < 1e-9
+
+
+def test_a_cut_of_equal_numbers_and_the_lowest_of_equal_cuts():
+    assert partition._lloyd(np.ones((4, 1)), 2, 42, 10)[1] == 0
+    centres, _ = partition._lloyd(np.array([[-0.5], [-0.4], [0.0], [0.4], [0.5]]), 2, 42, 10)
+    assert np.allclose(np.sort(centres[:, 0]), [-0.45, 0.3])
