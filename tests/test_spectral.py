@@ -218,3 +218,46 @@ def test_clusters_do_not_depend_on_the_scale(spark):
     a, b = (partition.kmeans(t, 3) for t in tables)
     assert {tuple(r) for r in a.labels.collect()} == {tuple(r) for r in b.labels.collect()}
     assert abs(b.sse / a.sse - 1e-12) < 1e-17
+
+
+def test_spread_kmeans_finds_the_local_sum_of_squares(spark, monkeypatch):
+    """Many points stay in the tasks, packed as blocks; all restarts share a pass."""
+    draw = np.random.default_rng(9)
+    z = np.vstack([draw.normal(c, 0.3, (60, 2)) for c in ((0, 0), (2, 0), (0, 3))])
+    points = spark.createDataFrame([("r", f"{i:03}", [float(v) for v in x]) for i, x in enumerate(z)], "side string, id string, z array<double>").repartition(5)
+    here = partition.kmeans(points, 3)
+    monkeypatch.setattr(partition, "LOCAL_POINTS", 100)
+    monkeypatch.setattr(partition, "BLOCK_POINTS", 7)
+    monkeypatch.setattr(partition, "KMeans", None)  # ten fits of Spark's, each with passes of its own
+    there = partition.kmeans(points, 3)
+    assert abs(there.sse - here.sse) < 1e-9
+    assert {tuple(r) for r in there.labels.collect()} == {tuple(r) for r in here.labels.collect()}
+    same = points.select("side", "id", F.array(F.lit(1.0)).alias("z"))
+    assert partition.kmeans(same, 3).sse == 0  # fewer different points than clusters
+
+
+def test_a_tight_basis_takes_narrow_blocks(spark, monkeypatch):
+    """Where 33 vectors fit, as of 900,000 members, blocks of six settle after more than twice as many products."""
+    draw = np.random.default_rng(1)
+    cells = {(int(i), int(j)) for i, j in draw.integers(0, 1500, (15000, 2))}
+    edges = spark.createDataFrame([(f"r{i}", f"s{j}", 1.0) for i, j in sorted(cells)], "r string, s string, w double")
+    monkeypatch.setattr(packed, "BASIS", 33)
+    made, product = [], packed._product
+
+    def counted(*args):
+        apply = product(*args)
+        return lambda x: made.append(len(x)) or apply(x)
+
+    monkeypatch.setattr(packed, "_product", counted)
+    found = spectral.svd(edges, 3, "packed")
+    assert max(spectral.residuals(graph.normalise(edges), found)) < 1e-7
+    assert sum(made) < 300
+
+
+def test_customer_part_drops_equal_pairs(spark, tmp_path):
+    """Pairs that come again in one order, in another one, or without a customer."""
+    spark.createDataFrame([(1, 7), (2, 7), (3, 8), (4, None), (5, None)], "o_orderkey long, o_custkey long").write.parquet(f"{tmp_path}/orders.parquet")
+    spark.createDataFrame([(1, 10), (1, 10), (2, 10), (2, 11), (3, 10), (4, 10), (5, 10), (5, None), (5, None), (9, 10)], "l_orderkey long, l_partkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    edges = work.customer_part(spark, str(tmp_path))
+    assert sorted(map(repr, edges.collect())) == sorted(map(repr, edges.distinct().collect()))
+    assert {tuple(r) for r in edges.collect()} == {("7", "10", 1.0), ("7", "11", 1.0), ("8", "10", 1.0), (None, "10", 1.0), (None, None, 1.0)}
